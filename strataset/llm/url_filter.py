@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 #: Fixed values: (host, path prefix, verdict).
 RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
 #: Listed canonical URLs used where no rule fits.
-LISTED = ["cheap-pills.example.com/", "spam-farm.example.org/"]
+LISTED = ["adult-x.example.com/", "ads-track.example.com/", "ads-track.example.org/", "casino-win.example.net/", "cheap-pills.example.com/", "cheap-pills.example.net/", "free-bets.example.net/", "spam-farm.example.org/"]
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 URL = r"(?s)^.*?://([^/?#]*)([^?#]*)"
 KEYS_PER_BLOCK = 16
@@ -85,13 +85,14 @@ def judge(pages: DataFrame, entries: DataFrame, default: str = "allow") -> DataF
     return urls.join(best, ["host", "path"], "left").select("page_id", "host", "path", F.col("hit.rule").alias("rule"), F.coalesce("hit.verdict", F.lit(default)).alias("verdict"))
 
 
-ORACLE = r"""
+LISTED_SQL = ", ".join(f"('{u.split('/')[0]}', '/', NULL, 'block', {len(u)})" for u in LISTED)
+ORACLE = rf"""
 WITH u AS (SELECT page_id,
     coalesce(translate(regexp_extract(url, '(?s)^.*?://([^/?#]*)([^?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '') AS host,
     coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)([^?#]*)', 2), '') AS path FROM pages),
 r(h, p, rule, verdict, weight) AS (VALUES ('net', '/', 'net/', 'block', 1004), ('example.net', '/en/', 'example.net/en/', 'allow', 1015),
     ('example.com', '/de/', 'example.com/de/', 'block', 1015), ('org', '/fr/', 'org/fr/', 'allow', 1007),
-    ('cheap-pills.example.com', '/', NULL, 'block', 24), ('spam-farm.example.org', '/', NULL, 'block', 22)),
+    {LISTED_SQL}),
 m AS (SELECT page_id, host, path, rule, verdict, row_number() OVER (PARTITION BY page_id ORDER BY weight DESC NULLS LAST) AS n
     FROM u LEFT JOIN r ON (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p))
 SELECT page_id, host, path, rule, coalesce(verdict, 'allow') AS verdict FROM m WHERE n = 1
