@@ -33,7 +33,7 @@ from strataset import runtime
 GRAM = 24
 SLICE = 1 << 22
 UNITS = 20_000
-BLOCK = 4 << 20
+BLOCK = 1 << 20
 ANCHORS = "key long, doc_id long, lo long, n int"
 UNIT = "key long, unit binary, doc_id long, lo long"
 
@@ -144,24 +144,38 @@ def cut_units(length: int):
 
 
 def sort_rotations(data: np.ndarray, depth: int) -> np.ndarray:
-    """Positions in the order of their next `depth` bytes (at least), by doubling."""
+    """Positions in the order of their next `depth` bytes (at least), by doubling; only ties are sorted again."""
     n = len(data)
     ring = np.concatenate((data, data[:8])) if n >= 8 else np.resize(data, n + 8)
     key = np.zeros(n, np.uint64)
     for i in range(8):
         key = (key << np.uint64(8)) | ring[i : i + n]
+    order = np.argsort(key)
+    s = key[order]
+    rank = np.empty(n, np.int64)  # row at which a position's group of ties begins
+    head = np.concatenate(([True], s[1:] != s[:-1]))
+    rank[order] = np.maximum.accumulate(np.where(head, np.arange(n), 0))
     width = 8
-    while True:
-        order = np.argsort(key, kind="stable")
-        if width >= depth:
-            return order
-        rank = np.empty(n, np.int64)
-        s = key[order]
-        rank[order] = np.concatenate(([0], np.cumsum(s[1:] != s[:-1])))
-        if rank[order[-1]] == n - 1:
-            return order
-        key = (rank.astype(np.uint64) << np.uint64(32)) | np.roll(rank, -width).astype(np.uint64)
+    while width < depth:
+        tied = np.flatnonzero(~(head & np.append(head[1:], True)))
+        if not len(tied):
+            break
+        at = order[tied]
+        key = (rank[at] << 32) | rank[(at + width) % n]
+        by = np.argsort(key)
+        at, key = at[by], key[by]
+        order[tied] = at
+        split = np.concatenate(([True], key[1:] != key[:-1]))
+        head[tied] = split
+        rank[at] = np.maximum.accumulate(np.where(split, tied, 0))
         width *= 2
+    return order
+
+
+def spread(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """All rows of the given intervals."""
+    sizes = ends - starts
+    return np.repeat(starts - np.concatenate(([0], np.cumsum(sizes)[:-1])), sizes) + np.arange(sizes.sum())
 
 
 def shared_classes(data: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
@@ -169,20 +183,31 @@ def shared_classes(data: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarra
     order = sort_rotations(data, length)
     n = len(data)
     bwt = data[order - 1]
-    back = np.argsort(bwt, kind="stable").astype(np.int32)  # row of cW -> row of W: the extension by c, backwards
+    back = np.argsort(bwt, kind="stable")  # row of cW -> row of W
+    extend = np.empty(n, np.int64)  # row of W -> row of cW: the extension by c, backwards
+    extend[back] = np.arange(n)
     first = bwt[back]
-    boundary = np.ones(n, bool)
-    active = np.flatnonzero(first[1:] == first[:-1]) + 1
-    boundary[active] = False
-    for _ in range(1, length):  # intervals of one more character each time
-        group = np.cumsum(boundary, dtype=np.int32)
-        split = group[back[active]] != group[back[active - 1]]
-        if not split.any():
-            break
-        boundary[active[split]] = True
-        active = active[~split]
-        if not len(active):
+    boundary = np.concatenate(([True], first[1:] != first[:-1]))
+    head = np.maximum.accumulate(np.where(boundary, np.arange(n), 0))  # of each row's interval
+    end = np.zeros(n, np.int64)  # by head
+    heads = np.flatnonzero(boundary)
+    end[heads] = np.append(heads[1:], n)
+    frontier = np.arange(n)  # rows of the intervals split last
+    for _ in range(1, length):  # boundaries found in a round have a common prefix of that many bytes
+        row = extend[frontier]
+        inner = ~boundary[row]
+        row, come = row[inner], frontier[inner]
+        new = row[head[back[row - 1]] != head[come]]
+        if not len(new):
             break
+        split = np.unique(head[new])
+        boundary[new] = True
+        frontier = spread(split, end[split])
+        mark = boundary[frontier]
+        head[frontier] = np.maximum.accumulate(np.where(mark, frontier, 0))
+        heads, last = frontier[mark], end[split]
+        end[heads] = np.append(heads[1:], n)
+        end[heads[np.searchsorted(heads, last) - 1]] = last
     return order, boundary
 
 
