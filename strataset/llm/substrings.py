@@ -34,8 +34,8 @@ GRAM = 24
 SLICE = 1 << 22
 UNITS = 20_000
 BLOCK = 1 << 20
-ANCHORS = "key long, doc_id long, lo long, n int"
-UNIT = "key long, unit binary, doc_id long, lo long"
+ANCHORS = "deal long, key long, doc_id long, lo long, n int"
+UNIT = "key long, unit binary, doc_id long, lo long, n int"
 
 
 def gram_hashes(data: np.ndarray, gram: int) -> np.ndarray:
@@ -83,7 +83,17 @@ def slices(data: bytes, length: int):
         yield at, data[at : at + SLICE + length - 1]
 
 
+def mixed(*parts: np.ndarray) -> np.ndarray:
+    out = np.zeros(len(parts[0]), np.uint64)
+    for p in parts:
+        out = (out ^ p.astype(np.int64).view(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
+        out ^= out >> np.uint64(29)
+    return out.view(np.int64)
+
+
 def find_anchors(length: int, gram: int):
+    """Anchors, dealt by key. A key met twice in a batch is known to repeat: its rows go anywhere (n < 0) and one witness (n = 0) goes by key."""
+
     def run(batches):
         for b in batches:
             keys, ids, los, ns = [], [], [], []
@@ -95,50 +105,62 @@ def find_anchors(length: int, gram: int):
                     ns.append(n)
                     ids.append(np.full(len(k), doc_id, np.int64))
             if keys:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(los)), pa.array(np.concatenate(ns).astype(np.int32))], names=["key", "doc_id", "lo", "n"])
+                key, doc, lo, n = np.concatenate(keys).view(np.int64), np.concatenate(ids), np.concatenate(los), np.concatenate(ns)
+                _, one, which, times = np.unique(key, return_index=True, return_inverse=True, return_counts=True)
+                sure = times[which] > 1
+                deal = np.where(sure, mixed(key, doc, lo), key)
+                witness = one[times > 1]
+                cols = [np.concatenate((deal, key[witness])), np.concatenate((key, key[witness])), np.concatenate((doc, doc[witness])), np.concatenate((lo, lo[witness])), np.concatenate((np.where(sure, -n, n), np.zeros(len(witness), np.int64))).astype(np.int32)]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["deal", "key", "doc_id", "lo", "n"])
 
     return run
 
 
 def repeated(batches):
-    """Rows sorted by key: those whose key occurs more than once."""
-    held = None
+    """Rows sorted by deal: those whose key occurs more than once."""
+    held: list[np.ndarray] | None = None
     for b in batches:
-        t = pa.Table.from_batches([b])
+        deal, key, doc, lo, n = cols = [c.to_numpy() for c in b.columns]
         if held is not None:
-            t = pa.concat_tables([held, t])
-        k = t.column(0).to_numpy()
-        if len(k) < 2:
-            held = t
+            deal, key, doc, lo, n = cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
+        if not len(deal):
             continue
-        same = np.diff(k) == 0
+        same = np.diff(deal) == 0
         keep = np.concatenate((same, [False])) | np.concatenate(([False], same))
+        keep = (n < 0) | (keep & (n > 0))
         # the last two rows of a run stay back: they tell whether the next batch goes on with it
-        back = 2 if same[-1] else 1
-        keep[len(k) - back :] = False
-        out = t.filter(pa.array(keep)).combine_chunks()
-        yield from out.to_batches()
-        held = t.slice(len(k) - back)
+        back = 2 if len(same) and same[-1] else 1
+        cut = len(deal) - back
+        yield pa.RecordBatch.from_arrays([pa.array(c) for c in (deal[:cut][keep[:cut]], key[:cut][keep[:cut]], doc[:cut][keep[:cut]], lo[:cut][keep[:cut]], np.abs(n[:cut][keep[:cut]]))], names=["deal", "key", "doc_id", "lo", "n"])
+        held = [c[cut:] for c in cols]
     if held is not None:
-        k = held.column(0).to_numpy()
-        if len(k) > 1:
-            yield from held.combine_chunks().to_batches()
+        deal, n = held[0], held[4]
+        keep = (n < 0) | ((len(deal) > 1) & (n > 0))
+        yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in [*held[:4], np.abs(n)]], names=["deal", "key", "doc_id", "lo", "n"])
 
 
 def cut_units(length: int):
-    """(doc_id, text, runs) -> the texts of the units."""
+    """(doc_id, text, runs) -> the texts of the units. Later equal units of a batch go without their text: all of their windows also start in the first."""
 
     def run(batches):
         for b in batches:
-            keys, units, ids, los = [], [], [], []
+            keys, units, ids, los, ns, first = [], [], [], [], [], {}
             for doc_id, text, runs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
                 data = (text or "").encode()
                 for r in runs:
-                    keys.append(r["key"])
-                    units.append(data[r["lo"] : r["lo"] + r["n"] - 1 + length])
-                    ids.append(doc_id)
-                    los.append(r["lo"])
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(units, pa.binary()), pa.array(ids, pa.int64()), pa.array(los, pa.int64())], names=["key", "unit", "doc_id", "lo"])
+                    key, lo, n = r["key"], r["lo"], r["n"] - 1 + length
+                    unit, me = data[lo : lo + n], len(keys)
+                    was = first.setdefault((key, unit), me)
+                    late = me
+                    if was != me and (doc_id, lo) < (ids[was], los[was]):
+                        first[key, unit], late = me, was
+                    for c, x in zip((keys, units, ids, los, ns), (key, unit, doc_id, lo, n), strict=True):
+                        c.append(x)
+                    if was != me:
+                        units[late] = None
+            key, doc, lo = (np.array(x, np.int64) for x in (keys, ids, los))
+            spare = np.array([u is None for u in units], bool)
+            yield pa.RecordBatch.from_arrays([pa.array(np.where(spare, mixed(key, doc, lo), key) if len(key) else key), pa.array(units, pa.binary()), pa.array(doc), pa.array(lo), pa.array(ns, pa.int32())], names=["key", "unit", "doc_id", "lo", "n"])
 
     return run
 
@@ -276,7 +298,11 @@ def expand(length: int, most: int | None):
             return got
 
         for b in batches:
-            for k, unit, doc_id, lo in zip(*[b.column(i).to_pylist() for i in range(4)], strict=True):
+            for k, unit, doc_id, lo, n in zip(*[b.column(i).to_pylist() for i in range(5)], strict=True):
+                if unit is None:
+                    for c, x in zip(spans, (doc_id, lo, lo + n), strict=True):
+                        c.append(x)
+                    continue
                 if k != key:
                     close()
                     key, last, crowded = k, None, False
@@ -309,7 +335,7 @@ def single_windows(length: int):
         for b in batches:
             rows = [(u[i : i + length], d, lo + i) for u, d, lo in zip(*[b.column(i).to_pylist() for i in (0, 1, 2)], strict=True) for i in range(len(u) - length + 1)]
             keys = [int.from_bytes(hashlib.blake2b(r[0], digest_size=8).digest(), "little", signed=True) for r in rows]
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([r[0] for r in rows], pa.binary()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64())], names=["key", "unit", "doc_id", "lo"])
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([r[0] for r in rows], pa.binary()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64()), pa.array([length] * len(rows), pa.int32())], names=["key", "unit", "doc_id", "lo", "n"])
 
     return run
 
@@ -349,7 +375,7 @@ def deduplicate(docs: DataFrame, length: int = 100, gram: int = GRAM, units: int
     source.write.bucketBy(width, "doc_id").option("path", path).option("compression", "zstd").format("parquet").saveAsTable(table)
     texts = spark.table(table)
     anchors = source.mapInArrow(find_anchors(length, gram), ANCHORS)
-    shared = anchors.repartition(width, "key").sortWithinPartitions("key").mapInArrow(repeated, ANCHORS)
+    shared = anchors.repartition(width, "deal").sortWithinPartitions("deal").mapInArrow(repeated, ANCHORS)
     runs = shared.groupBy("doc_id").agg(F.collect_list(F.struct("key", "lo", "n")).alias("runs"))  # at most one document's runs
     parts = texts.join(runs.hint("shuffle_hash"), "doc_id").select("doc_id", "text", "runs").mapInArrow(cut_units(length), UNIT)
     order = ["key", "unit", "doc_id", "lo"]
