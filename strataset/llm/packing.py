@@ -14,6 +14,7 @@ are ignored.
 from __future__ import annotations
 
 import os
+import re
 import sys
 import types
 import zlib
@@ -36,6 +37,29 @@ def worker_cache() -> dict:
     return sys.modules.setdefault("_strataset_worker_cache", types.ModuleType("_strataset_worker_cache")).__dict__
 
 
+class Remembered:
+    """A bounded memo of two generations: what is met again moves to the young one, the old one is dropped when that is full."""
+
+    def __init__(self, most: int):
+        self.most, self.young, self.old = most, {}, {}
+
+    def missing(self, keys: set) -> list:
+        if len(self.young) > self.most:
+            self.young, self.old = {}, self.young
+        out = []
+        for k in keys.difference(self.young):
+            v = self.old.get(k)
+            if v is None:
+                out.append(k)
+            else:
+                self.young[k] = v
+        return out
+
+
+#: A word of plain Latin letters with a run of marks behind it is encoded as those two parts.
+PLAIN = re.compile("([a-zA-Z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([!-&(-/:-@\\[-`{-~]*)")
+
+
 def encoder(path: str):
     """text -> little-endian uint32 ids. Words between white space are encoded once and remembered:
     the tokenizer drops white space before merging, so no id spans two of them."""
@@ -44,26 +68,57 @@ def encoder(path: str):
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     cache = worker_cache()
     if ("tok", path) not in cache:
-        cache["tok", path] = (Tokenizer.from_file(path), {})
-    tok, memo = cache["tok", path]
+        cache["tok", path] = (Tokenizer.from_file(path), Remembered(MEMO_WORDS), Remembered(MEMO_WORDS))
+    tok, words_seen, parts_seen = cache["tok", path]
+
+    ends_word = cache.get(("ends", path))
+    if ends_word is None:
+        names = {i: t for t, i in tok.get_vocab().items()}
+        ends_word = cache["ends", path] = np.array([names.get(i, "").endswith("</w>") for i in range(max(names) + 1)])
+
+    def ids_of(texts: list[str]) -> list[bytes]:
+        out = []
+        for at in range(0, len(texts), 20_000):
+            out += [np.array(e.ids, "<u4").tobytes() for e in tok.encode_batch_fast(texts[at : at + 20_000], add_special_tokens=False)]
+        return out
+
+    def ids_of_parts(parts: list[str]) -> list[bytes]:
+        """Each part is one word to the tokenizer, so its ids are those up to the next id that ends a word."""
+        out = []
+        for at in range(0, len(parts), 50_000):
+            some = parts[at : at + 50_000]
+            ids = np.array(tok.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
+            ends = (4 * np.flatnonzero(ends_word[ids]) + 4).tolist()
+            if len(ends) != len(some):
+                out += ids_of(some)
+                continue
+            data = ids.tobytes()
+            out += [data[a:b] for a, b in zip([0, *ends], ends, strict=False)]
+        return out
+
+    def learn(words: list[str]) -> None:
+        split = {w: (m[1].lower(), m[2]) for w in words if (m := PLAIN.fullmatch(w))}
+        new = parts_seen.missing({x for pair in split.values() for x in pair})
+        marks = [x for x in new if not x or not x.isalpha()]
+        letters = [x for x in new if x and x.isalpha()]
+        parts_seen.young.update(zip(marks, ids_of(marks), strict=True))
+        parts_seen.young.update(zip(letters, ids_of_parts(letters), strict=True))
+        parts = parts_seen.young
+        words_seen.young.update((w, parts[a] + parts[b]) for w, (a, b) in split.items())
+        rest = [w for w in words if w not in split]
+        words_seen.young.update(zip(rest, ids_of(rest), strict=True))
 
     def encode_all(texts: list[str]) -> Iterator[bytes]:
         for text in texts:
             if "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text:
                 # str.split would cut at these, the tokenizer does not
-                yield np.array(tok.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+                yield ids_of([text])[0]
                 continue
             words = text.split()
-            missing = list(set(words) - memo.keys())
-            if missing:
-                if len(memo) + len(missing) > MEMO_WORDS:
-                    memo.clear()
-                    missing = list(set(words))
-                for at in range(0, len(missing), 20_000):
-                    part = missing[at : at + 20_000]
-                    for w, e in zip(part, tok.encode_batch(part, add_special_tokens=False), strict=True):
-                        memo[w] = np.array(e.ids, "<u4").tobytes()
-            yield b"".join(map(memo.__getitem__, words))
+            new = words_seen.missing(set(words))
+            if new:
+                learn(new)
+            yield b"".join(map(words_seen.young.__getitem__, words))
 
     return encode_all
 
