@@ -2,7 +2,7 @@
 
 Benchmark items are cut into passages of at most WINDOW words. Over all documents:
 document frequencies of the benchmark's terms are counted in passages of that
-size; a window whose inverse-document-frequency mass cannot belong to a match is
+size; a window that lacks most of the rare words of every passage (see RARE, CUT) is
 passed over; the other windows and the benchmark passages form a TF-IDF matrix,
 whose leading right singular vectors come from one distributed pass of a randomised
 (Nystrom) sketch. Windows and passages meet by cosine in that space, and a pair
@@ -31,39 +31,23 @@ from strataset import runtime
 WINDOW, STRIDE, MARGIN = 32, 8, 64
 MIN_WORDS = 8
 RANK, OVER = 128, 8
-BLOCK_BYTES = 8 << 20
+BLOCK_BYTES = 1 << 20
 TERMS_PER_ROW = 256
-MEMO_WORDS = 400_000
 HITS = "doc_id long, item_id long, cosine double, lcs_share double, answer_share double"
-EDGE = re.compile(r"^\W+|\W+$")
-
-
-def bare(word: str) -> str:
-    return EDGE.sub("", word)
+MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~\u00a1\u00ab\u00bb\u00bf\u2013\u2014\u2018\u2019\u201c\u201d\u201e\u2026"
+#: A window must hold CUT of the idf mass of the RARE share of heaviest words of some passage.
+RARE, CUT = 0.25, 0.3
 
 
 def words_of(text: str | None) -> list[str]:
-    return [b for w in (text or "").lower().split() if (b := bare(w))]
-
-
-class Numbers(dict):
-    """word as written -> term number, -1 for other words, -2 for marks alone; forgets when full."""
-
-    def __init__(self, terms: dict[str, int]):
-        super().__init__()
-        self.terms = terms
+    return [b for w in (text or "").lower().split() if (b := w.strip(MARKS))]
 
-    def __missing__(self, word: str) -> int:
-        if len(self) > MEMO_WORDS:
-            self.clear()
-        b = bare(word)
-        n = self[word] = self.terms.get(b, -1) if b else -2
-        return n
 
-    def of(self, text: str | None) -> np.ndarray:
-        words = (text or "").lower().split()
-        ids = np.fromiter(map(self.__getitem__, words), np.int32, len(words))
-        return ids[ids > -2] if len(ids) and ids.min() == -2 else ids
+def numbers(text: str | None, terms: dict[str, int]) -> np.ndarray:
+    """Term number of each word, -1 for words that no item has."""
+    get = terms.get
+    words = (text or "").lower().split()
+    return np.array([n if (n := get(w)) is not None else get(w.strip(MARKS), -1) for w in words], np.int32)
 
 
 def passages_of(words: list, width: int = WINDOW) -> list[list]:
@@ -104,10 +88,10 @@ class Items:
 
 def document_frequencies(terms: dict[str, int]):
     def run(batches):
-        numbers, df, total = Numbers(terms), np.zeros(len(terms), np.int64), 0
+        df, total = np.zeros(len(terms), np.int64), 0
         for b in batches:
             for text in b.column(0).to_pylist():
-                ids = numbers.of(text)
+                ids = numbers(text, terms)
                 at = np.flatnonzero(ids >= 0)
                 seen = np.unique((at // WINDOW).astype(np.int64) * len(terms) + ids[at])
                 df += np.bincount(seen % len(terms), minlength=len(terms))
@@ -118,16 +102,15 @@ def document_frequencies(terms: dict[str, int]):
     return run
 
 
-def find_windows(terms: dict[str, int], idf: np.ndarray, least: float):
+def find_windows(terms: dict[str, int], share: np.ndarray, least: float):
     """Windows heavy enough to be a match: (doc_id, region ids as bytes, offset of the window in it)."""
 
     def run(batches):
-        numbers = Numbers(terms)
-        weight = np.append(idf, 0.0)  # -1, a word that no item has, weighs nothing
+        weight = np.append(share, 0.0)  # -1, a word that no item has, weighs nothing
         for b in batches:
             out: list[list] = [[], [], []]
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                ids = numbers.of(text)
+                ids = numbers(text, terms)
                 mass = np.concatenate(([0.0], np.cumsum(weight[ids])))
                 start = np.arange(0, max(1, len(ids) - WINDOW + STRIDE), STRIDE)
                 heavy = start[mass[np.minimum(start + WINDOW, len(ids))] - mass[np.minimum(start, len(ids))] >= least]
@@ -254,9 +237,12 @@ def search(docs: DataFrame, items: Items, cosine: float, share: float, sure: flo
     for t, c in counts.items():
         df[t] = c
     idf = np.log((1 + n + len(items.passages)) / (1 + df)) + 0.01
-    # words of a passage that a match may lack are taken to be its heaviest; half allows for the window's position
-    least = min(0.5 * np.sort(idf[p])[: max(1, int(share * len(p)))].sum() for _, p in items.passages)
-    windows, path = runtime.stage(docs.select(F.col("doc_id").cast("long"), "text").where("doc_id IS NOT NULL").mapInArrow(find_windows(terms, idf, least), "doc_id long, region binary, at int"), "windows")
+    rare = np.zeros(len(terms))
+    for _, p in items.passages:
+        p = np.array(p)
+        top = p[np.argsort(-idf[p], kind="stable")][: max(1, int(np.ceil(RARE * len(p))))]
+        np.maximum.at(rare, top, idf[top] / idf[top].sum())
+    windows, path = runtime.stage(docs.select(F.col("doc_id").cast("long"), "text").where("doc_id IS NOT NULL").mapInArrow(find_windows(terms, rare, CUT), "doc_id long, region binary, at int"), "windows")
     parts = windows.mapInArrow(sketch(idf), "block int, z binary").groupBy("block").applyInPandas(add_up, "block int, z binary").collect()  # terms x rank
     omega = test_matrix(len(terms))
     z = np.zeros_like(omega)
