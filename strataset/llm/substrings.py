@@ -92,7 +92,7 @@ def mixed(*parts: np.ndarray) -> np.ndarray:
 
 
 def find_anchors(length: int, gram: int):
-    """Anchors, dealt by key. A key met twice in a batch is known to repeat: its rows go anywhere (n < 0) and one witness (n = 0) goes by key."""
+    """Anchors, dealt by key. A key met twice in a batch is known to repeat: its rows go anywhere (n < 0) and one witness (n = 0) goes by key. A null key is the value it is dealt by."""
 
     def run(batches):
         for b in batches:
@@ -111,7 +111,7 @@ def find_anchors(length: int, gram: int):
                 deal = np.where(sure, mixed(key, doc, lo), key)
                 witness = one[times > 1]
                 cols = [np.concatenate((deal, key[witness])), np.concatenate((key, key[witness])), np.concatenate((doc, doc[witness])), np.concatenate((lo, lo[witness])), np.concatenate((np.where(sure, -n, n), np.zeros(len(witness), np.int64))).astype(np.int32)]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["deal", "key", "doc_id", "lo", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(cols[0]), pa.array(cols[1], mask=cols[0] == cols[1]), *map(pa.array, cols[2:])], names=["deal", "key", "doc_id", "lo", "n"])
 
     return run
 
@@ -120,7 +120,8 @@ def repeated(batches):
     """Rows sorted by deal: those whose key occurs more than once."""
     held: list[np.ndarray] | None = None
     for b in batches:
-        deal, key, doc, lo, n = cols = [c.to_numpy() for c in b.columns]
+        deal, key, doc, lo, n = cols = [c.to_numpy() for c in [b.column(0), b.column(1).fill_null(0), *b.columns[2:]]]
+        key = cols[1] = np.where(b.column(1).is_null().to_numpy(zero_copy_only=False), deal, key)
         if held is not None:
             deal, key, doc, lo, n = cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
         if not len(deal):
@@ -280,7 +281,7 @@ def expand(length: int, most: int | None):
         def close():
             """The key's distinct units join the block."""
             nonlocal size
-            if len(mine) > 1 or (mine and len(mine[0][0]) > length):
+            if len(mine) > 1:  # no two windows of one unit are equal: they would have another anchor
                 for u in mine:
                     for c, x in zip(block, u, strict=True):
                         c.append(x)
