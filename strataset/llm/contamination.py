@@ -171,8 +171,8 @@ def sketch(idf: np.ndarray):
         omega = test_matrix(len(idf))
         z = np.zeros_like(omega)
         for b in batches:
-            for at in range(0, b.num_rows, 4096):
-                part = b.slice(at, 4096)
+            for at in range(0, b.num_rows, 1024):
+                part = b.slice(at, 1024)
                 w = [inner(r, a) for r, a in zip(part.column(1).to_pylist(), part.column(2).to_pylist(), strict=True)]
                 z += gram_times(rows_of(w, idf), omega, len(w))
         blocks = range(0, len(z), TERMS_PER_ROW)
@@ -206,8 +206,8 @@ def verify(items: Items, idf: np.ndarray, basis: np.ndarray, cosine: float, shar
         targets = unit(times(rows_of([np.array(p) for _, p in items.passages], idf), basis, len(items.passages)))
         for b in batches:
             best: dict[tuple[int, int], tuple[float, float, float]] = {}
-            for at in range(0, b.num_rows, 2048):
-                part = b.slice(at, 2048)
+            for at in range(0, b.num_rows, 1024):
+                part = b.slice(at, 1024)
                 ids, regions, offsets = (part.column(i).to_pylist() for i in range(3))
                 w = [inner(r, a) for r, a in zip(regions, offsets, strict=True)]
                 near = unit(times(rows_of(w, idf), basis, len(w))) @ targets.T
