@@ -25,16 +25,17 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from strataset import runtime
 
-GRAM = 24
+GRAM = 20
 SLICE = 1 << 22
 UNITS = 20_000
 BLOCK = 1 << 20
-ANCHORS = "deal long, key long, doc_id long, lo long, n int"
+ANCHORS = "key long, doc_id long, run long"  # run: (first window << 7 | number of windows), negative where the key is known to repeat
 UNIT = "key long, unit binary, doc_id long, lo long, n int"
 
 
@@ -92,52 +93,61 @@ def mixed(*parts: np.ndarray) -> np.ndarray:
 
 
 def find_anchors(length: int, gram: int):
-    """Anchors, dealt by key. A key met twice in a batch is known to repeat: its rows go anywhere (n < 0) and one witness (n = 0) goes by key. A null key is the value it is dealt by."""
+    """Anchors by key. A key met twice in a batch is known to repeat: its rows are negative and may go anywhere, and one witness (0 windows) goes by key."""
 
     def run(batches):
         for b in batches:
-            keys, ids, los, ns = [], [], [], []
+            keys, ids, runs = [], [], []
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 for at, part in slices((text or "").encode(), length):
                     k, lo, n = anchor_runs(np.frombuffer(part, np.uint8), length, gram)
                     keys.append(k)
-                    los.append(lo + at)
-                    ns.append(n)
+                    runs.append((lo + at) << 7 | n)
                     ids.append(np.full(len(k), doc_id, np.int64))
             if keys:
-                key, doc, lo, n = np.concatenate(keys).view(np.int64), np.concatenate(ids), np.concatenate(los), np.concatenate(ns)
-                _, one, which, times = np.unique(key, return_index=True, return_inverse=True, return_counts=True)
-                sure = times[which] > 1
-                deal = np.where(sure, mixed(key, doc, lo), key)
-                witness = one[times > 1]
-                cols = [np.concatenate((deal, key[witness])), np.concatenate((key, key[witness])), np.concatenate((doc, doc[witness])), np.concatenate((lo, lo[witness])), np.concatenate((np.where(sure, -n, n), np.zeros(len(witness), np.int64))).astype(np.int32)]
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0]), pa.array(cols[1], mask=cols[0] == cols[1]), *map(pa.array, cols[2:])], names=["deal", "key", "doc_id", "lo", "n"])
+                key, doc, packed = np.concatenate(keys).view(np.int64), np.concatenate(ids), np.concatenate(runs)
+                order = np.argsort(key)
+                same = key[order][1:] == key[order][:-1]
+                again = np.concatenate(([False], same))
+                sure = np.empty(len(key), bool)
+                sure[order] = again | np.concatenate((same, [False]))
+                one = order[sure[order] & ~again]
+                cols = (np.concatenate((key, key[one])), np.concatenate((doc, doc[one])), np.concatenate((np.where(sure, -packed, packed), np.zeros(len(one), np.int64))))
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["key", "doc_id", "run"])
 
     return run
 
 
 def repeated(batches):
-    """Rows sorted by deal: those whose key occurs more than once."""
+    """Rows sorted by key: those whose key occurs more than once, here or, where negative, elsewhere."""
     held: list[np.ndarray] | None = None
+
+    def out(cols, keep):
+        key, doc, packed = (c[keep] for c in cols)
+        packed = np.abs(packed)
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(doc), pa.array(packed >> 7), pa.array((packed & 127).astype(np.int32))], names=["key", "doc_id", "lo", "n"])
+
     for b in batches:
-        deal, key, doc, lo, n = cols = [c.to_numpy() for c in [b.column(0), b.column(1).fill_null(0), *b.columns[2:]]]
-        key = cols[1] = np.where(b.column(1).is_null().to_numpy(zero_copy_only=False), deal, key)
+        cols = [c.to_numpy() for c in b.columns]
         if held is not None:
-            deal, key, doc, lo, n = cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
-        if not len(deal):
+            cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
+        key, _, packed = cols
+        if not len(key):
             continue
-        same = np.diff(deal) == 0
+        same = np.diff(key) == 0
         keep = np.concatenate((same, [False])) | np.concatenate(([False], same))
-        keep = (n < 0) | (keep & (n > 0))
+        keep = (packed < 0) | (keep & (packed > 0))
         # the last two rows of a run stay back: they tell whether the next batch goes on with it
-        back = 2 if len(same) and same[-1] else 1
-        cut = len(deal) - back
-        yield pa.RecordBatch.from_arrays([pa.array(c) for c in (deal[:cut][keep[:cut]], key[:cut][keep[:cut]], doc[:cut][keep[:cut]], lo[:cut][keep[:cut]], np.abs(n[:cut][keep[:cut]]))], names=["deal", "key", "doc_id", "lo", "n"])
+        cut = len(key) - (2 if len(same) and same[-1] else 1)
+        yield out([c[:cut] for c in cols], keep[:cut])
         held = [c[cut:] for c in cols]
     if held is not None:
-        deal, n = held[0], held[4]
-        keep = (n < 0) | ((len(deal) > 1) & (n > 0))
-        yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in [*held[:4], np.abs(n)]], names=["deal", "key", "doc_id", "lo", "n"])
+        yield out(held, (held[2] < 0) | ((len(held[0]) > 1) & (held[2] > 0)))
+
+
+def rows_of(column: pa.ListArray, *fields: str) -> tuple[list[int], list[list[int]]]:
+    """Offsets and flat fields of a list of structs."""
+    return column.offsets.to_pylist(), [column.values.field(f).to_pylist() for f in fields]
 
 
 def cut_units(length: int):
@@ -146,10 +156,12 @@ def cut_units(length: int):
     def run(batches):
         for b in batches:
             keys, units, ids, los, ns, first = [], [], [], [], [], {}
-            for doc_id, text, runs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                data = (text or "").encode()
-                for r in runs:
-                    key, lo, n = r["key"], r["lo"], r["n"] - 1 + length
+            flat = list(zip(*rows_of(b.column(2), "key", "lo", "n")[1], strict=True))
+            ends = rows_of(b.column(2))[0]
+            for doc_id, text, first_run, last_run in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), ends, ends[1:], strict=False):
+                runs, data = flat[first_run:last_run], (text or "").encode()
+                for key, lo, n in runs:
+                    n += length - 1
                     unit, me = data[lo : lo + n], len(keys)
                     was = first.setdefault((key, unit), me)
                     late = me
@@ -299,11 +311,13 @@ def expand(length: int, most: int | None):
             return got
 
         for b in batches:
-            for k, unit, doc_id, lo, n in zip(*[b.column(i).to_pylist() for i in range(5)], strict=True):
-                if unit is None:
-                    for c, x in zip(spans, (doc_id, lo, lo + n), strict=True):
-                        c.append(x)
-                    continue
+            bare = b.column(1).is_null()
+            if bare.true_count:
+                r = b.filter(bare)
+                doc, lo = r.column(2), r.column(3).to_numpy()
+                yield pa.RecordBatch.from_arrays([doc, pa.array(lo), pa.array(lo + r.column(4).to_numpy()), pa.nulls(len(doc), pa.binary())], names=["doc_id", "a", "b", "unit"])
+                b = b.filter(pc.invert(bare))
+            for k, unit, doc_id, lo in zip(*[b.column(i).to_pylist() for i in range(4)], strict=True):
                 if k != key:
                     close()
                     key, last, crowded = k, None, False
@@ -341,25 +355,27 @@ def single_windows(length: int):
     return run
 
 
-def merged(spans: list[dict]) -> list[tuple[int, int]]:
-    out: list[list[int]] = []
-    for s in sorted((s["a"], s["b"]) for s in spans):
-        if out and s[0] <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], s[1])
-        else:
-            out.append(list(s))
-    return [tuple(x) for x in out]
+def merged(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
+    """Maximal runs of the given spans."""
+    if not len(a):
+        return []
+    order = np.argsort(a, kind="stable")
+    a, reach = a[order], np.maximum.accumulate(b[order])
+    head = np.concatenate(([True], a[1:] > reach[:-1]))
+    last = np.append(np.flatnonzero(head)[1:] - 1, len(a) - 1)
+    return list(zip(a[head].tolist(), reach[last].tolist(), strict=True))
 
 
 def remove(batches):
     for b in batches:
         out: list[list] = [[], [], [], [], []]
-        for doc_id, text, spans in zip(*[b.column(i).to_pylist() for i in range(3)], strict=True):
+        ends, (lo, hi) = b.column(2).offsets.to_pylist(), (b.column(2).values.field(f).to_numpy() for f in ("a", "b"))
+        for i, (doc_id, text) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)):
             data, at, kept = (text or "").encode(), 0, []
-            runs = merged(spans or [])
-            for lo, hi in runs:
-                kept.append(data[at:lo])
-                at = hi
+            runs = merged(lo[ends[i] : ends[i + 1]], hi[ends[i] : ends[i + 1]])
+            for x, y in runs:
+                kept.append(data[at:x])
+                at = y
             rest = b"".join([*kept, data[at:]])
             for c, x in zip(out, (doc_id, len(data), len(data) - len(rest), len(runs), rest), strict=True):
                 c.append(x)
@@ -368,6 +384,8 @@ def remove(batches):
 
 def deduplicate(docs: DataFrame, length: int = 100, gram: int = GRAM, units: int = UNITS) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept (the remaining bytes) for every document."""
+    if not gram < length < gram + 127:
+        raise ValueError("length must exceed gram by 1 to 126")
     spark = docs.sparkSession
     width = runtime.shuffle_width(spark)
     table, path = f"texts_{runtime.new_path(spark, 'x')[-32:]}", runtime.new_path(spark, "texts")
@@ -376,7 +394,8 @@ def deduplicate(docs: DataFrame, length: int = 100, gram: int = GRAM, units: int
     source.write.bucketBy(width, "doc_id").option("path", path).option("compression", "zstd").format("parquet").saveAsTable(table)
     texts = spark.table(table)
     anchors = source.mapInArrow(find_anchors(length, gram), ANCHORS)
-    shared = anchors.repartition(width, "deal").sortWithinPartitions("deal").mapInArrow(repeated, ANCHORS)
+    deal = F.when(F.col("run") < 0, F.xxhash64("key", "doc_id", "run")).otherwise(F.col("key"))
+    shared = anchors.repartition(width, deal).sortWithinPartitions("key").mapInArrow(repeated, "key long, doc_id long, lo long, n int")
     runs = shared.groupBy("doc_id").agg(F.collect_list(F.struct("key", "lo", "n")).alias("runs"))  # at most one document's runs
     parts = texts.join(runs.hint("shuffle_hash"), "doc_id").select("doc_id", "text", "runs").mapInArrow(cut_units(length), UNIT)
     order = ["key", "unit", "doc_id", "lo"]
