@@ -75,7 +75,7 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, threshold: fl
         docs.select("doc_id", lower.alias("low")).where(F.col("low").rlike(any_key))
         .select("doc_id", F.explode(F.filter(F.split("low", "\n"), lambda x: x.rlike(any_key))).alias("line"))
         .select("doc_id", F.split(line, " ").alias("w")).where(F.size("w") >= 2)
-        .select("doc_id", F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - 1), lambda i: F.array_join(F.slice("w", i, 2), " "))).alias("g"))
+        .select("doc_id", F.array_distinct(F.transform(F.slice("w", 2, F.size("w")), lambda x, i: F.concat(F.get("w", i), F.lit(" "), x))).alias("g"))
         .where(fits)
     )
     common = F.size(F.array_intersect("g", "grams"))

@@ -191,7 +191,7 @@ def test_quality(spark):
 
 
 def test_licenses(spark):
-    lines = ["x\nReleased under the MIT license!\ny", None, "", "MIT", "released under the mit", "Licensed under the Apache License, Version 2.0"]
+    lines = ["license\nby\n\nx\nReleased under the MIT license!\ny", None, "", "MIT", "released under the mit", "Licensed under the Apache License, Version 2.0"]
     got = {(r.doc_id, r.template_id, r.n_lines, r.best_dice) for r in licenses.scan(docs_of(spark, lines)).collect()}
     assert got == {(0, "mit", 1, 1.0), (4, "mit", 1, .857143), (5, "apache-2.0", 1, 1.0)}
 
