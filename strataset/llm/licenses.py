@@ -30,6 +30,8 @@ TEMPLATES = {
     "mpl-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
 }
 THRESHOLD = 0.8
+#: Common words, taken as key words last.
+COMMON = frozenset("a and are by following for in is of or that the this to under with work".split())
 
 
 def words_of(text: str) -> list[str]:
@@ -45,12 +47,12 @@ def key_words(templates: dict[str, str], threshold: float) -> list[str]:
     """Words of which every matching unit holds at least one.
 
     A unit without any of a template's key words can share only the bigrams free
-    of them; key words are added, longest first, until those are too few.
+    of them; key words are added, rare and long ones first, until those are too few.
     """
     keys: set[str] = set()
     for text in templates.values():
         grams = bigrams_of(text)
-        for w in sorted(set(words_of(text)), key=lambda x: (-len(x), x)):
+        for w in sorted(set(words_of(text)), key=lambda x: (x in COMMON, -len(x), x)):
             shared = sum(not keys & set(g.split()) for g in grams)
             if 2 * shared < threshold * (len(grams) + shared):
                 break
@@ -68,12 +70,19 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, threshold: fl
     fits = F.lit(False)
     for t in sizes:
         fits = fits | (2 * F.least(F.size("g"), F.lit(t)) >= threshold * (F.size("g") + t))
-    lower = F.translate("text", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    any_key = "|".join(key_words(templates, threshold))
-    line = F.trim(F.regexp_replace("line", "[^a-z0-9]+", " "))
+    keys = key_words(templates, threshold)
+
+    def holds_key(x):
+        found = F.lit(False)
+        for w in keys:
+            found = found | F.contains(F.lower(x), F.lit(w))
+        return found
+
+    low = F.translate("line", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    line = F.trim(F.regexp_replace(low, "[^a-z0-9]+", " "))
     lines = (
-        docs.select("doc_id", lower.alias("low")).where(F.col("low").rlike(any_key))
-        .select("doc_id", F.explode(F.filter(F.split("low", "\n"), lambda x: x.rlike(any_key))).alias("line"))
+        docs.select("doc_id", "text").where(holds_key(F.col("text")))
+        .select("doc_id", F.explode(F.filter(F.split("text", "\n"), holds_key)).alias("line"))
         .select("doc_id", F.split(line, " ").alias("w")).where(F.size("w") >= 2)
         .select("doc_id", F.array_distinct(F.transform(F.slice("w", 2, F.size("w")), lambda x, i: F.concat(F.get("w", i), F.lit(" "), x))).alias("g"))
         .where(fits)
