@@ -80,8 +80,8 @@ def fit(totals: dict[int, np.ndarray], shrink: float = 0.1) -> dict:
     return {"prior": n[1] / sum(n.values()), "mean": mean, "chol": chol}
 
 
-def posterior(model: dict, x: np.ndarray, temper: float = 0.5) -> np.ndarray:
-    """P(class 1); temper scales the density difference, as statistics overlap in what they measure."""
+def posterior(model: dict, x: np.ndarray, temper: float = 0.25) -> np.ndarray:
+    """P(class 1); temper scales the density difference, as statistics overlap in what they measure; chosen on training rows."""
     if "chol" not in model:
         return np.full(len(x), model["prior"])
     log = {}
