@@ -8,8 +8,11 @@ for the largest groups, a scalar cut-off for all others.
 
 from __future__ import annotations
 
+import threading
+
 import numpy as np
 import pandas as pd
+from pyspark import InheritableThread
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -53,15 +56,23 @@ def sizes(df: DataFrame, spec: SynopsisSpec) -> DataFrame:
     return spec.weigh(df).groupBy("gkey").agg(F.count(F.lit(1)).alias("n"))
 
 
-def ostat(df: DataFrame, spec: SynopsisSpec, eps: float = 0.01, counts: DataFrame | None = None, repair: bool = False) -> DataFrame:
-    """Random weights only: with probability 1 - eps per group the answer is whole; repair makes it exact by a second look at short groups."""
+def exponential(mean: float):
+    """Inverse distribution function of exponential weights."""
+    return lambda q: float("inf") if q >= 1 else -mean * float(np.log1p(-q))
+
+
+def ostat(df: DataFrame, spec: SynopsisSpec, eps: float = 0.01, counts: DataFrame | None = None, repair: bool = False, inverse=None) -> DataFrame:
+    """With probability 1 - eps per group the answer is whole; repair makes it exact by a second look at short groups.
+
+    inverse is the weights' inverse distribution function; None for uniform random weights.
+    """
     counts = counts if counts is not None else sizes(df, spec)
     k = spec.k
 
     @F.pandas_udf("double")
     def cut(n: pd.Series) -> pd.Series:
         known = {v: beta.cutoff(int(v), k, eps) for v in n.unique()}
-        return n.map(known)
+        return n.map({v: inverse(q) for v, q in known.items()} if inverse else known)
 
     board, _ = runtime.sized_broadcast(counts.where(F.col("n") > k).select("gkey", cut("n").alias("thr")), "cuts")
     found = rank_final(threshold_filter(spec.weigh(df), board), spec)
@@ -157,15 +168,17 @@ class Coordinator:
         self.done: list[int] = []
         self.trace: list[tuple[int, int]] = []
 
-    def extra_cut(self) -> float | None:
-        return None
-
     def wave(self, splits: list[int]) -> None:
-        rows = self.spec.weigh(self.table.where(F.col("split").isin(splits)))
-        rows = self.seen(rows)
-        if self.board is not None:
-            rows = threshold_filter(rows, self.board)
-        kept, _ = runtime.stage(rows.mapInArrow(kernels.local_cut(self.spec.k), rows.schema), "survivors")
+        self.publish(self.scan(splits, self.board), splits)
+
+    def scan(self, splits: list[int], board: DataFrame | None) -> DataFrame:
+        """Survivors of some splits under a board that may be stale: an older threshold is only looser."""
+        rows = self.seen(self.spec.weigh(self.table.where(F.col("split").isin(splits))))
+        rows = rows if board is None else threshold_filter(rows, board)
+        return runtime.stage(rows.mapInArrow(kernels.local_cut(self.spec.k), rows.schema), "survivors")[0]
+
+    def publish(self, kept: DataFrame, splits: list[int]) -> None:
+        """Only committed survivors are certified."""
         self.survivors = kept if self.survivors is None else self.survivors.unionByName(kept)
         own = histograms(kept, self.bins)
         self.triples, _ = runtime.stage(own if self.triples is None else self.triples.unionByName(own), "triples")
@@ -189,6 +202,63 @@ class Coordinator:
         return rank_final(rows, self.spec)
 
 
+    def run_lanes(self, bundles: list[list[int]], lanes: int) -> Coordinator:
+        """Lanes take the next bundle with the newest board and publish when done; a straggler delays only itself."""
+        lock, queue, failed = threading.Lock(), list(bundles), []
+
+        def lane():
+            while not failed:
+                with lock:
+                    if not queue:
+                        return
+                    splits, board = queue.pop(0), self.board
+                try:
+                    kept = self.scan(splits, board)
+                    with lock:
+                        self.publish(kept, splits)
+                except BaseException as e:
+                    failed.append(e)
+
+        threads = [InheritableThread(target=lane, session=self.table.sparkSession) for _ in range(lanes)]
+        for t in threads:
+            t.start()
+        for t in threads:
+            t.join()
+        if failed:
+            raise failed[0]
+        return self
+
+
+def coord_lanes(df: DataFrame, spec: SynopsisSpec, split, lanes: int = 3, bundle: int = 2) -> DataFrame:
+    table, splits = layout(df, split)
+    return Coordinator(table, spec).run_lanes([splits[i : i + bundle] for i in range(0, len(splits), bundle)], lanes).answer()
+
+
+def late(df: DataFrame, spec: SynopsisSpec, method=localk) -> DataFrame:
+    """Run a method on (group, weight, rid) alone and fetch the other columns of the answer by rid."""
+    names = dict.fromkeys([c for c in [*spec.group_by, spec.weight, *spec.rid] if isinstance(c, str)])
+    got, _ = runtime.sized_broadcast(method(df.select(*names), spec).select(*spec.rid, "rank"), "answer")
+    return df.join(got, spec.rid)
+
+
+def indexed(df: DataFrame, spec: SynopsisSpec) -> DataFrame:
+    """A layout by group, ordered by weight, kept in storage; the scan then cuts each file by a literal bound that its row-group statistics can refuse."""
+    path = runtime.new_path(df.sparkSession, "index")
+    spec.weigh(df).repartition(runtime.shuffle_width(df.sparkSession), "gkey").sortWithinPartitions("gkey", "w", *spec.rid).write.parquet(path)
+    stored = df.sparkSession.read.parquet(path)
+    kth = stored.select("gkey", "w").withColumn("r", F.row_number().over(Window.partitionBy("gkey").orderBy("w"))).where(F.col("r") <= spec.k)
+    bound = kth.groupBy("gkey").agg(F.max("w").alias("thr")).agg(F.max("thr")).first()[0]
+    return rank_final(stored.where(F.col("w") <= F.lit(bound)), spec)
+
+
+def auto(df: DataFrame, spec: SynopsisSpec, split) -> DataFrame:
+    """localk where the tasks' sets stay under half of the rows, coord beyond."""
+    rows = spec.weigh(df)
+    n, g = rows.agg(F.count(F.lit(1)), F.approx_count_distinct("gkey")).first()
+    tasks = max(1, df.rdd.getNumPartitions())
+    return localk(df, spec) if g * spec.k * tasks <= n / 2 else coord(df, spec, split)
+
+
 def coord(df: DataFrame, spec: SynopsisSpec, split, first: int = 2, growth: float = 2.0, bins: int = 10) -> DataFrame:
     table, splits = layout(df, split)
     return Coordinator(table, spec, bins).run(waves_of(splits, first, growth, 7)).answer()

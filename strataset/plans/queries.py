@@ -8,6 +8,7 @@ from strataset import runtime
 from strataset.functions import kernels, weights
 from strataset.methods import online, synopses
 from strataset.model import SynopsisSpec
+from strataset.operators import joins
 from strataset.sources.tables import roundtrip, table
 from strataset.streaming import maintain
 
@@ -57,6 +58,10 @@ register("coord_waves_bottomk", lambda s, d: synopses.coord(li(s, d), PRICE, F.e
 register("coord_exact_bins", lambda s, d: synopses.coord(li(s, d), PRICE, F.expr(SPLIT), bins=10**6).select(OUT), PRICE_SQL)
 register("topk_price_by_supp", lambda s, d: synopses.localk(li(s, d), TOP).select(OUT), TOP_SQL)
 register("coord_topk", lambda s, d: synopses.coord(li(s, d), TOP, F.expr(SPLIT)).select(OUT), TOP_SQL)
+register("coord_lanes_bottomk", lambda s, d: synopses.coord_lanes(li(s, d), PRICE, F.expr(SPLIT)).select(OUT), PRICE_SQL)
+register("late_materialise_bottomk", lambda s, d: synopses.late(li(s, d), PRICE).select(OUT), PRICE_SQL)
+register("indexed_bottomk", lambda s, d: synopses.indexed(li(s, d), PRICE).select(OUT), PRICE_SQL)
+register("auto_bottomk", lambda s, d: synopses.auto(li(s, d), PRICE, F.expr(SPLIT)).select(OUT), PRICE_SQL)
 register("sample_k_by_supp", lambda s, d: synopses.localk(li(s, d), SAMPLE).select(OUT), SAMPLE_SQL)
 register("coord_sample", lambda s, d: synopses.coord(li(s, d), SAMPLE, F.expr(SPLIT)).select(OUT), SAMPLE_SQL)
 register("ostat_sample_repaired", lambda s, d: synopses.ostat(li(s, d), SAMPLE, 0.01, repair=True).select(OUT), SAMPLE_SQL)
@@ -212,6 +217,20 @@ def stream(s, d):
 
 register("stream_replay_bottomk", stream_bottomk, ORACLES["bottomk_ties_events"])
 register("stream_tumbling", lambda s, d: maintain.final_state(s, stream(s, d).groupBy(F.window("ts", "1 hour").start.alias("hour"), "event_type").agg(F.count(F.lit(1)).alias("n"))), "SELECT date_trunc('hour', ts) AS hour, event_type, count(*) AS n FROM events GROUP BY ALL")
+def ostat_exponential(s, d):
+    events = table(s, d, "events")
+    mean = events.agg(F.avg("value")).first()[0]
+    return synopses.ostat(events, SynopsisSpec(["event_type"], "value", EV, 25), 0.05, repair=True, inverse=synopses.exponential(mean)).select("event_id", "event_type", "value", "rank")
+
+
+register("ostat_exponential_repaired", ostat_exponential, ORACLES["bottomk_ties_events"])
+register("join_salted", lambda s, d: joins.salted(table(s, d, "lineitem", ["l_orderkey", "l_linenumber", "l_suppkey"]), table(s, d, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), "s_name"), "l_suppkey", 4), "SELECT l_orderkey, l_linenumber, l_suppkey, s_name FROM lineitem JOIN supplier ON l_suppkey = s_suppkey")
+register("join_interval", lambda s, d: (lambda e: joins.interval(e.where("event_type = 'error'").select("user_id", F.col("event_id").alias("a")), e.select("user_id", F.col("event_id").alias("b")), "user_id", "a", "b", 500.0))(table(s, d, "events")), "SELECT x.user_id, x.event_id AS a, y.event_id AS b FROM events x JOIN events y ON x.user_id = y.user_id AND abs(x.event_id - y.event_id) <= 500 WHERE x.event_type = 'error'")
+register("join_asof", lambda s, d: (lambda e: joins.asof(e.where("event_type <> 'error'").select("event_id", "user_id"), e.where("event_type = 'error'").select("event_id", "user_id", "value"), "user_id", "event_id", "value"))(table(s, d, "events")), "SELECT x.event_id, x.user_id, y.value FROM (SELECT event_id, user_id FROM events WHERE event_type <> 'error') x ASOF LEFT JOIN (SELECT event_id, user_id, value FROM events WHERE event_type = 'error') y ON x.user_id = y.user_id AND x.event_id >= y.event_id")
+register("stream_session", lambda s, d: maintain.final_state(s, stream(s, d).groupBy(F.session_window("ts", "1 hour").alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", F.col("w.start").alias("start"), "n")),
+         "SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, g")
+register("stream_sliding", lambda s, d: maintain.final_state(s, stream(s, d).groupBy(F.window("ts", "2 hours", "1 hour").start.alias("start"), "event_type").agg(F.count(F.lit(1)).alias("n"))),
+         "SELECT start, event_type, count(*) AS n FROM (SELECT event_type, unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS start FROM events) GROUP BY ALL")
 register("stream_dedup", lambda s, d: maintain.final_state(s, stream(s, d).select("user_id", "event_type").dropDuplicates(["user_id", "event_type"]), "append"), "SELECT DISTINCT user_id, event_type FROM events")
 
 
