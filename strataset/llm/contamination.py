@@ -13,8 +13,8 @@ A benchmark larger than BLOCK_BYTES is processed in blocks of items, so nothing
 sent to tasks grows with it.
 
 Defined cases: null and empty texts match nothing; items under MIN_WORDS words are
-matched only as whole runs of words; repeated rows and items report a pair once; an
-empty table gives an empty result; other columns are ignored.
+matched only as whole runs of words; repeated rows and items report a pair once; rows
+with a null doc_id cannot be reported and are left out; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations

@@ -16,6 +16,7 @@ so no block is unbounded and no row is dropped.
 Defined cases: null texts are empty; texts under ``length`` bytes lose nothing;
 of equal texts the smallest doc_id stays; rows that repeat a doc_id are one
 document judged by their common text (the least, if texts differ);
+rows with a null doc_id are left out;
 an empty table gives an empty result; other columns are ignored.
 """
 
@@ -390,6 +391,10 @@ def deduplicate(docs: DataFrame, length: int = 100, gram: int = GRAM, units: int
     width = runtime.shuffle_width(spark)
     table, path = f"texts_{runtime.new_path(spark, 'x')[-32:]}", runtime.new_path(spark, "texts")
     source = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id IS NOT NULL")
+    again, _ = runtime.stage(source.groupBy("doc_id").count().where("count > 1").select("doc_id"), "again")
+    if not again.isEmpty():  # repeated ids are rare; only their rows are grouped
+        one = source.join(again, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+        source = source.join(again, "doc_id", "left_anti").unionByName(one)
     # texts are laid out by doc_id once, so that neither of the two joins below moves them again
     source.write.bucketBy(width, "doc_id").option("path", path).option("compression", "zstd").format("parquet").saveAsTable(table)
     texts = spark.table(table)

@@ -58,6 +58,12 @@ def test_substrings(spark, texts, units):
     assert {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, hashlib.sha256(r.kept).hexdigest()) for r in got} == brute_substrings(texts)
 
 
+def test_substrings_of_repeated_rows(spark, texts):
+    docs = docs_of(spark, texts)
+    got = substrings.deduplicate(docs.unionByName(docs.limit(5)).unionByName(docs_of(spark, ["x"]).withColumn("doc_id", F.lit(None).cast("long")))).collect()
+    assert {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, hashlib.sha256(r.kept).hexdigest()) for r in got} == brute_substrings(texts) and len(got) == len(texts)
+
+
 def brute_components(texts, distance=4):
     fps = [simhash.fingerprint(t) for t in texts]
     label = list(range(len(fps)))
