@@ -80,36 +80,73 @@ def draw_quota(sizes: list[int], k: int, seed) -> list[int]:
     return np.random.default_rng(seed).multivariate_hypergeometric(sizes, k, method="marginals").tolist()
 
 
-def local_cut(k: int, spill_rows: int = 200_000):
-    """mapInArrow: of each gkey the rows with w at or below the task's k-th lowest (ties stay). Columns gkey, w are read by name."""
-
-    def prune(t: pa.Table) -> pa.Table:
-        t = t.combine_chunks()
-        codes = t.column("gkey").combine_chunks().dictionary_encode() if t.num_rows else None
-        if codes is None:
-            return t
-        codes = codes.chunk(0) if isinstance(codes, pa.ChunkedArray) else codes
-        g = codes.indices.fill_null(-1).to_numpy(zero_copy_only=False)
-        w = t.column("w").to_numpy()
-        order = np.lexsort((w, g))
-        gs, ws = g[order], w[order]
-        start = np.maximum.accumulate(np.where(np.concatenate(([True], gs[1:] != gs[:-1])), np.arange(len(gs)), 0))
-        rank = np.arange(len(gs)) - start
-        kth = np.minimum(start + k - 1, len(gs) - 1)
-        keep = (rank < k) | (ws <= np.where(gs[kth] == gs, ws[kth], np.inf))
-        return t.take(pa.array(np.sort(order[keep])))
+def by_group(t: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(order, group codes in order, weights in order, start of each row's group) of a table sorted by gkey and w."""
+    g = t.column("gkey").combine_chunks().dictionary_encode()
+    g = (g.chunk(0) if isinstance(g, pa.ChunkedArray) else g).indices.fill_null(-1).to_numpy(zero_copy_only=False)
+    w = t.column("w").to_numpy()
+    order = np.lexsort((w, g))
+    gs, ws = g[order], w[order]
+    start = np.maximum.accumulate(np.where(np.concatenate(([True], gs[1:] != gs[:-1])), np.arange(len(gs)), 0))
+    return order, gs, ws, start
+
+
+def prune(t: pa.Table, k: int) -> pa.Table:
+    """Of each gkey the rows with w at or below the k-th lowest; ties stay."""
+    t = t.combine_chunks()
+    if not t.num_rows:
+        return t
+    order, gs, ws, start = by_group(t)
+    kth = np.minimum(start + k - 1, len(gs) - 1)
+    keep = (np.arange(len(gs)) - start < k) | (ws <= np.where(gs[kth] == gs, ws[kth], np.inf))
+    return t.take(pa.array(np.sort(order[keep])))
+
+
+def prune_pct(t: pa.Table, p: float) -> pa.Table:
+    """Of each gkey the rows within p per cent of the least w."""
+    t = t.combine_chunks()
+    if not t.num_rows:
+        return t
+    order, _, ws, start = by_group(t)
+    return t.take(pa.array(np.sort(order[ws <= ws[start] + np.abs(ws[start]) * p / 100])))
+
+
+def summaries(t: pa.Table, bins: int) -> dict[str, list]:
+    """Near-equi-depth histogram [bound, count] of each gkey."""
+    if not t.num_rows:
+        return {}
+    order, _, ws, start = by_group(t)
+    heads = np.flatnonzero(start == np.arange(len(start)))
+    names = t.column("gkey").take(pa.array(order[heads])).to_pylist()
+    ends = np.append(heads[1:], len(ws))
+    return {g: equi_depth(ws[a:b].tolist(), bins) for g, a, b in zip(names, heads.tolist(), ends.tolist(), strict=True)}
+
+
+def buffered(cut, spill_rows: int):
+    """mapInArrow: cut(table) whenever spill_rows have come; what stays beyond four times that goes to the shuffle early, the answer is unchanged."""
 
     def run(batches):
         held, grown = None, 0
         for b in batches:
-            held = pa.Table.from_batches([b]) if held is None else pa.concat_tables([held, pa.Table.from_batches([b])])
+            new = pa.Table.from_batches([b])
+            held = new if held is None else pa.concat_tables([held, new])
             grown += b.num_rows
             if grown >= spill_rows:
-                held, grown = prune(held), 0
-                if held.num_rows > 4 * spill_rows:  # buffer full: what is held goes to the shuffle early, the answer is unchanged
+                held, grown = cut(held), 0
+                if held.num_rows > 4 * spill_rows:
                     yield from held.to_batches()
                     held = None
         if held is not None:
-            yield from prune(held).to_batches()
+            yield from cut(held).to_batches()
 
     return run
+
+
+def local_cut(k: int, spill_rows: int = 200_000):
+    """mapInArrow: each task's own bottom-k sets. Columns gkey, w are read by name."""
+    return buffered(lambda t: prune(t, k), spill_rows)
+
+
+def local_pct(p: float, spill_rows: int = 200_000):
+    """mapInArrow: of each gkey the rows within p per cent of the task's least w."""
+    return buffered(lambda t: prune_pct(t, p), spill_rows)

@@ -56,6 +56,13 @@ def sizes(df: DataFrame, spec: SynopsisSpec) -> DataFrame:
     return spec.weigh(df).groupBy("gkey").agg(F.count(F.lit(1)).alias("n"))
 
 
+def empirical(df: DataFrame, spec: SynopsisSpec, points: int = 200):
+    """Inverse distribution function of the weights seen, from approximate percentiles; between two points the upper one, so cuts are not too low."""
+    grid = [i / points for i in range(points + 1)]
+    values = np.maximum.accumulate(spec.weigh(df).agg(F.percentile_approx("w", grid, 50 * points)).first()[0] or [float("inf")])
+    return lambda q: float("inf") if q >= 1 else float(values[min(len(values) - 1, int(np.ceil(q * points)))])
+
+
 def exponential(mean: float):
     """Inverse distribution function of exponential weights."""
     return lambda q: float("inf") if q >= 1 else -mean * float(np.log1p(-q))
@@ -182,7 +189,7 @@ class Coordinator:
         self.survivors = kept if self.survivors is None else self.survivors.unionByName(kept)
         own = histograms(kept, self.bins)
         self.triples, _ = runtime.stage(own if self.triples is None else self.triples.unionByName(own), "triples")
-        new = fold(self.triples, self.spec.k)
+        new = self.fold(self.triples)
         if self.board is not None:
             new = new.unionByName(self.board.select("gkey", "thr")).groupBy("gkey").agg(F.min("thr").alias("thr"))
         self.board, _ = runtime.sized_broadcast(new, "board")
@@ -191,6 +198,9 @@ class Coordinator:
     def seen(self, rows: DataFrame) -> DataFrame:
         return rows
 
+    def fold(self, triples: DataFrame) -> DataFrame:
+        return fold(triples, self.spec.k)
+
     def run(self, waves: list[list[int]]) -> Coordinator:
         for w in waves:
             self.wave(w)
@@ -306,18 +316,27 @@ def syncmsg(df: DataFrame, spec: SynopsisSpec, site) -> DataFrame:
     k = spec.k
     rows = spec.weigh(df).select("gkey", "w", F.concat_ws("|", *spec.rid).alias("ref"), site.alias("site"))
 
-    def replay(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["ref"])
-        centre, known, messages = kernels.BottomK(k), {}, 0
-        for w, ref, s in zip(pdf["w"], pdf["ref"], pdf["site"], strict=True):
-            if w <= known.get(s, float("inf")):
-                centre.offer(w, ref)
-                known[s] = centre.max()
-                messages += 2
-        items = centre.items()
-        return pd.DataFrame({"gkey": pdf["gkey"].iloc[0], "w": [w for w, _ in items], "ref": [r for _, r in items], "messages": messages})
-
-    return rows.groupBy("gkey").applyInPandas(replay, "gkey string, w double, ref string, messages long")
+    def replay(pdfs):
+        key, centre, known, messages = None, None, {}, 0
+
+        def result():
+            items = centre.items()
+            return pd.DataFrame({"gkey": key, "w": [w for w, _ in items], "ref": [r for _, r in items], "messages": messages})
+
+        for pdf in pdfs:
+            for g, w, ref, s in zip(pdf["gkey"], pdf["w"], pdf["ref"], pdf["site"], strict=True):
+                if g != key:
+                    if centre:
+                        yield result()
+                    key, centre, known, messages = g, kernels.BottomK(k), {}, 0
+                if w <= known.get(s, float("inf")):
+                    centre.offer(w, ref)
+                    known[s] = centre.max()
+                    messages += 2
+        if centre:
+            yield result()
+
+    return rows.repartition(runtime.shuffle_width(df.sparkSession), "gkey").sortWithinPartitions("gkey", "ref").mapInPandas(replay, "gkey string, w double, ref string, messages long")
 
 
 def multi(df: DataFrame, specs: dict[str, SynopsisSpec]) -> DataFrame:

@@ -18,3 +18,8 @@ def roundtrip(df: DataFrame, fmt: str, **options) -> DataFrame:
     path = runtime.new_path(df.sparkSession, fmt)
     df.write.format(fmt).options(**options).save(path)
     return df.sparkSession.read.format(fmt).schema(df.schema).options(**options).load(path)
+
+
+def split_stream(spark: SparkSession, path: str, schema, per_trigger: int = 1) -> DataFrame:
+    """A layout of splits replayed as a stream, per_trigger files a batch; any storage that Spark reads."""
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(path)

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from strataset import runtime
+from strataset.functions import kernels
 from strataset.methods import synopses
 from strataset.model import SynopsisSpec
 
@@ -48,3 +50,58 @@ def final_state(spark: SparkSession, result: DataFrame, mode: str = "complete")
     query = result.writeStream.outputMode(mode).foreachBatch(batch).option("checkpointLocation", runtime.new_path(spark, "stream")).trigger(availableNow=True).start()
     query.awaitTermination()
     return state["now"][0]
+
+
+def merge_cogroup(previous: DataFrame, new: DataFrame, spec: SynopsisSpec) -> DataFrame:
+    """The old synopsis and new rows of a group meet in one call; new rows are cut by task first, so a call holds few."""
+    rows = spec.weigh(new)
+    rows = rows.mapInArrow(kernels.local_cut(spec.k), rows.schema)
+    old = previous.select(*rows.columns)
+    order = ["w", *spec.rid]
+
+    def merge(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        both = pd.concat([x for x in (a, b) if len(x)]).sort_values(order).head(spec.k)
+        return both.assign(rank=range(1, len(both) + 1))
+
+    return old.groupBy("gkey").cogroup(rows.groupBy("gkey")).applyInPandas(merge, old.withColumn("rank", F.lit(0)).schema)
+
+
+def keyed_state(stream: DataFrame, group: str, weight: str, rid: str, k: int) -> DataFrame:
+    """At most k (weight, rid) pairs of each group as state; each batch gives the whole set of the groups it touched, with a version."""
+
+    def update(key, pdfs, state):
+        version, ws, ids = state.get if state.exists else (0, [], [])
+        for pdf in pdfs:
+            pdf = pdf.dropna(subset=[weight])
+            both = pd.DataFrame({"w": [*ws, *pdf[weight]], "id": [*ids, *pdf[rid]]}).sort_values(["w", "id"]).head(k)
+            ws, ids = [float(w) for w in both["w"]], [int(i) for i in both["id"]]
+        state.update((version + 1, ws, ids))
+        yield pd.DataFrame({"gkey": key[0], "version": version + 1, "w": ws, "id": ids, "rank": range(1, len(ws) + 1)})
+
+    return stream.groupBy(group).applyInPandasWithState(update, "gkey string, version long, w double, id long, rank int", "version long, ws array<double>, ids array<long>", "append", "NoTimeout")
+
+
+def latest(updates: DataFrame) -> DataFrame:
+    newest = updates.groupBy("gkey").agg(F.max("version").alias("version"))
+    return updates.join(newest, ["gkey", "version"], "left_semi")
+
+
+def interval_join(left: DataFrame, right: DataFrame, by: str, lts: str, rts: str, width: str, delay: str) -> DataFrame:
+    """Inner join of two streams whose times differ by at most width; the watermarks bound the rows kept on both sides."""
+    l2, r2 = left.withWatermark(lts, delay), right.withWatermark(rts, delay)
+    near = f"{rts} BETWEEN {lts} - INTERVAL {width} AND {lts} + INTERVAL {width}"
+    return l2.join(r2, (left[by] == right[by]) & F.expr(near)).drop(right[by])
+
+
+def late_dropped(spark: SparkSession, stream: DataFrame, ts: str, width: str, delay: str) -> DataFrame:
+    """Windowed counts under a watermark, and how many (pre-aggregated) rows came too late for it: (kept, dropped)."""
+    counts = stream.withWatermark(ts, delay).groupBy(F.window(ts, width)).agg(F.count(F.lit(1)).alias("n"))
+    kept: list[int] = []
+
+    def batch(df: DataFrame, _epoch: int) -> None:
+        kept.append(df.agg(F.sum("n")).first()[0] or 0)
+
+    query = counts.writeStream.outputMode("append").foreachBatch(batch).option("checkpointLocation", runtime.new_path(spark, "stream")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    dropped = sum(s["numRowsDroppedByWatermark"] for p in query.recentProgress for s in p["stateOperators"])
+    return spark.createDataFrame([(sum(kept), dropped)], "kept long, dropped long")
