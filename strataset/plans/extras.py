@@ -167,18 +167,18 @@ register("stream_threshold_filter", by_board, "SELECT event_id, event_type, valu
 
 # measures
 def messages(s, d):
-    """Messages of the synchronous baseline and of the asynchronous protocol on the same groups and sites (16 sites, k = 10)."""
+    """Messages of the synchronous baseline and of the asynchronous protocol on the same groups and sites (16 sites, k = 10); push tells every site of a new cut, pull only the site that reports."""
     rows = li(s, d, stratum=queries.strata(400, False), site=split_of(LI, 16))
     spec = SynopsisSpec(["stratum"], None, LI, 10, "sample", 7)
     sync = synopses.syncmsg(rows, spec, F.col("site")).groupBy("gkey").agg(F.max("messages").alias("sync_messages"))
 
     def replay(pdf: pd.DataFrame) -> pd.DataFrame:
         tasks = [g["w"].tolist() for _, g in pdf.sort_values("ref").groupby("site")]
-        got = simulate.simulate(tasks, 10, batch=simulate_batch)
-        return pd.DataFrame({"gkey": [pdf["gkey"].iloc[0]], "async_messages": [got["messages"]], "shipped": [got["shipped"]]})
+        push, pull = (simulate.simulate(tasks, 10, batch=simulate_batch, push=p) for p in (True, False))
+        return pd.DataFrame({"gkey": [pdf["gkey"].iloc[0]], "push_messages": [push["messages"]], "pull_messages": [pull["messages"]], "push_shipped": [push["shipped"]], "pull_shipped": [pull["shipped"]]})
 
     simulate_batch = round(simulate.update_batch(500_000, 90_000))
-    ours = spec.weigh(rows).select("gkey", "site", "w", F.concat_ws("|", *LI).alias("ref")).groupBy("gkey").applyInPandas(replay, "gkey string, async_messages long, shipped long")
+    ours = spec.weigh(rows).select("gkey", "site", "w", F.concat_ws("|", *LI).alias("ref")).groupBy("gkey").applyInPandas(replay, "gkey string, push_messages long, pull_messages long, push_shipped long, pull_shipped long")
     return sync.join(ours, "gkey")
 
 

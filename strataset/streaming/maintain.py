@@ -86,16 +86,22 @@ def latest(updates: DataFrame) -> DataFrame:
     return updates.join(newest, ["gkey", "version"], "left_semi")
 
 
+def zoned(df: DataFrame, ts: str) -> DataFrame:
+    """Watermarks need a time with a zone: the session's."""
+    return df.withColumn(ts, F.col(ts).cast("timestamp"))
+
+
 def interval_join(left: DataFrame, right: DataFrame, by: str, lts: str, rts: str, width: str, delay: str) -> DataFrame:
     """Inner join of two streams whose times differ by at most width; the watermarks bound the rows kept on both sides."""
-    l2, r2 = left.withWatermark(lts, delay), right.withWatermark(rts, delay)
+    l2 = zoned(left, lts).withWatermark(lts, delay)
+    r2 = zoned(right, rts).withColumnRenamed(by, "_by").withWatermark(rts, delay)
     near = f"{rts} BETWEEN {lts} - INTERVAL {width} AND {lts} + INTERVAL {width}"
-    return l2.join(r2, (left[by] == right[by]) & F.expr(near)).drop(right[by])
+    return l2.join(r2, (F.col(by) == F.col("_by")) & F.expr(near)).drop("_by")
 
 
 def late_dropped(spark: SparkSession, stream: DataFrame, ts: str, width: str, delay: str) -> DataFrame:
     """Windowed counts under a watermark, and how many (pre-aggregated) rows came too late for it: (kept, dropped)."""
-    counts = stream.withWatermark(ts, delay).groupBy(F.window(ts, width)).agg(F.count(F.lit(1)).alias("n"))
+    counts = zoned(stream, ts).withWatermark(ts, delay).groupBy(F.window(ts, width)).agg(F.count(F.lit(1)).alias("n"))
     kept: list[int] = []
 
     def batch(df: DataFrame, _epoch: int) -> None:

@@ -1,6 +1,6 @@
 import pytest
 
-from strataset.plans import queries
+from strataset.plans import extras, queries  # noqa: F401 - extras registers more
 from tests.oracle import agree
 
 SF = "/root/testdata/sf0.001"
