@@ -204,7 +204,12 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, words: int = 4, seed: int = 42, distance: int = DISTANCE, cell: int = CELL) -> DataFrame:
-    """doc_id, fingerprint (16 hex digits), component_id (least doc_id reachable) for every row."""
+    """doc_id, fingerprint (16 hex digits), component_id (least doc_id reachable) for every row.
+
+    The grid answers distances up to DISTANCE; a larger one would lose links and is refused.
+    """
+    if not 0 <= distance <= DISTANCE:
+        raise ValueError(f"distance must be 0 to {DISTANCE}")
     prints, _ = runtime.stage(fingerprints(docs, words, seed), "prints")
     first, first_path = runtime.stage(prints.groupBy("fp").agg(F.min("doc_id").alias("first")), "first")
     labels = components(edges(first.select("fp"), distance, cell))

@@ -246,3 +246,8 @@ def test_pipeline_stages(spark):
         before = len(rows)
         docs = spark.createDataFrame(rows, DOCS)
     assert corpus_pipeline.STAGES[-1][1](spark, docs, SF).count() >= before
+
+
+def test_simhash_refuses_distances_its_grid_cannot_answer(spark):
+    with pytest.raises(ValueError):
+        simhash.near_duplicates(docs_of(spark, ["a b c d"]), distance=5)
