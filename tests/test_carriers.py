@@ -131,3 +131,11 @@ def test_measures_see_the_shuffle(spark, rows):
     with measures.measured(spark) as local:
         synopses.localk(rows, SPEC).write.format("noop").mode("overwrite").save()
     assert full["shuffleWriteRecords"] > 5 * local["shuffleWriteRecords"] > 0 and full["shuffleWriteBytes"] > local["shuffleWriteBytes"]
+
+
+def test_late_rows_are_dropped_and_counted(spark):
+    from strataset.plans import extras
+
+    got = extras.late(spark, "/root/testdata/sf0.001").first()
+    events = spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
+    assert got.dropped > 0 and 0 < got.kept <= events // 2
