@@ -25,6 +25,14 @@ def allocate(counts: DataFrame, budget: int, rule: str = "proportional", spread:
     return c.join(F.broadcast(total)).select("gkey", F.greatest(F.lit(1), F.least("n", F.floor(budget * F.col("size") / F.col("all")))).cast("long").alias("k"))  # one row
 
 
+def sketch_sizes(df: DataFrame, spec: SynopsisSpec, groups: DataFrame, width: int = 1 << 14, depth: int = 4) -> DataFrame:
+    """(gkey, n) of the groups asked for, from a count-min table of at most width * depth cells: never below the true size, however many groups there are."""
+    cell = lambda i: F.pmod(F.xxhash64("gkey", F.lit(i)), F.lit(width))
+    cells = lambda df: df.select("gkey", F.explode(F.array(*[F.struct(F.lit(i).alias("i"), cell(i).alias("at")) for i in range(depth)])).alias("c")).select("gkey", "c.*")
+    table = cells(spec.weigh(df).select("gkey")).groupBy("i", "at").agg(F.count(F.lit(1)).alias("n"))
+    return cells(groups.select("gkey").distinct()).join(F.broadcast(table), ["i", "at"], "left").groupBy("gkey").agg(F.coalesce(F.min("n"), F.lit(0)).alias("n"))  # width * depth rows at most
+
+
 def varying_k(df: DataFrame, spec: SynopsisSpec, ks: DataFrame) -> DataFrame:
     """k differs by group; spec.k bounds it, so the per-task limit stays."""
     return synopses.localk(df, spec).join(ks.select("gkey", F.col("k").alias("own_k")), "gkey").where(F.col("rank") <= F.col("own_k")).drop("own_k")

@@ -206,6 +206,21 @@ class Coordinator:
             self.wave(w)
         return self
 
+    def run_paced(self, splits: list[int], first: int, growth: float, budget: int) -> Coordinator:
+        """Waves grow while one keeps at most budget rows a split, and halve when one keeps more: cuts come sooner and fewer splits run at once.
+
+        trace holds (splits, kept rows) of each wave.
+        """
+        rest, size = list(splits), first
+        while rest:
+            now, rest = rest[:size], rest[size:]
+            kept = self.scan(now, self.board)
+            self.publish(kept, now)
+            n = kept.count()
+            self.trace.append((len(now), n))
+            size = max(1, size // 2) if n > budget * len(now) else max(size + 1, int(size * growth))
+        return self
+
     def answer(self) -> DataFrame:
         """Exact over the splits scanned so far: thresholds certify k records at or below them."""
         rows = self.survivors if self.board is None else threshold_filter(self.survivors, self.board)

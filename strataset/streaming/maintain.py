@@ -81,6 +81,29 @@ def keyed_state(stream: DataFrame, group: str, weight: str, rid: str, k: int) ->
     return stream.groupBy(group).applyInPandasWithState(update, "gkey string, version long, w double, id long, rank int", "version long, ws array<double>, ids array<long>", "append", "NoTimeout")
 
 
+def window_bottom_k(stream: DataFrame, ts: str, width: str, delay: str, group: str, weight: str, rid: str, k: int) -> DataFrame:
+    """The k lowest of each window and group, once, when the watermark passes the window's end; state is at most k pairs."""
+    rows = zoned(stream, ts).where(F.col(weight).isNotNull() & ~F.isnan(weight)).withWatermark(ts, delay)
+    span = F.window(ts, width)
+    keyed = rows.select(ts, F.unix_millis(span.start).alias("_from"), F.unix_millis(span.end).alias("_to"), F.col(group).alias("_g"), F.col(weight).cast("double").alias("_w"), F.col(rid).cast("long").alias("_id"))
+
+    def update(key, pdfs, state):
+        ws, ids = state.get if state.exists else ([], [])
+        if not state.hasTimedOut:
+            for pdf in pdfs:
+                both = pd.DataFrame({"w": [*ws, *pdf["_w"]], "id": [*ids, *pdf["_id"]]}).sort_values(["w", "id"]).head(k)
+                ws, ids = [float(w) for w in both["w"]], [int(i) for i in both["id"]]
+            if key[1] > state.getCurrentWatermarkMs():
+                state.update((ws, ids))
+                state.setTimeoutTimestamp(int(key[1]))
+                return
+        if state.exists:
+            state.remove()
+        yield pd.DataFrame({"start_ms": key[0], "gkey": key[2], "w": ws, "id": ids, "rank": range(1, len(ws) + 1)})
+
+    return keyed.groupBy("_from", "_to", "_g").applyInPandasWithState(update, "start_ms long, gkey string, w double, id long, rank int", "ws array<double>, ids array<long>", "append", "EventTimeTimeout")
+
+
 def latest(updates: DataFrame) -> DataFrame:
     newest = updates.groupBy("gkey").agg(F.max("version").alias("version"))
     return updates.join(newest, ["gkey", "version"], "left_semi")
