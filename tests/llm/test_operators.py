@@ -251,3 +251,60 @@ def test_pipeline_stages(spark):
 def test_simhash_refuses_distances_its_grid_cannot_answer(spark):
     with pytest.raises(ValueError):
         simhash.near_duplicates(docs_of(spark, ["a b c d"]), distance=5)
+
+
+def brute_kept(texts, length=100):
+    seen, out = set(), []
+    for t in texts:
+        b = t.encode()
+        covered = bytearray(len(b))
+        for at in range(len(b) - length + 1):
+            w = b[at : at + length]
+            if w in seen:
+                covered[at : at + length] = b"\1" * length
+            seen.add(w)
+        out.append(bytes(x for x, c in zip(b, covered) if not c).decode("utf-8", "ignore"))
+    return out
+
+
+def test_pipeline_equals_brute_force_stage_by_stage(spark):
+    """Decontamination has no short exact statement: verbatim items must go, and what goes must hold half of an item in order."""
+    import corpus_pipeline
+
+    words = lambda t: re.findall(r"\w+", t.lower())
+    stages = dict(corpus_pipeline.STAGES)
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rows = {r.doc_id: r.text for r in sorted(docs.collect(), key=lambda r: r.doc_id)}
+
+    def after(name, rows):
+        out = stages[name](spark, docs_of_rows(rows), SF).collect()
+        assert len({r.doc_id for r in out}) == len(out)
+        return {r.doc_id: r.text for r in sorted(out, key=lambda r: r.doc_id)}
+
+    def docs_of_rows(rows):
+        return spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows.items()], DOCS)
+
+    x = {i: quality.statistics(t) for i, t in rows.items()}
+    marks = [(r.doc_id, r.quality) for r in spark.read.parquet(f"{SF}/labels.parquet").collect() if r.doc_id in x]
+    totals = {c: sum(np.outer(v, v) for v in (np.array([1.0, *x[i]]) for i, y in marks if y == c)) for c in (0, 1)}
+    good = quality.posterior(quality.fit(totals), np.array(list(x.values()))) >= .3
+    got = after("quality", rows)
+    assert got == {i: t for (i, t), g in zip(rows.items(), good) if g} and len(got) < len(rows)
+
+    _, label = brute_components(list(got.values()))
+    rows, got = got, after("near_dedup", got)
+    assert got == {i: t for at, (i, t) in enumerate(rows.items()) if label[at] == at} and len(got) < len(rows)
+
+    rows, got = got, after("repeated_passages", got)
+    assert got == dict(zip(rows, brute_kept(rows.values())))
+
+    rows, got = got, after("decontaminate", got)
+    items = [words(r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
+    holds = lambda t: any(f" {' '.join(w)} " in f" {' '.join(words(t))} " for w in items)
+    assert not any(map(holds, got.values())) and all(rows[i] == t for i, t in got.items())
+    assert all(max(contamination.lcs(w, words(rows[i])) / len(w) for w in items) >= .5 for i in set(rows) - set(got))
+
+    from tokenizers import Tokenizer
+
+    tok, packed = Tokenizer.from_file(WORD), stages["pack"](spark, docs_of_rows(got), SF).collect()
+    assert {i: sum(r.length for r in packed if r.doc_id == i) for i in got} == {i: len(tok.encode(t, add_special_tokens=False).ids) + 1 for i, t in got.items()}
