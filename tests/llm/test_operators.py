@@ -308,3 +308,34 @@ def test_pipeline_equals_brute_force_stage_by_stage(spark):
 
     tok, packed = Tokenizer.from_file(WORD), stages["pack"](spark, docs_of_rows(got), SF).collect()
     assert {i: sum(r.length for r in packed if r.doc_id == i) for i in got} == {i: len(tok.encode(t, add_special_tokens=False).ids) + 1 for i, t in got.items()}
+
+
+def test_near_dedup_takes_similarity_on_five_word_shingles(spark):
+    """Copies of similarity 0.8 to 0.95 that no 4-bit distance joins; a chain; texts just below 0.8 stay; null and repeated ids."""
+    import corpus_pipeline
+
+    r = random.Random(8)
+    grams = lambda t: {tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)}
+    alike = lambda a, b: len(grams(a) & grams(b)) / len(grams(a) | grams(b))
+    rows = []
+    for group in range(30):
+        words = [f"w{r.randrange(10**6)}" for _ in range(200)]
+        rows.append(" ".join(words))
+        for _ in range(3):  # each copy changes words of the one before, so that the ends of the chain are further apart
+            words = list(words)
+            for at in r.sample(range(200), r.randrange(1, 6)):
+                words[at] = f"v{r.randrange(10**6)}"
+            rows.append(" ".join(words))
+    label = list(range(len(rows)))
+    for _ in rows:
+        for i, a in enumerate(rows):
+            for j in range(i // 4 * 4, i // 4 * 4 + 4):
+                if alike(a, rows[j]) >= 0.8:
+                    label[i] = label[j] = min(label[i], label[j])
+    want = {i for i, x in enumerate(label) if i == x}
+    docs = docs_of(spark, rows).unionByName(spark.createDataFrame([(None, "a text of its own", "en", "s", 17), (3, "another one under an id that is taken", "en", "s", 37), (None, rows[0], "en", "s", 1)], DOCS))
+    got = corpus_pipeline.near_dedup(spark, docs, SF).collect()
+    assert sorted((r.doc_id, r.text) for r in got if r.doc_id is not None) == sorted([(i, rows[i]) for i in want] + [(3, "another one under an id that is taken")])
+    assert [r.text for r in got if r.doc_id is None] == ["a text of its own"]
+    _, old = brute_components(rows)
+    assert {i for i, x in enumerate(old) if i == x} != want
