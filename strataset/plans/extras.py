@@ -144,10 +144,10 @@ register("stream_interval_join", stream_pairs, "SELECT x.user_id, x.event_id AS
 
 
 def late(s, d):
-    """The later half of events in two files, then one event in 50 of the rest, long after its time (a batch's late rows are judged by the watermark of the batch before it)."""
+    """The later half of events in two files, then the whole earlier half, long after its time (a batch's late rows are judged by the watermark of the batch before it)."""
     path, events = runtime.new_path(s, "late"), table(s, d, "events")
     cut, mid = events.agg(F.percentile_approx("event_id", [0.5, 0.75], 10_000)).first()[0]
-    for part in (F.col("event_id").between(cut + 1, mid), F.col("event_id") > mid, (F.col("event_id") <= cut) & (F.col("event_id") % 50 == 0)):
+    for part in (F.col("event_id").between(cut + 1, mid), F.col("event_id") > mid, F.col("event_id") <= cut):
         events.where(part).coalesce(1).write.mode("append").parquet(path)
     return maintain.late_dropped(s, split_stream(s, path, events.schema), "ts", "1 hour", "1 hour")
 

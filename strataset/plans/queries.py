@@ -290,6 +290,20 @@ for _fmt in ("csv", "json", "orc"):
     register(f"scan_{_fmt}_roundtrip", lambda s, d, f=_fmt: roundtrip(table(s, d, "customer"), f), "SELECT * FROM customer")
 register("join_weight_bins", lambda s, d: (lambda e, b: e.join(F.broadcast(b), (e.event_type == b.bt) & (e.value > b.lo) & (e.value <= b.hi)).select("event_id", "hi"))(table(s, d, "events"), s.createDataFrame([(t, -1e9 if lo == 0 else float(lo), float(lo + 20)) for t in ("error", "click", "view", "purchase", "login") for lo in range(0, 400, 20)], "bt string, lo double, hi double")),
          "SELECT event_id, CASE WHEN value <= 20 THEN 20.0 ELSE cast(ceil(value / 20) * 20 AS DOUBLE) END AS hi FROM events WHERE event_type IN ('error', 'click', 'view', 'purchase', 'login') AND value <= 400")
+# the two queries above are cut in their SQL (ids; listed types and 400); these run over the whole tables
+register("join_null_safe_whole", lambda s, d: (lambda q: q.join(q.groupBy(F.col("q").alias("key")).agg(F.count(F.lit(1)).alias("others")), F.col("q").eqNullSafe(F.col("key"))).select("doc_id", "others"))(table(s, d, "labels").select("doc_id", F.expr("nullif(quality, 1)").alias("q"))),
+         "SELECT a.doc_id, b.others FROM (SELECT doc_id, nullif(quality, 1) AS q FROM labels) a JOIN (SELECT nullif(quality, 1) AS q, count(*) AS others FROM labels GROUP BY 1) b ON a.q IS NOT DISTINCT FROM b.q")
+
+
+def all_bins(s, d):
+    """Every event with the upper edge of its bin of 20; bins are those its type's values need, the lowest open below."""
+    events = table(s, d, "events")
+    up = F.greatest(F.ceil(F.col("value") / 20) * 20, F.lit(20)).cast("double")
+    bins = events.where("value IS NOT NULL").select(F.col("event_type").alias("bt"), up.alias("hi")).distinct().withColumn("lo", F.when(F.col("hi") > 20, F.col("hi") - 20).otherwise(F.lit(float("-inf"))))
+    return events.join(bins, F.col("event_type").eqNullSafe(F.col("bt")) & (F.col("value") > F.col("lo")) & (F.col("value") <= F.col("hi"))).select("event_id", "hi")
+
+
+register("join_weight_bins_whole", all_bins, "SELECT event_id, CASE WHEN value <= 20 THEN 20.0 ELSE cast(ceil(value / 20) * 20 AS DOUBLE) END AS hi FROM events WHERE value IS NOT NULL")
 register("asof_last_value", lambda s, d: table(s, d, "events").selectExpr("event_id", "last(CASE WHEN event_type = 'error' THEN value END, true) OVER (PARTITION BY user_id ORDER BY event_id) AS last_error"), "SELECT event_id, last_value(CASE WHEN event_type = 'error' THEN value END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY event_id) AS last_error FROM events")
 register("agg_kll_quantile", lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.percentile_approx("value", 0.5, 1000).alias("med")))
 register("agg_approx_distinct", lambda s, d: table(s, d, "events").agg(F.approx_count_distinct("user_id").alias("users")))
