@@ -315,8 +315,7 @@ def test_near_dedup_takes_similarity_on_five_word_shingles(spark):
     import corpus_pipeline
 
     r = random.Random(8)
-    grams = lambda t: {tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)}
-    alike = lambda a, b: len(grams(a) & grams(b)) / len(grams(a) | grams(b))
+    grams = lambda w: {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
     rows = []
     for group in range(30):
         words = [f"w{r.randrange(10**6)}" for _ in range(200)]
@@ -326,11 +325,11 @@ def test_near_dedup_takes_similarity_on_five_word_shingles(spark):
             for at in r.sample(range(200), r.randrange(1, 6)):
                 words[at] = f"v{r.randrange(10**6)}"
             rows.append(" ".join(words))
-    label = list(range(len(rows)))
-    for _ in rows:
-        for i, a in enumerate(rows):
+    sets, label = [grams(t.split()) for t in rows], list(range(len(rows)))
+    for _ in range(4):
+        for i, a in enumerate(sets):
             for j in range(i // 4 * 4, i // 4 * 4 + 4):
-                if alike(a, rows[j]) >= 0.8:
+                if len(a & sets[j]) >= 0.8 * len(a | sets[j]):
                     label[i] = label[j] = min(label[i], label[j])
     want = {i for i, x in enumerate(label) if i == x}
     docs = docs_of(spark, rows).unionByName(spark.createDataFrame([(None, "a text of its own", "en", "s", 17), (3, "another one under an id that is taken", "en", "s", 37), (None, rows[0], "en", "s", 1)], DOCS))
@@ -339,3 +338,8 @@ def test_near_dedup_takes_similarity_on_five_word_shingles(spark):
     assert [r.text for r in got if r.doc_id is None] == ["a text of its own"]
     _, old = brute_components(rows)
     assert {i for i, x in enumerate(old) if i == x} != want
+
+
+@pytest.mark.parametrize("page", ["<div><h1>A x</h1><div class=lead><p>B x</p></div><div class=body><p>C x longer</p></div></div>", "<div><p>A x</p><ul><li>B x is long</li><li>C x longer</li></ul></div>", "<section><p>A x</p></section><section><p>B x of</p><p>C x longer</p></section>"])
+def test_extraction_keeps_all_blocks_of_a_page_without_article(page):
+    assert [t[0] for _, t in extraction.kept(extraction.Page(page + "<nav><p>N</p></nav>"))] == ["A", "B", "C"]
