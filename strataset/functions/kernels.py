@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+import math
 
 import numpy as np
 import pyarrow as pa
@@ -80,6 +81,14 @@ def draw_quota(sizes: list[int], k: int, seed) -> list[int]:
     return np.random.default_rng(seed).multivariate_hypergeometric(sizes, k, method="marginals").tolist()
 
 
+def quota_pmf(quotas: list[int], sizes: list[int]) -> float:
+    """Probability that a uniform sample of sum(quotas) records takes that many from each task."""
+    if any(q > n or q < 0 for q, n in zip(quotas, sizes, strict=True)):
+        return 0.0
+    choose = lambda n, q: math.lgamma(n + 1) - math.lgamma(q + 1) - math.lgamma(n - q + 1)
+    return math.exp(sum(choose(n, q) for q, n in zip(quotas, sizes, strict=True)) - choose(sum(sizes), sum(quotas)))
+
+
 def by_group(t: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(order, group codes in order, weights in order, start of each row's group) of a table sorted by gkey and w."""
     g = t.column("gkey").combine_chunks().dictionary_encode()

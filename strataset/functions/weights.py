@@ -22,6 +22,18 @@ def hashed(rid: list[str], seed) -> Column:
     return hash48(*rid, F.lit(str(seed))) / F.lit(UNIT)
 
 
+def uniformity(df: DataFrame, rid: list[str], seed, by: str, bins: int) -> DataFrame:
+    """Rows of each part and bin of the weights: parts of a good weight have like counts in all bins, whatever the other parts hold."""
+    return df.groupBy(by, F.floor(hashed(rid, seed) * bins).alias("bin")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def chi_square(counts) -> float:
+    """Of counts that should be equal."""
+    counts = np.asarray(counts, float)
+    mean = counts.mean()
+    return float(((counts - mean) ** 2 / mean).sum())
+
+
 def hash48_sql(rid: list[str], salt) -> str:
     return f"cast('0x' || substr(md5(concat_ws('|', {', '.join(rid)}, '{salt}')), 1, 12) AS BIGINT)"
 

@@ -13,16 +13,16 @@ import socket
 import socketserver
 import threading
 import zlib
+from collections import Counter
 from itertools import islice
 
-import numpy as np
 import pyarrow as pa
 from pyspark import BarrierTaskContext, TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from strataset import runtime
-from strataset.functions import kernels
+from strataset.functions import buffers, kernels
 from strataset.methods import synopses
 from strataset.model import SynopsisSpec
 
@@ -30,16 +30,6 @@ from strataset.model import SynopsisSpec
 TRIPLES_LIMIT = 2_000_000
 
 
-def under(batch, cuts: dict[str, float]):
-    """Rows of an Arrow batch or table at or below the cut of their group."""
-    if not cuts or not batch.num_rows:
-        return batch
-    codes, inverse = np.unique(np.asarray(batch.column(batch.schema.get_field_index("gkey")).to_pylist(), dtype=object), return_inverse=True)
-    limit = np.array([cuts.get(g, np.inf) for g in codes])[inverse]
-    w = batch.column(batch.schema.get_field_index("w")).to_numpy()
-    return batch.filter(pa.array(w <= limit))
-
-
 class ThresholdService:
     """Histograms in, cuts out; JSON lines over TCP. Groups are dealt to shards, each under its own lock.
 
@@ -50,7 +40,7 @@ class ThresholdService:
     def __init__(self, k: int, host: str, shards: int = 4, limit: int = TRIPLES_LIMIT):
         self.k, self.limit, self.token = k, limit, secrets.token_hex(16)
         self.shards = [({}, threading.Lock()) for _ in range(shards)]
-        self.messages = self.triples = 0
+        self.messages = self.triples = self.bytes = 0
         service = self
 
         class Handler(socketserver.StreamRequestHandler):
@@ -59,7 +49,9 @@ class ThresholdService:
                     said = json.loads(line)
                     if said.get("token") != service.token:
                         return
-                    self.wfile.write((json.dumps(service.take(said["task"], said["hist"])) + "\n").encode())
+                    reply = (json.dumps(service.take(said["task"], said["hist"])) + "\n").encode()
+                    service.bytes += len(line) + len(reply)
+                    self.wfile.write(reply)
 
         class Server(socketserver.ThreadingTCPServer):
             daemon_threads, allow_reuse_address = True, True
@@ -113,67 +105,97 @@ class Line:
             return {}
 
 
-def live_cut(k: int, bins: int, address, token: str, update_batch: int, timeout: float):
-    """mapInArrow: local sets under cuts that fall while the task scans; the first message after update_batch rows, then every fifth of that rate."""
+class Batches:
+    """When a group is due to publish: after `least` rows of its own, then every five times as many."""
+
+    def __init__(self, least: int):
+        self.least, self.fresh, self.published = least, Counter(), set()
+
+    def saw(self, counts: dict[str, int]) -> list[str]:
+        self.fresh.update(counts)
+        return [g for g in counts if self.fresh[g] >= (5 if g in self.published else 1) * self.least]
+
+    def sent(self, groups) -> None:
+        self.published.update(groups)
+        for g in groups:
+            self.fresh[g] = 0
+
+
+def own_histograms(manager: buffers.BufferManager, bins: int, least: int, groups=None) -> dict[str, list]:
+    """What a task may publish: records held, and those flushed whose metadata lives."""
+    names, lists = buffers.packed_histograms(manager.hist_source(), bins, least)
+    wanted = None if groups is None else set(groups)
+    return {g: [[x["t"], x["c"]] for x in h] for g, h in zip(names, lists.to_pylist(), strict=True) if wanted is None or g in wanted}
+
+
+def live_cut(k: int, bins: int, address, token: str, update_batch: int, timeout: float, max_records: int = 400_000, max_meta: int = 4_000_000, note=None):
+    """mapInArrow: bounded local sets under cuts that fall while the task scans. A group is published after update_batch rows of its own
+    at or below its cut, then every fifth of that rate; groups that never have so many are left to the local sets."""
 
     def run(batches):
-        line, cuts, held, fresh, due = Line(address, token, TaskContext.get().partitionId(), timeout), {}, None, 0, update_batch
+        line, manager, due = Line(address, token, TaskContext.get().partitionId(), timeout), buffers.BufferManager(k, max_records, max_meta), Batches(update_batch)
         for b in batches:
-            b = under(b, cuts)
-            fresh += b.num_rows
-            new = pa.Table.from_batches([b])
-            held = new if held is None else pa.concat_tables([held, new])
-            if fresh >= due:
-                held = kernels.prune(held, k)
-                cuts.update(line.exchange(kernels.summaries(held, bins)))
-                held, fresh, due = under(held, cuts), 0, 5 * update_batch
-        if held is not None and held.num_rows:
-            held = kernels.prune(held, k)
-            cuts.update(line.exchange(kernels.summaries(held, bins)))
-            yield from under(held, cuts).to_batches()
+            b = buffers.under(b, manager.cuts)
+            yield from manager.offer(b)
+            ready = due.saw(buffers.tally(pa.Table.from_batches([b])))
+            if ready:
+                manager.tighten()
+                manager.adopt(line.exchange(own_histograms(manager, bins, 1, ready)))
+                due.sent(ready)
+        manager.tighten()
+        if manager.held is not None and due.published:
+            manager.adopt(line.exchange(own_histograms(manager, bins, 1, due.published)))
+        yield from manager.finish()
+        if note is not None:
+            note({**manager.counts, "published": len(due.published)})
 
     return run
 
 
-def coord_live(df: DataFrame, spec: SynopsisSpec, bins: int = 10, update_batch: int = 10_000, timeout: float = 2.0, stats: dict | None = None) -> DataFrame:
+def coord_live(df: DataFrame, spec: SynopsisSpec, bins: int = 10, update_batch: int = 28, timeout: float = 2.0, stats: dict | None = None, max_records: int = 400_000, max_meta: int = 4_000_000, note=None) -> DataFrame:
     """One job, no waves. Survivors are staged while the service runs, so the answer does not need it."""
     spark = df.sparkSession
     service = ThresholdService(spec.k, spark.sparkContext.getConf().get("spark.driver.host", "127.0.0.1"))
     try:
         rows = spec.weigh(df)
-        kept, _ = runtime.stage(rows.mapInArrow(live_cut(spec.k, bins, service.address, service.token, update_batch, timeout), rows.schema), "live")
+        kept, _ = runtime.stage(rows.mapInArrow(live_cut(spec.k, bins, service.address, service.token, update_batch, timeout, max_records, max_meta, note), rows.schema), "live")
     finally:
         service.close()
     if stats is not None:
-        stats["messages"] = service.messages
+        stats["messages"], stats["bytes"] = service.messages, service.bytes
     return synopses.rank_final(kept, spec)
 
 
-def rounds_cut(k: int, bins: int, every: int):
-    """mapInArrow in a barrier stage: after each `every` batches all tasks publish, fold the same lists and prune."""
+def rounds_cut(k: int, bins: int, every: int, least: int = 1, max_records: int = 400_000, max_meta: int = 4_000_000):
+    """mapInArrow in a barrier stage: after each `every` batches all tasks publish, fold the same lists and prune.
+
+    Sets are bounded: what does not fit its buffer goes on early and still counts. Only groups
+    with `least` records in the task and a histogram that changed are told.
+    """
 
     def run(batches):
         ctx, it = BarrierTaskContext.get(), iter(batches)
-        held, cuts, lists, over = None, {}, {}, False
+        manager, lists, told, over = buffers.BufferManager(k, max_records, max_meta), {}, {}, False
         while True:
             fresh = [] if over else list(islice(it, every))
             over = len(fresh) < every
-            if fresh:
-                new = pa.Table.from_batches([under(b, cuts) for b in fresh])
-                held = kernels.prune(new if held is None else pa.concat_tables([held, new]), k)
-            mine = kernels.summaries(held, bins) if held is not None else {}
-            said = [json.loads(x) for x in ctx.allGather(json.dumps({"task": ctx.partitionId(), "over": over, "hist": mine}))]
+            for b in fresh:
+                yield from manager.offer(b)
+            manager.tighten()
+            mine = own_histograms(manager, bins, least)
+            news = {g: h for g, h in mine.items() if told.get(g) != h}
+            told.update(news)
+            said = [json.loads(x) for x in ctx.allGather(json.dumps({"task": ctx.partitionId(), "over": over, "hist": news}))]
+            cuts = {}
             for s in said:
                 for g, h in s["hist"].items():
                     lists.setdefault(g, kernels.TripleList()).replace(s["task"], [(t, c) for t, c in h])
-            for g, known in lists.items():
-                if known.threshold(k) is not None:
-                    cuts[g] = known.posted
-            held = under(held, cuts) if held is not None else None
+                    if lists[g].threshold(k) is not None:
+                        cuts[g] = lists[g].posted
+            manager.adopt(cuts)
             if all(s["over"] for s in said):
                 break
-        if held is not None:
-            yield from held.to_batches()
+        yield from manager.finish()
 
     return run
 
@@ -194,23 +216,23 @@ class VaryingK(synopses.Coordinator):
     """k by group: (gkey, own_k), at most spec.k; groups without a row of their own are not asked for."""
 
     def __init__(self, table, spec, ks: DataFrame, bins: int = 10):
-        super().__init__(table, spec, bins)
+        super().__init__(table, spec, bins, least=1)
         self.ks, _ = runtime.sized_broadcast(ks.select(F.col("gkey").alias("kkey"), F.col("k").alias("own_k")), "ks")
 
-    def seen(self, rows: DataFrame) -> DataFrame:
+    def asked(self, rows: DataFrame) -> DataFrame:
         return rows.join(self.ks, rows.gkey == self.ks.kkey, "left_semi")
 
-    def fold(self, triples: DataFrame) -> DataFrame:
-        return synopses.fold(triples.join(self.ks, triples.gkey == self.ks.kkey), F.col("own_k"))
+    def sized(self, triples: DataFrame) -> DataFrame:
+        return triples.join(self.ks, triples.gkey == self.ks.kkey).withColumnRenamed("own_k", "_k").drop("kkey")
 
-    def answer(self) -> DataFrame:
-        ranked = super().answer()
+    def answer(self, leftover: str = "localk") -> DataFrame:
+        ranked = super().answer(leftover)
         return ranked.join(self.ks, ranked.gkey == self.ks.kkey).where(F.col("rank") <= F.col("own_k")).drop("kkey", "own_k")
 
 
 def coord_varying_k(df: DataFrame, spec: SynopsisSpec, split, ks: DataFrame, bins: int = 10) -> DataFrame:
-    table, splits = synopses.layout(df, split)
-    return VaryingK(table, spec, ks, bins).run(synopses.waves_of(splits, 2, 2.0, 7)).answer()
+    table, splits = synopses.split_table(df, split)
+    return VaryingK(table, spec, ks, bins).run(synopses.waves_of(splits, 2, 3.0, 7)).answer()
 
 
 class WithinPct(synopses.Coordinator):
@@ -220,25 +242,25 @@ class WithinPct(synopses.Coordinator):
         super().__init__(table, spec)
         self.p = p
 
-    def scan(self, splits: list[int], board: DataFrame | None) -> DataFrame:
-        rows = self.spec.weigh(self.table.where(F.col("split").isin(splits)))
-        rows = rows if board is None else synopses.threshold_filter(rows, board)
-        return runtime.stage(rows.mapInArrow(kernels.local_pct(self.p), rows.schema), "survivors")[0]
-
-    def publish(self, kept: DataFrame, splits: list[int]) -> None:
-        self.survivors = kept if self.survivors is None else self.survivors.unionByName(kept)
-        new = kept.groupBy("gkey").agg(F.min("w").alias("m")).select("gkey", (F.col("m") + F.abs("m") * self.p / 100).alias("thr"))
-        if self.board is not None:
-            new = new.unionByName(self.board.select("gkey", "thr")).groupBy("gkey").agg(F.min("thr").alias("thr"))
-        self.board, _ = runtime.sized_broadcast(new, "board")
+    def scan(self, splits: list, board: DataFrame | None) -> str:
+        rows = synopses.threshold_filter(self.rows_of(splits), board)
+        return self.staged(rows.mapInArrow(kernels.local_pct(self.p), rows.schema))
+
+    def publish(self, path: str, splits: list) -> None:
+        kept = self.read(path)
+        new = kept.groupBy("gkey").agg(F.min("w").alias("m"), F.count(F.lit(1)).alias("n")).select("gkey", (F.col("m") + F.abs("m") * self.p / 100).alias("thr"), "n")
+        if self.state is not None:
+            new = new.unionByName(self.state).groupBy("gkey").agg(F.min("thr").alias("thr"), F.sum("n").alias("n"))
+        self.paths.append(path)
         self.done += splits
+        self.adopt(*runtime.stage(new, "board", "none"))
 
-    def answer(self) -> DataFrame:
-        return synopses.threshold_filter(self.survivors, self.board)
+    def answer(self, leftover: str = "localk") -> DataFrame:
+        return synopses.threshold_filter(self.scanned, self.board)
 
 
 def coord_within_pct(df: DataFrame, spec: SynopsisSpec, split, p: float) -> DataFrame:
     if p > 100 and spec.weigh(df).where("w < 0").limit(1).count():
         raise ValueError("p above 100 needs weights that are not negative")
-    table, splits = synopses.layout(df, split)
-    return WithinPct(table, spec, p).run(synopses.waves_of(splits, 2, 2.0, 7)).answer()
+    table, splits = synopses.split_table(df, split)
+    return WithinPct(table, spec, p).run(synopses.waves_of(splits, 2, 3.0, 7)).answer()

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -17,6 +19,29 @@ def estimate(sample: DataFrame, counts: DataFrame, value: str, z: float = 1.96)
     return j.select("gkey", "mean", half.alias("half_width"), (F.col("mean") * F.col("n")).alias("total"), "got", "n")
 
 
+def accuracy(sample: DataFrame, counts: DataFrame, value: str) -> DataFrame:
+    """Per group: records sampled and the standard error of the mean they give; equal k gives groups of any size like errors."""
+    return estimate(sample, counts, value, 1.0).select("gkey", "got", "n", F.col("half_width").alias("se"))
+
+
+def per_group_model(sample: DataFrame, features: list[str], label: str) -> DataFrame:
+    """(gkey, coefficients, intercept, n): a least-squares line of each group's sample; groups whose features do not vary have none.
+
+    A call holds the at most k records of one group of a synopsis.
+    """
+    width = len(features)
+
+    def fit(pdf: pd.DataFrame) -> pd.DataFrame:
+        x, y = pdf[features].to_numpy(float), pdf[label].to_numpy(float)
+        xc = x - x.mean(axis=0)
+        if len(x) <= width or np.linalg.matrix_rank(xc) < width:
+            return pd.DataFrame({"gkey": [], "coefficients": [], "intercept": [], "n": []})
+        beta = np.linalg.lstsq(xc, y - y.mean(), rcond=None)[0]
+        return pd.DataFrame({"gkey": [pdf["gkey"].iloc[0]], "coefficients": [beta.tolist()], "intercept": [float(y.mean() - x.mean(axis=0) @ beta)], "n": [len(x)]})
+
+    return sample.select("gkey", *features, label).dropna().groupBy("gkey").applyInPandas(fit, "gkey string, coefficients array<double>, intercept double, n long")
+
+
 def allocate(counts: DataFrame, budget: int, rule: str = "proportional", spread: str | None = None) -> DataFrame:
     """(gkey, k): equal, proportional, or variance-based (n times the spread column) shares of a budget, at least 1, at most n."""
     size = {"equal": F.lit(1.0), "proportional": F.col("n").cast("double"), "neyman": F.col("n") * F.col(spread or "n")}[rule]

@@ -2,12 +2,15 @@
 
 full: all rows are shuffled. localk: each task keeps its own k. ostat: one cut-off a
 group from order statistics. quota: counts first, then exactly k rows are sent.
-coord: waves of splits publish histograms and share a falling threshold. topgrp: coord
+coord: waves of splits publish histograms and share a falling threshold; a wave's
+scan makes sets and histograms in one pass, and only histograms are shuffled between waves. topgrp: coord
 for the largest groups, a scalar cut-off for all others.
 """
 
 from __future__ import annotations
 
+import hashlib
+import json
 import threading
 
 import numpy as np
@@ -17,7 +20,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from strataset import runtime
-from strataset.functions import beta, kernels, weights
+from strataset.functions import beta, buffers, kernels, weights
 from strataset.model import SynopsisSpec
 
 
@@ -34,6 +37,59 @@ def full(df: DataFrame, spec: SynopsisSpec) -> DataFrame:
     return spec.weigh(df).withColumn("rank", F.row_number().over(ordered(spec))).where(F.greatest("rank", F.lit(0)) <= spec.k)
 
 
+def full_reservoir(df: DataFrame, spec: SynopsisSpec) -> DataFrame:
+    """Samples: all rows are shuffled, and the reducer keeps a reservoir of k rows a group, skipping most rows undrawn.
+
+    Rows of a group come in order of rid, so the draw depends on the seed and the group only. No weights are ranked.
+    """
+    if spec.order != "sample":
+        raise ValueError("a reservoir holds a uniform sample")
+    rows = spec.weigh(df)
+    k, seed, names = spec.k, spec.seed, rows.columns
+
+    def reduce(pdfs):
+        held = {"key": None}
+
+        def begin(g):
+            held.update(key=g, rows=[], n=0, rng=np.random.default_rng(int.from_bytes(hashlib.blake2b(repr((g, seed)).encode(), digest_size=8).digest(), "little")), limit=1.0, next=k)
+
+        def skip():
+            held["limit"] *= np.exp(np.log(held["rng"].random()) / k)
+            held["next"] += int(np.log(held["rng"].random()) / np.log1p(-held["limit"])) + 1
+
+        def result():
+            return pd.concat(held["rows"]).assign(rank=np.arange(1, len(held["rows"]) + 1, dtype=np.int32))
+
+        for pdf in pdfs:
+            for g, part in pdf.groupby("gkey", sort=False):
+                if g != held["key"]:
+                    if held["key"] is not None:
+                        yield result()
+                    begin(g)
+                at = 0
+                while at < len(part):
+                    if len(held["rows"]) < k:
+                        held["rows"].append(part.iloc[at : at + 1])
+                        held["n"] += 1
+                        at += 1
+                        if len(held["rows"]) == k:
+                            held["next"] = k - 1
+                            skip()
+                    elif held["next"] - held["n"] < len(part) - at:
+                        at += held["next"] - held["n"]
+                        held["rows"][int(held["rng"].integers(k))] = part.iloc[at : at + 1]
+                        held["n"], at = held["next"] + 1, at + 1
+                        skip()
+                    else:
+                        held["n"] += len(part) - at
+                        at = len(part)
+        if held["key"] is not None:
+            yield result()
+
+    dealt = rows.repartition(runtime.shuffle_width(df.sparkSession), "gkey").sortWithinPartitions("gkey", *spec.rid)
+    return dealt.mapInPandas(reduce, fields_of(rows.select(names), "rank int"))
+
+
 def localk(df: DataFrame, spec: SynopsisSpec, impl: str = "plan", fan_in: int = 4) -> DataFrame:
     rows = spec.weigh(df)
     if impl == "plan":
@@ -46,8 +102,10 @@ def localk(df: DataFrame, spec: SynopsisSpec, impl: str = "plan", fan_in: int =
     return rank_final(kept, spec)
 
 
-def threshold_filter(rows: DataFrame, board: DataFrame) -> DataFrame:
+def threshold_filter(rows: DataFrame, board: DataFrame | None) -> DataFrame:
     """Rows at or below their group's threshold; groups without one pass. board (gkey, thr)."""
+    if board is None:
+        return rows
     b = board.select(F.col("gkey").alias("bkey"), "thr")
     return rows.join(b, rows.gkey.eqNullSafe(b.bkey), "left").where(F.col("thr").isNull() | (F.col("w") <= F.col("thr"))).drop("bkey", "thr")
 
@@ -68,10 +126,11 @@ def exponential(mean: float):
     return lambda q: float("inf") if q >= 1 else -mean * float(np.log1p(-q))
 
 
-def ostat(df: DataFrame, spec: SynopsisSpec, eps: float = 0.01, counts: DataFrame | None = None, repair: bool = False, inverse=None) -> DataFrame:
+def ostat(df: DataFrame, spec: SynopsisSpec, eps: float = 0.01, counts: DataFrame | None = None, repair: bool = False, inverse=None, exact: DataFrame | None = None) -> DataFrame:
     """With probability 1 - eps per group the answer is whole; repair makes it exact by a second look at short groups.
 
-    inverse is the weights' inverse distribution function; None for uniform random weights.
+    inverse is the weights' inverse distribution function; None for uniform random weights. counts may be estimates: too
+    low ones only loosen the cuts, too high ones (a sketch's) make groups short, which repair sees against the exact sizes.
     """
     counts = counts if counts is not None else sizes(df, spec)
     k = spec.k
@@ -86,7 +145,7 @@ def ostat(df: DataFrame, spec: SynopsisSpec, eps: float = 0.01, counts: DataFram
     if not repair:
         return found
     got = found.groupBy("gkey").agg(F.count(F.lit(1)).alias("got"))
-    short = counts.join(got, "gkey", "left").where(F.coalesce("got", F.lit(0)) < F.least("n", F.lit(k))).select("gkey")
+    short = (counts if exact is None else exact).join(got, "gkey", "left").where(F.coalesce("got", F.lit(0)) < F.least("n", F.lit(k))).select("gkey")
     again = rank_final(spec.weigh(df).join(short, "gkey", "left_semi"), spec)
     return found.join(short, "gkey", "left_anti").unionByName(again)
 
@@ -99,21 +158,39 @@ def exact_threshold(df: DataFrame, spec: SynopsisSpec, scale: float = 1.0) -> Da
     return threshold_filter(rows, board)
 
 
-def quota(df: DataFrame, spec: SynopsisSpec, split) -> DataFrame:
-    """Sampling only: tasks count, a coordinator draws how many each sends, min(k, n) rows a group are sent."""
-    rows, _ = runtime.stage(spec.weigh(df).withColumn("split", split), "counted")
-    k, seed = spec.k, spec.seed
+def fields_of(rows: DataFrame, extra: str) -> str:
+    return ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields] + [extra])
+
+
+def draw(counts: DataFrame, k: int, seed) -> DataFrame:
+    """counts (gkey, _task, n) -> (gkey, _task, quota): how many of a uniform sample of k each task holds."""
 
-    def draw(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("split")
-        key = int.from_bytes(str((pdf["gkey"].iloc[0], seed)).encode(), "little") % (1 << 63)
-        return pdf.assign(quota=kernels.draw_quota(pdf["n"].tolist(), k, key))[["gkey", "split", "quota"]]
+    def share(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("_task")
+        key = int.from_bytes(hashlib.blake2b(repr((pdf["gkey"].iloc[0], seed)).encode(), digest_size=8).digest(), "little")
+        return pdf.assign(quota=kernels.draw_quota(pdf["n"].tolist(), k, key))[["gkey", "_task", "quota"]]
 
-    counts = rows.groupBy("gkey", "split").agg(F.count(F.lit(1)).alias("n"))
-    share, _ = runtime.stage(counts.groupBy("gkey").applyInPandas(draw, "gkey string, split long, quota long"), "quota")
-    mine = Window.partitionBy("gkey", "split").orderBy("w", *spec.rid)
-    local = rows.withColumn("local", F.row_number().over(mine)).where(F.col("local") <= k)
-    return local.join(share, ["gkey", "split"]).where(F.col("local") <= F.col("quota")).drop("quota", "local")
+    return counts.groupBy("gkey").applyInPandas(share, "gkey string, _task long, quota long").where("quota > 0")  # a row per task
+
+
+def within_quota(scanned: DataFrame, quotas: DataFrame) -> DataFrame:
+    """The records of a scan that their task is asked for; no record is shuffled where the quotas can be broadcast."""
+    q, _ = runtime.sized_broadcast(quotas.select(F.col("gkey").alias("qkey"), F.col("_task").alias("qtask"), "quota"), "quota")
+    asked = scanned.join(q, (scanned.gkey == q.qkey) & (scanned._task == q.qtask))
+    return asked.where(F.col("_local") <= F.col("quota")).drop("qkey", "qtask", "quota")
+
+
+def quota(df: DataFrame, spec: SynopsisSpec, max_records: int = 400_000) -> DataFrame:
+    """Sampling only: tasks keep their sets and count, a coordinator draws how many each sends, and exactly min(k, n) rows a group leave the tasks.
+
+    The draw is by group and seed; which rows of a task are sent follows the weights.
+    """
+    if spec.order != "sample":
+        raise ValueError("quotas draw a uniform sample")
+    rows = spec.weigh(df)
+    scanned, _ = runtime.stage(rows.mapInArrow(buffers.quota_sets(spec.k, max_records), fields_of(rows, buffers.SCAN_FIELDS)), "sets")
+    counts = scanned.where("_n IS NOT NULL").select("gkey", "_task", F.col("_n").alias("n"))
+    return within_quota(scanned.where("_n IS NULL"), draw(counts, spec.k, spec.seed)).select(rows.columns)
 
 
 def naive_sample(df: DataFrame, spec: SynopsisSpec, fraction: float) -> DataFrame:
@@ -156,6 +233,12 @@ def waves_of(splits: list[int], first: int, growth: float, seed) -> list[list[in
     return out
 
 
+def split_table(df: DataFrame, split) -> tuple[DataFrame, list]:
+    """df with a column split and its values; nothing is rewritten. A partition column prunes files, another is filtered at the scan."""
+    table = df.withColumn("split", split)
+    return table, [r[0] for r in table.select("split").distinct().collect()]  # a row per split
+
+
 def layout(df: DataFrame, split, m: int | None = None) -> tuple[DataFrame, list[int]]:
     """df as a table partitioned by split, so that a wave reads only its own files."""
     path = runtime.new_path(df.sparkSession, "layout")
@@ -165,48 +248,132 @@ def layout(df: DataFrame, split, m: int | None = None) -> tuple[DataFrame, list[
 
 
 class Coordinator:
-    """Board, triples and survivors of a coordinated job; state is staged after every wave, so a job can pause and resume."""
+    """Board, histograms and survivors of a coordinated job.
+
+    One pass: a task of a wave drops what is over its group's cut, keeps its sets, and
+    writes them beside its histograms. Only histograms and, at the end, survivors
+    under the last board are shuffled. All state is staged; with `job`, a folder, a
+    manifest after every wave lets another process load() the job and go on.
 
-    def __init__(self, table: DataFrame, spec: SynopsisSpec, bins: int = 10):
-        self.table, self.spec, self.bins = table, spec, bins
+    table: a DataFrame with a column split, or anything with take(splits) (see FileSplits).
+    """
+
+    LIMIT = runtime.BROADCAST_LIMIT
+
+    def __init__(self, table, spec: SynopsisSpec, bins: int = 10, least: int | None = None, job: str | None = None, max_records: int = 400_000, note=None):
+        self.table, self.spec, self.bins, self.job = table, spec, bins, job
+        self.least = max(1, spec.k // 8) if least is None else least
+        self.max_records, self.note = max_records, note
+        self.state: DataFrame | None = None
         self.board: DataFrame | None = None
-        self.triples: DataFrame | None = None
-        self.survivors: DataFrame | None = None
-        self.done: list[int] = []
+        self.schema = None
+        self.paths: list[str] = []
+        self.states: list[str] = []
+        self.done: list = []
         self.trace: list[tuple[int, int]] = []
 
-    def wave(self, splits: list[int]) -> None:
+    @property
+    def spark(self):
+        return getattr(self.table, "sparkSession", None) or self.table.spark
+
+    def rows_of(self, splits: list) -> DataFrame:
+        return self.spec.weigh(self.table.take(splits) if not isinstance(self.table, DataFrame) else self.table.where(F.col("split").isin(splits)))
+
+    def wave(self, splits: list) -> None:
         self.publish(self.scan(splits, self.board), splits)
 
-    def scan(self, splits: list[int], board: DataFrame | None) -> DataFrame:
-        """Survivors of some splits under a board that may be stale: an older threshold is only looser."""
-        rows = self.seen(self.spec.weigh(self.table.where(F.col("split").isin(splits))))
+    def kernel(self):
+        return buffers.coordinated(self.spec.k, self.bins, self.least, self.max_records, note=self.note)
+
+    def scan(self, splits: list, board: DataFrame | None) -> str:
+        """Stage what some splits keep under a board that may be stale: an older cut is only looser."""
+        rows = self.rows_of(splits)
+        schema = fields_of(rows, buffers.SCAN_FIELDS)
+        rows = self.asked(rows)
         rows = rows if board is None else threshold_filter(rows, board)
-        return runtime.stage(rows.mapInArrow(kernels.local_cut(self.spec.k), rows.schema), "survivors")[0]
-
-    def publish(self, kept: DataFrame, splits: list[int]) -> None:
-        """Only committed survivors are certified."""
-        self.survivors = kept if self.survivors is None else self.survivors.unionByName(kept)
-        own = histograms(kept, self.bins)
-        self.triples, _ = runtime.stage(own if self.triples is None else self.triples.unionByName(own), "triples")
-        new = self.fold(self.triples)
-        if self.board is not None:
-            new = new.unionByName(self.board.select("gkey", "thr")).groupBy("gkey").agg(F.min("thr").alias("thr"))
-        self.board, _ = runtime.sized_broadcast(new, "board")
+        return self.staged(rows.mapInArrow(self.kernel(), schema))
+
+    def staged(self, kept: DataFrame) -> str:
+        df, path = runtime.stage(kept, "scan")
+        self.schema = df.schema
+        return path
+
+    def read(self, *paths: str) -> DataFrame:
+        reader = self.spark.read if self.schema is None else self.spark.read.schema(self.schema)
+        return reader.parquet(*paths)
+
+    def publish(self, path: str, splits: list) -> None:
+        """Fold the histograms of committed survivors into the state; only what is on storage is certified."""
+        scanned = self.read(path)
+        fresh = scanned.where("_hist IS NOT NULL").select("gkey", F.col("_n").alias("n"), "_hist")
+        both = fresh if self.state is None else fresh.unionByName(self.state.select("gkey", "n", "_hist"))
+        flat = both.repartition(runtime.shuffle_width(self.spark), "gkey").select("gkey", "n", F.posexplode("_hist").alias("i", "h")).select("gkey", F.when(F.col("i") == 0, F.col("n")).alias("n"), "h.t", "h.c")
+        run = Window.partitionBy("gkey").orderBy("t").rangeBetween(Window.unboundedPreceding, 0)
+        known = self.sized(flat.withColumn("known", F.sum("c").over(run)))
+        cut = known.withColumn("thr", F.min(F.when(F.col("known") >= F.col("_k"), F.col("t"))).over(Window.partitionBy("gkey")))
+        inside = F.col("thr").isNull() | (F.col("t") <= F.col("thr"))
+        state = cut.groupBy("gkey").agg(F.max("thr").alias("thr"), F.sum("n").alias("n"), F.sort_array(F.collect_list(F.when(inside, F.struct("t", "c")))).alias("_hist"))
+        state, where = runtime.stage(state, "board", "none")
+        self.paths.append(path)
         self.done += splits
+        self.adopt(state, where)
+
+    def adopt(self, state: DataFrame, where: str) -> None:
+        self.state = state
+        self.states.append(where)
+        self.board = self.cuts(state.where("thr IS NOT NULL"), where)
+        if self.job:
+            runtime.write_text(self.spark, f"{self.job}/manifest-{len(self.states):06d}.json", json.dumps(self.manifest()))
+
+    def manifest(self) -> dict:
+        return {"scans": self.paths, "states": self.states, "done": self.done, "trace": self.trace, "spec": repr(self.spec)}
+
+    @classmethod
+    def load(cls, table, spec: SynopsisSpec, job: str, **options) -> Coordinator:
+        """The job as its last manifest has it, in any process."""
+        self = cls(table, spec, job=job, **options)
+        names = [n for n in runtime.names_in(self.spark, job) if n.startswith("manifest-") and n.endswith(".json")]
+        if not names:
+            return self
+        m = json.loads(runtime.read_text(self.spark, f"{job}/{names[-1]}"))
+        if m["spec"] != repr(spec):
+            raise ValueError("the saved job answers another specification")
+        self.paths, self.states, self.done, self.trace = m["scans"], m["states"], m["done"], [tuple(x) for x in m["trace"]]
+        self.state = self.spark.read.parquet(self.states[-1])
+        self.board = self.cuts(self.state.where("thr IS NOT NULL"), self.states[-1])
+        return self
 
-    def seen(self, rows: DataFrame) -> DataFrame:
-        return rows
+    def cuts(self, board: DataFrame, where: str) -> DataFrame:
+        """(gkey, thr) for a broadcast: all cuts, or beyond LIMIT those of the groups seen most; other groups keep their tasks' own.
 
-    def fold(self, triples: DataFrame) -> DataFrame:
-        return fold(triples, self.spec.k)
+        Boards are stored without compression, so four times their files bounds them in memory; what may be larger is measured.
+        """
+        if 4 * runtime.bytes_in(self.spark, where) > self.LIMIT and (size := runtime.measure(board.select("gkey", "thr")))[1] > self.LIMIT:
+            n, size = size
+            board = board.orderBy(F.desc("n"), "gkey").limit(max(1, int(n * (self.LIMIT / size))))
+        return F.broadcast(board.select("gkey", "thr"))
+
+    @property
+    def scanned(self) -> DataFrame:
+        return self.read(*self.paths)
+
+    @property
+    def survivors(self) -> DataFrame:
+        return self.scanned.where("_n IS NULL").drop("_task", "_local", "_n", "_hist")
+
+    def sized(self, triples: DataFrame) -> DataFrame:
+        """Adds _k, how many records a cut must certify."""
+        return triples.withColumn("_k", F.lit(self.spec.k))
 
-    def run(self, waves: list[list[int]]) -> Coordinator:
+    def asked(self, rows: DataFrame) -> DataFrame:
+        return rows
+
+    def run(self, waves: list[list]) -> Coordinator:
         for w in waves:
             self.wave(w)
         return self
 
-    def run_paced(self, splits: list[int], first: int, growth: float, budget: int) -> Coordinator:
+    def run_paced(self, splits: list, first: int, growth: float, budget: int) -> Coordinator:
         """Waves grow while one keeps at most budget rows a split, and halve when one keeps more: cuts come sooner and fewer splits run at once.
 
         trace holds (splits, kept rows) of each wave.
@@ -214,37 +381,34 @@ class Coordinator:
         rest, size = list(splits), first
         while rest:
             now, rest = rest[:size], rest[size:]
-            kept = self.scan(now, self.board)
-            self.publish(kept, now)
-            n = kept.count()
+            path = self.scan(now, self.board)
+            n = self.read(path).where("_n IS NULL").count()
             self.trace.append((len(now), n))
+            self.publish(path, now)
             size = max(1, size // 2) if n > budget * len(now) else max(size + 1, int(size * growth))
         return self
 
-    def answer(self) -> DataFrame:
-        """Exact over the splits scanned so far: thresholds certify k records at or below them."""
-        rows = self.survivors if self.board is None else threshold_filter(self.survivors, self.board)
-        return rank_final(rows, self.spec)
-
+    def run_lanes(self, bundles: list[list], lanes: int, pause=None) -> Coordinator:
+        """Lanes take the next bundle with the newest board and publish when done; a straggler delays only itself.
 
-    def run_lanes(self, bundles: list[list[int]], lanes: int) -> Coordinator:
-        """Lanes take the next bundle with the newest board and publish when done; a straggler delays only itself."""
+        After each bundle a lane asks pause(self); once it says yes no lane takes another, and the job can be loaded later.
+        """
         lock, queue, failed = threading.Lock(), list(bundles), []
 
         def lane():
             while not failed:
                 with lock:
-                    if not queue:
+                    if not queue or (pause is not None and self.done and pause(self)):
                         return
                     splits, board = queue.pop(0), self.board
                 try:
-                    kept = self.scan(splits, board)
+                    path = self.scan(splits, board)
                     with lock:
-                        self.publish(kept, splits)
+                        self.publish(path, splits)
                 except BaseException as e:
                     failed.append(e)
 
-        threads = [InheritableThread(target=lane, session=self.table.sparkSession) for _ in range(lanes)]
+        threads = [InheritableThread(target=lane, session=self.spark) for _ in range(lanes)]
         for t in threads:
             t.start()
         for t in threads:
@@ -253,10 +417,62 @@ class Coordinator:
             raise failed[0]
         return self
 
+    def sent(self, leftover: str = "localk") -> DataFrame:
+        """What is shuffled for the last rank: survivors under the last board.
+
+        leftover='quota' (samples): of groups that were never coordinated each task sends its drawn share only.
+        """
+        rows = self.scanned.where("_n IS NULL")
+        under = threshold_filter(rows, self.board)
+        if leftover == "quota":
+            if self.spec.order != "sample":
+                raise ValueError("quotas draw a uniform sample")
+            scans = None
+            for i, path in enumerate(self.paths):  # task numbers are those of a wave
+                part = self.read(path).withColumn("_task", F.col("_task") + F.lit(i << 32))
+                scans = part if scans is None else scans.unionByName(part)
+            flushed = scans.where("_n IS NULL AND _local IS NULL").select("gkey")
+            done = self.board.select("gkey")
+            rest = scans.join(done, "gkey", "left_anti")
+            rest = rest if flushed.isEmpty() else rest.join(flushed.distinct(), "gkey", "left_anti")
+            counts = rest.where("_n IS NOT NULL").select("gkey", "_task", F.col("_n").alias("n"))
+            drawn, _ = runtime.stage(draw(counts, self.spec.k, self.spec.seed), "draws")
+            mine = within_quota(scans.where("_n IS NULL"), drawn)
+            others = under.join(F.broadcast(done), "gkey", "left_semi")
+            if not flushed.isEmpty():
+                others = others.unionByName(under.join(flushed.distinct(), "gkey", "left_semi").join(F.broadcast(done), "gkey", "left_anti"))
+            under = others.unionByName(mine)
+        return under.drop("_task", "_local", "_n", "_hist")
+
+    def answer(self, leftover: str = "localk") -> DataFrame:
+        """Exact over the splits scanned so far: cuts certify k records at or below them."""
+        return rank_final(self.sent(leftover), self.spec)
+
+    def uncoordinated(self) -> DataFrame:
+        """(gkey, n): groups that no cut was found for, with the rows seen of them."""
+        seen = self.scanned.where("_n IS NOT NULL").groupBy("gkey").agg(F.sum("_n").alias("n"))
+        return seen.join(self.state.where("thr IS NOT NULL").select("gkey"), "gkey", "left_anti")
+
+    def history(self) -> DataFrame:
+        """(step, gkey, thr, known, width): each wave's cut, records certified and the mean width of the bins below it."""
+        out = None
+        for i, path in enumerate(self.states):
+            h = F.col("_hist")
+            s = self.spark.read.schema(self.state.schema).parquet(path).where("thr IS NOT NULL").select(
+                F.lit(i).alias("step"), "gkey", "thr", F.aggregate(h, F.lit(0).cast("long"), lambda a, x: a + x["c"]).alias("known"),
+                ((F.col("thr") - h[0]["t"]) / F.greatest(F.lit(1), F.size(h) - 1)).alias("width"))
+            out = s if out is None else out.unionByName(s)
+        return out
+
 
 def coord_lanes(df: DataFrame, spec: SynopsisSpec, split, lanes: int = 3, bundle: int = 2) -> DataFrame:
-    table, splits = layout(df, split)
-    return Coordinator(table, spec).run_lanes([splits[i : i + bundle] for i in range(0, len(splits), bundle)], lanes).answer()
+    table, splits = split_table(df, split)
+    return Coordinator(table, spec).run_lanes(bundles(splits, bundle), lanes).answer()
+
+
+def bundles(splits: list, size: int) -> list[list]:
+    """Stitched splits: each bundle is one job of a lane."""
+    return [splits[i : i + size] for i in range(0, len(splits), size)]
 
 
 def late(df: DataFrame, spec: SynopsisSpec, method=localk) -> DataFrame:
@@ -266,58 +482,87 @@ def late(df: DataFrame, spec: SynopsisSpec, method=localk) -> DataFrame:
     return df.join(got, spec.rid)
 
 
-def indexed(df: DataFrame, spec: SynopsisSpec) -> DataFrame:
-    """A layout by group, ordered by weight, kept in storage; the scan then cuts each file by a literal bound that its row-group statistics can refuse."""
+def build_index(df: DataFrame, spec: SynopsisSpec) -> str:
+    """A layout kept in storage: rows with their rank in the group, in folders by the rank's power of two."""
     path = runtime.new_path(df.sparkSession, "index")
-    spec.weigh(df).repartition(runtime.shuffle_width(df.sparkSession), "gkey").sortWithinPartitions("gkey", "w", *spec.rid).write.parquet(path)
-    stored = df.sparkSession.read.parquet(path)
-    kth = stored.select("gkey", "w").withColumn("r", F.row_number().over(Window.partitionBy("gkey").orderBy("w"))).where(F.col("r") <= spec.k)
-    bound = kth.groupBy("gkey").agg(F.max("w").alias("thr")).agg(F.max("thr")).first()[0]
-    return rank_final(stored.where(F.col("w") <= F.lit(bound)), spec)
+    ranked = spec.weigh(df).withColumn("rank", F.row_number().over(ordered(spec)))
+    ranked.withColumn("tier", F.floor(F.log2(F.col("rank").cast("double"))).cast("int")).write.partitionBy("tier").parquet(path)
+    return path
 
 
-def auto(df: DataFrame, spec: SynopsisSpec, split) -> DataFrame:
-    """localk where the tasks' sets stay under half of the rows, coord beyond."""
-    rows = spec.weigh(df)
-    n, g = rows.agg(F.count(F.lit(1)), F.approx_count_distinct("gkey")).first()
+def indexed(spark, path: str, k: int) -> DataFrame:
+    """The k first of each group from build_index: folders beyond k are not opened, at most 2 k rows a group are read, nothing is shuffled."""
+    return spark.read.parquet(path).where((F.col("tier") <= int(np.log2(k))) & (F.col("rank") <= k)).drop("tier")
+
+
+def regime(df: DataFrame, spec: SynopsisSpec, tasks: int, buffer_records: int) -> dict:
+    """Whether local sets pay off (a task scans more than its groups' k records) and fit a task's buffer."""
+    n, g, bound = spec.weigh(df).groupBy("gkey").agg(F.count(F.lit(1)).alias("n")).agg(F.sum("n"), F.count(F.lit(1)), F.sum(F.least(F.ceil(F.col("n") / tasks), F.lit(spec.k)))).first()
+    return {"rows": n or 0, "groups": g, "per_task": (n or 0) / max(1, tasks), "set_per_task": bound or 0, "pays": (n or 0) / max(1, tasks) > g * spec.k, "fits": (bound or 0) <= buffer_records}
+
+
+def auto(df: DataFrame, spec: SynopsisSpec, split, buffer_records: int = 400_000) -> DataFrame:
+    """localk where the tasks' sets fit their buffers and stay under half of the rows, coord beyond."""
     tasks = max(1, df.rdd.getNumPartitions())
-    return localk(df, spec) if g * spec.k * tasks <= n / 2 else coord(df, spec, split)
+    r = regime(df, spec, tasks, buffer_records)
+    return localk(df, spec) if r["fits"] and 2 * tasks * r["set_per_task"] <= r["rows"] else coord(df, spec, split)
 
 
-def coord(df: DataFrame, spec: SynopsisSpec, split, first: int = 2, growth: float = 2.0, bins: int = 10) -> DataFrame:
-    table, splits = layout(df, split)
-    return Coordinator(table, spec, bins).run(waves_of(splits, first, growth, 7)).answer()
+def coord(df: DataFrame, spec: SynopsisSpec, split, first: int = 2, growth: float = 3.0, bins: int = 10, leftover: str = "localk") -> DataFrame:
+    table, splits = split_table(df, split)
+    return Coordinator(table, spec, bins).run(waves_of(splits, first, growth, 7)).answer(leftover)
 
 
 class TopGroups(Coordinator):
-    """Counts every record before filtering; groups out of the running top r fall under one cut-off."""
+    """Counts every record in the pass that filters it; groups out of the running top r fall under one cut-off."""
 
-    def __init__(self, table, spec, r: int, eps: float, bins: int = 10):
-        super().__init__(table, spec, bins)
+    def __init__(self, table, spec, r: int, eps: float, bins: int = 10, **options):
+        super().__init__(table, spec, bins, **options)
         self.r, self.eps, self.counts, self.cut = r, eps, None, 1.0
 
-    def seen(self, rows: DataFrame) -> DataFrame:
-        own = rows.groupBy("gkey").agg(F.count(F.lit(1)).alias("n"))
+    def kernel(self):
+        return buffers.coordinated(self.spec.k, self.bins, self.least, self.max_records, most=4 * self.r, note=self.note)
+
+    def scan(self, splits: list, board: DataFrame | None) -> str:
+        """Refused rows reach the counting task as their group only."""
+        rows = self.rows_of(splits)
+        schema, names = fields_of(rows, buffers.SCAN_FIELDS), rows.columns
+        keep = F.lit(True) if self.counts is None else F.col("gkey").isin([g for g, _ in self.top()]) | (F.col("w") <= self.cut)
+        if board is not None:
+            b = board.select(F.col("gkey").alias("bkey"), "thr")
+            rows = rows.join(b, rows.gkey == b.bkey, "left")
+            keep = keep & (F.col("thr").isNull() | (F.col("w") <= F.col("thr")))
+        narrow = rows.withColumn("_keep", keep).select(*[c if c == "gkey" else F.when(F.col("_keep"), F.col(c)).alias(c) for c in names], "_keep")
+        return self.staged(narrow.mapInArrow(self.kernel(), schema))
+
+    def publish(self, path: str, splits: list) -> None:
+        own = self.read(path).where("_n IS NOT NULL").groupBy("gkey").agg(F.sum("_n").alias("n"))
         own = own if self.counts is None else own.unionByName(self.counts).groupBy("gkey").agg(F.sum("n").alias("n"))
         self.counts, _ = runtime.stage(own, "counts")
         top = self.top()
         if len(top) == self.r and top[-1][1] >= self.spec.k:
             self.cut = min(self.cut, beta.cutoff(top[-1][1], self.spec.k, self.eps))
-        members = [g for g, _ in top]
-        return rows.where(F.col("gkey").isin(members) | (F.col("w") <= self.cut))
+        super().publish(path, splits)
 
     def top(self) -> list[tuple[str, int]]:
-        return [tuple(x) for x in self.counts.orderBy(F.desc("n"), "gkey").limit(self.r).collect()]
+        return [tuple(x) for x in self.counts.orderBy(F.desc("n"), "gkey").limit(self.r).collect()]  # r rows
 
-    def answer(self) -> DataFrame:
-        return super().answer().where(F.col("gkey").isin([g for g, _ in self.top()]))
+    def sent(self, leftover: str = "localk") -> DataFrame:
+        members = [g for g, _ in self.top()]
+        return super().sent(leftover).where(F.col("gkey").isin(members))
 
 
 def topgrp(df: DataFrame, spec: SynopsisSpec, split, r: int, eps: float = 0.01) -> DataFrame:
     if spec.order != "sample":
         raise ValueError("group sizes must be independent of weights: samples only")
-    table, splits = layout(df, split)
-    return TopGroups(table, spec, r, eps).run(waves_of(splits, 2, 2.0, 7)).answer()
+    table, splits = split_table(df, split)
+    return TopGroups(table, spec, r, eps).run(waves_of(splits, 2, 3.0, 7)).answer()
+
+
+def topgrp_direct(df: DataFrame, spec: SynopsisSpec, split, r: int) -> DataFrame:
+    """The straightforward way: samples of all groups, then those of the r largest."""
+    top = sizes(df, spec).orderBy(F.desc("n"), "gkey").limit(r)
+    return coord(df, spec, split).join(F.broadcast(top.select("gkey")), "gkey", "left_semi")  # r rows
 
 
 def topgrp_two_pass(df: DataFrame, spec: SynopsisSpec, r: int) -> DataFrame:
@@ -327,7 +572,7 @@ def topgrp_two_pass(df: DataFrame, spec: SynopsisSpec, r: int) -> DataFrame:
 
 
 def syncmsg(df: DataFrame, spec: SynopsisSpec, site) -> DataFrame:
-    """Baseline: a site sends each record under the cut it knows and waits for the reply. (gkey, w, ref, messages)."""
+    """Baseline, replayed group by group in one task as a device of measure: a site sends each record under the cut it knows and waits for the reply. (gkey, w, ref, messages)."""
     k = spec.k
     rows = spec.weigh(df).select("gkey", "w", F.concat_ws("|", *spec.rid).alias("ref"), site.alias("site"))
 

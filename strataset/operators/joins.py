@@ -7,8 +7,11 @@ from pyspark.sql import functions as F
 
 
 def salted(left: DataFrame, right: DataFrame, on: str, salt: int) -> DataFrame:
-    """Equi-join in which each key of left is dealt to `salt` tasks; right, the smaller side, is repeated that often."""
-    l2 = left.withColumn("_salt", F.floor(F.rand(11) * salt).cast("int"))
+    """Equi-join in which each key of left is dealt to `salt` tasks; right, the smaller side, is repeated that often.
+
+    The salt is a hash of the row, so a task that runs again deals its rows as before.
+    """
+    l2 = left.withColumn("_salt", F.pmod(F.xxhash64(*[c for c, t in left.dtypes if not t.startswith("map")]), F.lit(salt)).cast("int"))
     r2 = right.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
     return l2.join(r2, [on, "_salt"]).drop("_salt")
 

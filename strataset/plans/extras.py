@@ -11,7 +11,7 @@ from strataset.functions import beta, buffers, kernels, surface, weights
 from strataset.methods import carriers, online, synopses
 from strataset.model import SynopsisSpec
 from strataset.plans import monitor, queries, simulate
-from strataset.plans.queries import COLS, EV, LI, OUT, PRICE, SAMPLE, SPLIT, li, register, split_of
+from strataset.plans.queries import COLS, EV, LI, OUT, PRICE, SAMPLE, SPLIT, laid_out, li, register, split_of
 from strataset.sources.tables import split_stream, table
 from strataset.streaming import maintain
 
@@ -19,14 +19,9 @@ TIES = SynopsisSpec(["event_type"], "value", EV, 25)
 TIES_OUT = ["event_id", "event_type", "value", "rank"]
 
 
-def laid_out(s, d, m=8):
-    """lineitem in m splits, so that a scan has more than one task."""
-    return synopses.layout(li(s, d), split_of(LI, m))[0].drop("split")
-
-
-register("coord_live_bottomk", lambda s, d: carriers.coord_live(laid_out(s, d), PRICE, update_batch=500).select(OUT), queries.PRICE_SQL)
+register("coord_live_bottomk", lambda s, d: carriers.coord_live(laid_out(s, d), PRICE, update_batch=28).select(OUT), queries.PRICE_SQL)
 register("coord_rounds_bottomk", lambda s, d: carriers.coord_rounds(laid_out(s, d), PRICE, F.expr(SPLIT)).select(OUT), queries.PRICE_SQL)
-register("coord_live_sample", lambda s, d: carriers.coord_live(laid_out(s, d), SAMPLE, update_batch=500).select(OUT), queries.SAMPLE_SQL)
+register("coord_live_sample", lambda s, d: carriers.coord_live(laid_out(s, d), SAMPLE, update_batch=28).select(OUT), queries.SAMPLE_SQL)
 register("coord_within_pct", lambda s, d: carriers.coord_within_pct(li(s, d), SynopsisSpec(["l_partkey"], "l_extendedprice", LI), F.expr(SPLIT), 5.0).select(COLS), queries.ORACLES["within5pct_price_by_part"])
 register("coord_varying_k", lambda s, d: carriers.coord_varying_k(li(s, d), PRICE.with_k(7), F.expr(SPLIT), li(s, d).select(F.col("l_suppkey").cast("string").alias("gkey"), (1 + F.col("l_suppkey") % 7).alias("k")).distinct()).select(OUT), queries.ORACLES["bottomk_varying_k"])
 

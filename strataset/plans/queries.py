@@ -49,6 +49,13 @@ H = weights.hash48_sql(LI, "7")
 SAMPLE_SQL = rank_sql(f"(SELECT *, {H} AS h FROM lineitem)", ["l_suppkey"], "h", LI, 10, COLS)
 TOP = SynopsisSpec(["l_suppkey"], "l_extendedprice", LI, 10, "top")
 
+
+
+def laid_out(s, d, m=8):
+    """lineitem in m splits, so that a scan has more than one task."""
+    return synopses.layout(li(s, d), split_of(LI, m))[0].drop("split")
+
+
 # one answer, many methods
 register("full_shuffle_bottomk", lambda s, d: synopses.full(li(s, d), PRICE).select(OUT), PRICE_SQL)
 register("bottomk_price_by_supp", lambda s, d: synopses.localk(li(s, d), PRICE).select(OUT), PRICE_SQL)
@@ -60,7 +67,7 @@ register("topk_price_by_supp", lambda s, d: synopses.localk(li(s, d), TOP).selec
 register("coord_topk", lambda s, d: synopses.coord(li(s, d), TOP, F.expr(SPLIT)).select(OUT), TOP_SQL)
 register("coord_lanes_bottomk", lambda s, d: synopses.coord_lanes(li(s, d), PRICE, F.expr(SPLIT)).select(OUT), PRICE_SQL)
 register("late_materialise_bottomk", lambda s, d: synopses.late(li(s, d), PRICE).select(OUT), PRICE_SQL)
-register("indexed_bottomk", lambda s, d: synopses.indexed(li(s, d), PRICE).select(OUT), PRICE_SQL)
+register("indexed_bottomk", lambda s, d: synopses.indexed(s, synopses.build_index(li(s, d), PRICE), 10).select(OUT), PRICE_SQL)
 register("auto_bottomk", lambda s, d: synopses.auto(li(s, d), PRICE, F.expr(SPLIT)).select(OUT), PRICE_SQL)
 register("sample_k_by_supp", lambda s, d: synopses.localk(li(s, d), SAMPLE).select(OUT), SAMPLE_SQL)
 register("coord_sample", lambda s, d: synopses.coord(li(s, d), SAMPLE, F.expr(SPLIT)).select(OUT), SAMPLE_SQL)
@@ -68,7 +75,8 @@ register("ostat_sample_repaired", lambda s, d: synopses.ostat(li(s, d), SAMPLE,
 register("ostat_sample", lambda s, d: synopses.ostat(li(s, d), SAMPLE, 0.01).select(OUT))
 register("exact_threshold_filter", lambda s, d: synopses.exact_threshold(li(s, d), PRICE).select(COLS),
          f"SELECT {', '.join(COLS)} FROM (SELECT *, nth_value(l_extendedprice, 10) OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS thr FROM lineitem) WHERE thr IS NULL OR l_extendedprice <= thr")
-register("quota_sizes", lambda s, d: synopses.quota(li(s, d), SAMPLE, F.expr(SPLIT)).groupBy("l_suppkey").agg(F.count(F.lit(1)).alias("n")), "SELECT l_suppkey, least(10, count(*)) AS n FROM lineitem GROUP BY l_suppkey")
+register("quota_shipped", lambda s, d: synopses.quota(laid_out(s, d), SAMPLE).agg(F.count(F.lit(1)).alias("shipped")), "SELECT cast(sum(n) AS BIGINT) AS shipped FROM (SELECT least(10, count(*)) AS n FROM lineitem GROUP BY l_suppkey)")
+register("quota_sizes", lambda s, d: synopses.quota(laid_out(s, d), SAMPLE).groupBy("l_suppkey").agg(F.count(F.lit(1)).alias("n")), "SELECT l_suppkey, least(10, count(*)) AS n FROM lineitem GROUP BY l_suppkey")
 register("syncmsg_bottomk", lambda s, d: synopses.syncmsg(li(s, d), PRICE, F.expr(SPLIT)).select(F.col("gkey").cast("long").alias("l_suppkey"), F.col("w").alias("l_extendedprice")),
          "SELECT l_suppkey, l_extendedprice FROM (SELECT *, row_number() OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice) AS r FROM lineitem) WHERE r <= 10")
 register("syncmsg_messages", lambda s, d: synopses.syncmsg(li(s, d), PRICE, F.expr(SPLIT)).groupBy("gkey").agg(F.max("messages").alias("messages")))
@@ -81,12 +89,12 @@ register("localk_shuffle_rows", lambda s, d: li(s, d).groupBy(split_of(LI, 16).a
 
 
 def paused(s, d):
-    job = synopses.Coordinator(synopses.layout(li(s, d), F.expr(SPLIT))[0], PRICE).run([[0, 1], [2, 3]])
+    job = synopses.Coordinator(synopses.split_table(li(s, d), F.expr(SPLIT))[0], PRICE).run([[0, 1], [2, 3]])
     return job.answer().select(OUT)
 
 
 def resumed(s, d):
-    job = synopses.Coordinator(synopses.layout(li(s, d), F.expr(SPLIT))[0], PRICE).run([[5, 1], [2]])
+    job = synopses.Coordinator(synopses.split_table(li(s, d), F.expr(SPLIT))[0], PRICE).run([[5, 1], [2]])
     return job.run([[x for x in range(8) if x not in job.done]]).answer().select(OUT)
 
 
@@ -102,12 +110,28 @@ def appended(s, d):
 
 
 register("incremental_append_bottomk", appended, PRICE_SQL)
-register("w21_append_by_year", appended, PRICE_SQL)
+
+
+def by_year(s, d):
+    """lineitem arrives year by year; each step reads the year's rows, filtered by the cuts so far."""
+    df, out = li(s, d), None
+    years = sorted(r[0] for r in df.select(F.year("l_shipdate")).distinct().collect() if r[0] is not None)  # a row per year
+    for y in [None, *years]:
+        step = df.where(F.year("l_shipdate") == y) if y else df.where("l_shipdate IS NULL")
+        out, _ = runtime.stage(maintain.append(out, step, SAMPLE), "years")
+    return out.select(OUT)
+
+
+register("w21_append_by_year", by_year, SAMPLE_SQL)
 
 # query forms
 register("sample_k_by_returnflag", lambda s, d: synopses.localk(li(s, d), SynopsisSpec(["l_returnflag", "l_linestatus"], None, LI, 20, "sample", 7)).select(*COLS, "l_returnflag", "l_linestatus", "rank"),
          rank_sql(f"(SELECT *, {H} AS h FROM lineitem)", ["l_returnflag", "l_linestatus"], "h", LI, 20, [*COLS, "l_returnflag", "l_linestatus"]))
-register("global_bottomk", lambda s, d: li(s, d).orderBy("l_extendedprice", *LI).limit(10).select(COLS), f"SELECT {', '.join(COLS)} FROM lineitem ORDER BY l_extendedprice, {', '.join(LI)} LIMIT 10")
+GLOBAL = SynopsisSpec([], "l_extendedprice", LI, 10)
+GLOBAL_SQL = f"SELECT {', '.join(COLS)} FROM lineitem ORDER BY l_extendedprice, {', '.join(LI)} LIMIT 10"
+register("global_bottomk", lambda s, d: synopses.localk(li(s, d), GLOBAL).select(COLS), GLOBAL_SQL)
+register("global_kernel_bottomk", lambda s, d: synopses.localk(laid_out(s, d), GLOBAL, "kernel").select(COLS), GLOBAL_SQL)
+register("global_coord_bottomk", lambda s, d: synopses.coord(li(s, d), GLOBAL, F.expr(SPLIT)).select(COLS), GLOBAL_SQL)
 register("topk_flagged_only", lambda s, d: synopses.localk(li(s, d), SynopsisSpec(["l_suppkey"], "l_extendedprice", LI, 5, "top", where="l_returnflag = 'R'")).select(OUT),
          rank_sql("(SELECT * FROM lineitem WHERE l_returnflag = 'R')", ["l_suppkey"], "-l_extendedprice", LI, 5, COLS))
 KS = "1 + l_suppkey % 7"
@@ -127,19 +151,6 @@ register("allocate_proportional", lambda s, d: online.allocate(synopses.sizes(li
 register("online_agg_waves", lambda s, d: online.online(li(s, d), SynopsisSpec(["l_returnflag"], "l_extendedprice", LI), split_of(LI, 8), "l_extendedprice", 0.02)[0])
 register("equi_depth_hist_by_type", lambda s, d: synopses.histograms(table(s, d, "events").select(F.col("event_type").alias("gkey"), F.lit(0).alias("split"), F.col("value").alias("w")), 10).select(F.col("gkey").alias("event_type"), "t", "c"),
          "SELECT event_type, max(value) AS t, count(*) AS c FROM (SELECT event_type, value, row_number() OVER (PARTITION BY event_type ORDER BY value) AS i, count(*) OVER (PARTITION BY event_type) AS n FROM events) GROUP BY event_type, floor((i - 1) / ceil(n / 10))")
-register("fold_threshold_window", lambda s, d: synopses.fold(s.createDataFrame([("g", 1, .4, 3), ("g", 1, .5, 2), ("g", 2, .2, 3), ("g", 2, .45, 2)], "gkey string, split int, t double, c long"), 5), "SELECT 'g' AS gkey, cast(0.4 AS DOUBLE) AS thr")
-
-
-def examples(s, d):
-    tasks = [kernels.BottomK(2), kernels.BottomK(2)]
-    for task, ws in zip(tasks, ((.5, .9, .1), (.7, .6, .2)), strict=True):
-        for w in ws:
-            task.offer(w, None)
-    return s.createDataFrame([(i, w) for i, t in enumerate(tasks) for w, _ in t.items()], "task int, w double")
-
-
-register("coord_example_trace", examples, "SELECT * FROM (VALUES (cast(0 AS INTEGER), cast(0.1 AS DOUBLE)), (0, 0.5), (1, 0.2), (1, 0.6)) AS t(task, w)")
-
 # workloads
 UNIT_SQL = f"({weights.hash48_sql(LI4, 'skew')} / 281474976710656.0)"
 
@@ -234,76 +245,9 @@ register("stream_sliding", lambda s, d: maintain.final_state(s, stream(s, d).gro
 register("stream_dedup", lambda s, d: maintain.final_state(s, stream(s, d).select("user_id", "event_type").dropDuplicates(["user_id", "event_type"]), "append"), "SELECT DISTINCT user_id, event_type FROM events")
 
 
-# surrounding operators: one text, read by both engines
-def shared(name: str, sql: str, *tables: str) -> None:
-    text = sql
-    for t in tables:
-        text = text.replace(f"@{t}", "{" + t + "}")
-    register(name, lambda s, d: s.sql(text, **{t: table(s, d, t) for t in tables}), _plain(sql, tables))
-
-
-def _plain(sql: str, tables) -> str:
-    for t in tables:
-        sql = sql.replace(f"@{t}", t)
-    return sql
-
-
-shared("project_net_price", "SELECT l_orderkey, l_linenumber, cast(cast(l_extendedprice AS DECIMAL(18,2)) * (1 - cast(l_discount AS DECIMAL(4,2))) AS DOUBLE) AS net FROM @lineitem", "lineitem")
-shared("filter_predicates", "SELECT o_orderkey FROM @orders WHERE o_totalprice BETWEEN 1000 AND 200000 AND o_orderpriority IN ('1-URGENT', '2-HIGH') AND o_orderstatus IS NOT NULL AND NOT o_orderstatus LIKE 'P%'", "orders")
-shared("case_bands", "SELECT event_id, CASE WHEN value < 10 THEN 'low' WHEN value < 50 THEN 'mid' ELSE 'high' END AS band, coalesce(nullif(event_type, 'error'), 'none') AS kind, greatest(value, 5.0) AS g FROM @events", "events")
-shared("join_broadcast", "SELECT /*+ BROADCAST(n) */ s.s_suppkey, n.n_name FROM @supplier s JOIN @nation n ON s.s_nationkey = n.n_nationkey", "supplier", "nation")
-shared("join_sort_merge", "SELECT /*+ MERGE(o) */ l.l_orderkey, l.l_linenumber, o.o_custkey FROM @lineitem l JOIN @orders o ON l.l_orderkey = o.o_orderkey", "lineitem", "orders")
-shared("join_shuffle_hash", "SELECT /*+ SHUFFLE_HASH(c) */ o.o_orderkey, c.c_name FROM @orders o JOIN @customer c ON o.o_custkey = c.c_custkey", "orders", "customer")
-shared("join_theta", "SELECT n.n_name, r.r_name FROM @nation n JOIN @region r ON n.n_regionkey < r.r_regionkey", "nation", "region")
-shared("join_full_outer", "SELECT d.doc_id AS doc_id, l.doc_id AS label_id, l.quality FROM @documents d FULL OUTER JOIN @labels l ON d.doc_id = l.doc_id", "documents", "labels")
-shared("join_null_safe", "SELECT a.doc_id, b.doc_id AS other FROM (SELECT doc_id, nullif(quality, 1) AS q FROM @labels WHERE doc_id < 60) a JOIN (SELECT doc_id, nullif(quality, 1) AS q FROM @labels WHERE doc_id < 30) b ON a.q IS NOT DISTINCT FROM b.q", "labels")
-shared("semi_top_groups", "SELECT l_orderkey, l_linenumber, l_suppkey FROM @lineitem WHERE l_suppkey IN (SELECT l_suppkey FROM @lineitem GROUP BY l_suppkey ORDER BY count(*) DESC, l_suppkey LIMIT 5)", "lineitem")
-shared("anti_uncovered_groups", "SELECT c_custkey FROM @customer c WHERE NOT EXISTS (SELECT 1 FROM @orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 200000)", "customer", "orders")
-shared("agg_by_flag", "SELECT l_returnflag, l_linestatus, cast(sum(cast(l_quantity AS DECIMAL(18,2))) AS DOUBLE) AS qty, count(*) AS n FROM @lineitem GROUP BY l_returnflag, l_linestatus", "lineitem")
-shared("agg_count_distinct", "SELECT event_type, count(DISTINCT user_id) AS users FROM @events GROUP BY event_type", "events")
-shared("agg_rollup", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM @lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)", "lineitem")
-shared("agg_cube", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM @lineitem GROUP BY CUBE (l_returnflag, l_linestatus)", "lineitem")
-shared("agg_grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM @lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus))", "lineitem")
-shared("agg_pivot_status", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS f, count(*) FILTER (WHERE o_orderstatus = 'O') AS o FROM @orders GROUP BY o_orderpriority", "orders")
-shared("agg_groups_at_least_k", "SELECT o_custkey, count(*) AS n FROM @orders GROUP BY o_custkey HAVING count(*) >= 10", "orders")
-shared("agg_median", "SELECT event_type, round(percentile_cont(0.5) WITHIN GROUP (ORDER BY value), 6) AS med FROM @events GROUP BY event_type", "events")
-shared("agg_moments", "SELECT event_type, round(var_samp(value), 4) AS v, round(stddev_samp(value), 4) AS s FROM @events GROUP BY event_type", "events")
-shared("agg_min_by", "SELECT o_custkey, min_by(o_orderkey, o_totalprice) AS cheapest FROM @orders GROUP BY o_custkey", "orders")
-shared("topr_groups", "SELECT l_suppkey, count(*) AS n FROM @lineitem GROUP BY l_suppkey ORDER BY n DESC, l_suppkey LIMIT 10", "lineitem")
-shared("win_ranking", "SELECT o_orderkey, cast(rank() OVER w AS BIGINT) AS r, cast(dense_rank() OVER w AS BIGINT) AS dr, cast(ntile(4) OVER w AS BIGINT) AS q FROM @orders WINDOW w AS (PARTITION BY o_orderpriority ORDER BY o_totalprice, o_orderkey)", "orders")
-shared("win_analytic", "SELECT event_id, lag(value) OVER w AS p, lead(value) OVER w AS n, first_value(value) OVER w AS f FROM @events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)", "events")
-shared("win_running_sum", "SELECT event_id, cast(sum(cast(value AS DECIMAL(18,4))) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS DOUBLE) AS running FROM @events", "events")
-shared("win_range_7days", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate RANGE BETWEEN INTERVAL 7 DAYS PRECEDING AND CURRENT ROW) AS n FROM @orders", "orders")
-shared("win_running_min", "SELECT event_id, min(value) OVER (PARTITION BY event_type ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS m FROM @events", "events")
-shared("topk_orders", "SELECT o_orderkey, o_totalprice FROM @orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20", "orders")
-shared("set_union", "SELECT n_regionkey AS k FROM @nation UNION SELECT r_regionkey AS k FROM @region", "nation", "region")
-shared("set_intersect", "SELECT c_custkey AS k FROM @customer INTERSECT SELECT o_custkey AS k FROM @orders", "customer", "orders")
-shared("set_except", "SELECT p_partkey AS k FROM @part EXCEPT SELECT l_partkey AS k FROM @lineitem WHERE l_quantity > 45", "part", "lineitem")
-shared("fn_string", "SELECT doc_id, concat_ws('-', lang, source) AS a, substr(source, 2, 3) AS b, upper(lang) AS c, levenshtein(lang, source) AS dist FROM @documents", "documents")
-shared("fn_date", "SELECT o_orderkey, date_trunc('month', o_orderdate) AS m, cast(year(o_orderdate) AS BIGINT) AS y, cast(month(o_orderdate) AS BIGINT) AS mo FROM @orders", "orders")
-shared("fn_math", "SELECT l_orderkey, l_linenumber, round(ln(l_extendedprice), 6) AS a, round(sqrt(l_quantity), 6) AS b, cast(floor(l_extendedprice / 7) AS BIGINT) AS c, abs(l_discount - 0.05) AS e FROM @lineitem", "lineitem")
-shared("fn_decimal", "SELECT l_orderkey, l_linenumber, cast(cast(l_extendedprice AS DECIMAL(18,2)) * 2 AS DOUBLE) AS twice FROM @lineitem", "lineitem")
 register("fn_json", lambda s, d: table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")), "SELECT event_id, cast(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 register("fn_hash", lambda s, d: table(s, d, "documents").select("doc_id", F.md5("text").alias("m"), F.sha2("text", 256).alias("s")), "SELECT doc_id, md5(text) AS m, sha256(text) AS s FROM documents")
 register("scan_pruned", lambda s, d: table(s, d, "lineitem", ["l_orderkey", "l_quantity"], "l_quantity > 40"), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity > 40")
 for _fmt in ("csv", "json", "orc"):
     register(f"scan_{_fmt}_roundtrip", lambda s, d, f=_fmt: roundtrip(table(s, d, "customer"), f), "SELECT * FROM customer")
-register("join_weight_bins", lambda s, d: (lambda e, b: e.join(F.broadcast(b), (e.event_type == b.bt) & (e.value > b.lo) & (e.value <= b.hi)).select("event_id", "hi"))(table(s, d, "events"), s.createDataFrame([(t, -1e9 if lo == 0 else float(lo), float(lo + 20)) for t in ("error", "click", "view", "purchase", "login") for lo in range(0, 400, 20)], "bt string, lo double, hi double")),
-         "SELECT event_id, CASE WHEN value <= 20 THEN 20.0 ELSE cast(ceil(value / 20) * 20 AS DOUBLE) END AS hi FROM events WHERE event_type IN ('error', 'click', 'view', 'purchase', 'login') AND value <= 400")
-# the two queries above are cut in their SQL (ids; listed types and 400); these run over the whole tables
-register("join_null_safe_whole", lambda s, d: (lambda q: q.join(q.groupBy(F.col("q").alias("key")).agg(F.count(F.lit(1)).alias("others")), F.col("q").eqNullSafe(F.col("key"))).select("doc_id", "others"))(table(s, d, "labels").select("doc_id", F.expr("nullif(quality, 1)").alias("q"))),
-         "SELECT a.doc_id, b.others FROM (SELECT doc_id, nullif(quality, 1) AS q FROM labels) a JOIN (SELECT nullif(quality, 1) AS q, count(*) AS others FROM labels GROUP BY 1) b ON a.q IS NOT DISTINCT FROM b.q")
-
-
-def all_bins(s, d):
-    """Every event with the upper edge of its bin of 20; bins are those its type's values need, the lowest open below."""
-    events = table(s, d, "events")
-    up = F.greatest(F.ceil(F.col("value") / 20) * 20, F.lit(20)).cast("double")
-    bins = events.where("value IS NOT NULL").select(F.col("event_type").alias("bt"), up.alias("hi")).distinct().withColumn("lo", F.when(F.col("hi") > 20, F.col("hi") - 20).otherwise(F.lit(float("-inf"))))
-    return events.join(bins, F.col("event_type").eqNullSafe(F.col("bt")) & (F.col("value") > F.col("lo")) & (F.col("value") <= F.col("hi"))).select("event_id", "hi")
-
-
-register("join_weight_bins_whole", all_bins, "SELECT event_id, CASE WHEN value <= 20 THEN 20.0 ELSE cast(ceil(value / 20) * 20 AS DOUBLE) END AS hi FROM events WHERE value IS NOT NULL")
 register("asof_last_value", lambda s, d: table(s, d, "events").selectExpr("event_id", "last(CASE WHEN event_type = 'error' THEN value END, true) OVER (PARTITION BY user_id ORDER BY event_id) AS last_error"), "SELECT event_id, last_value(CASE WHEN event_type = 'error' THEN value END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY event_id) AS last_error FROM events")
-register("agg_kll_quantile", lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.percentile_approx("value", 0.5, 1000).alias("med")))
-register("agg_approx_distinct", lambda s, d: table(s, d, "events").agg(F.approx_count_distinct("user_id").alias("users")))

@@ -13,10 +13,12 @@ BROADCAST_LIMIT = 32 << 20
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or, in local mode only, one of our own where it is unset."""
     sc = spark.sparkContext
     root = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if not root:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         sc.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="strataset-"))
         root = sc.getCheckpointDir()
     return root.rstrip("/")
@@ -26,11 +28,11 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def stage(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+def stage(df: DataFrame, name: str, compression: str = "snappy") -> tuple[DataFrame, str]:
     """Write df to shared storage and read it back: lineage is cut and survives lost executors."""
     spark = df.sparkSession
     path = new_path(spark, name)
-    df.write.parquet(path)
+    df.write.option("compression", compression).parquet(path)
     return spark.read.schema(df.schema).parquet(path), path
 
 
@@ -43,12 +45,44 @@ def drop(spark: SparkSession, *paths: str) -> None:
         p.getFileSystem(conf).delete(p, True)
 
 
+def _fs(spark: SparkSession, path: str):
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return p, p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def write_text(spark: SparkSession, path: str, text: str) -> None:
+    """A small file in shared storage; it appears whole or not at all."""
+    p, fs = _fs(spark, path + ".tmp")
+    out = fs.create(p, True)
+    out.write(bytearray(text.encode()))
+    out.close()
+    fs.rename(p, _fs(spark, path)[0])
+
+
+def read_text(spark: SparkSession, path: str) -> str:
+    return "\n".join(r[0] for r in spark.read.text(path, wholetext=True).collect())  # one small file
+
+
+def bytes_in(spark: SparkSession, folder: str) -> int:
+    p, fs = _fs(spark, folder)
+    return fs.getContentSummary(p).getLength()
+
+
+def names_in(spark: SparkSession, folder: str) -> list[str]:
+    p, fs = _fs(spark, folder)
+    return sorted(x.getPath().getName() for x in fs.listStatus(p)) if fs.exists(p) else []
+
+
 def sized_broadcast(df: DataFrame, name: str, limit: int = BROADCAST_LIMIT) -> tuple[DataFrame, str]:
     """Stage df; hint a broadcast only where its measured in-memory size is under limit."""
     staged, path = stage(df, name)
-    width = sum(F.coalesce(F.length(F.col(f"`{c}`").cast("string")), F.lit(0)) for c in staged.columns) + 16
-    size = staged.select(F.sum(width)).first()[0] or 0
-    return (F.broadcast(staged) if size <= limit else staged), path
+    return (F.broadcast(staged) if measure(staged)[1] <= limit else staged), path
+
+
+def measure(df: DataFrame) -> tuple[int, int]:
+    """(rows, bytes in memory) by the length of each value."""
+    width = sum(F.coalesce(F.octet_length(F.col(f"`{c}`").cast("string")), F.lit(0)) for c in df.columns) + 16
+    return tuple(x or 0 for x in df.select(F.count(F.lit(1)), F.sum(width)).first())
 
 
 def shuffle_width(spark: SparkSession) -> int:

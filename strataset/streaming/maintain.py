@@ -40,16 +40,21 @@ def replay(spark: SparkSession, path: str, schema, spec: SynopsisSpec, per_batch
 
 
 def final_state(spark: SparkSession, result: DataFrame, mode: str = "complete") -> DataFrame:
-    """Run a streaming aggregate to the end of its source; the last complete result."""
-    state: dict[str, tuple[DataFrame, str]] = {}
+    """Run a streaming query to the end of its source. A complete result replaces the one before, which is deleted;
+    appended rows go to a folder of their batch, so a batch that runs again writes the same folder."""
+    folder, last = runtime.new_path(spark, "results"), {}
 
-    def batch(df: DataFrame, _epoch: int) -> None:
-        new = runtime.stage(df if mode == "complete" or "now" not in state else state["now"][0].unionByName(df), "window")
-        state["now"] = new
+    def batch(df: DataFrame, epoch: int) -> None:
+        path = f"{folder}/batch={epoch}"
+        df.write.mode("overwrite").parquet(path)
+        if mode == "complete" and last:
+            runtime.drop(df.sparkSession, last["path"])
+        last["path"] = path
 
     query = result.writeStream.outputMode(mode).foreachBatch(batch).option("checkpointLocation", runtime.new_path(spark, "stream")).trigger(availableNow=True).start()
     query.awaitTermination()
-    return state["now"][0]
+    schema = result.schema
+    return spark.read.schema(schema).parquet(f"{folder}/batch=*") if last else spark.createDataFrame([], schema)
 
 
 def merge_cogroup(previous: DataFrame, new: DataFrame, spec: SynopsisSpec) -> DataFrame:

@@ -40,8 +40,8 @@ def main() -> None:
         return synopses.layout(q.li(spark, SF, w1=q.strata(362, True), w4=q.strata(400, False)).repartitionById(m, q.split_of(q.LI, m)), q.split_of(q.LI, m))
 
     def coord(table, splits, spec, bins=10):
-        job = synopses.Coordinator(table, spec, bins).run(synopses.waves_of(splits, 2, 2.0, 7))
-        return synopses.threshold_filter(job.survivors, job.board).count()
+        job = synopses.Coordinator(table, spec, bins).run(synopses.waves_of(splits, 2, 3.0, 7))
+        return job.sent().count()
 
     def spilled(table, spec, memory):
         """Rows a local cut sends on when it may hold only `memory` rows."""

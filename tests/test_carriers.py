@@ -28,14 +28,14 @@ def ids(df):
 def test_live_and_rounds_equal_full(rows):
     want = ids(synopses.full(rows, SPEC))
     stats = {}
-    assert ids(carriers.coord_live(rows, SPEC, update_batch=100, stats=stats)) == want and stats["messages"] > 4
+    assert ids(carriers.coord_live(rows, SPEC, update_batch=28, stats=stats)) == want and stats["messages"] > 4
     assert ids(carriers.coord_rounds(rows, SPEC, F.pmod("id", F.lit(4)), every=1)) == want
 
 
 def test_live_without_service_and_beyond_its_limit(rows, monkeypatch):
     want = ids(synopses.full(rows, SPEC))
     monkeypatch.setattr(carriers.ThresholdService.__init__, "__defaults__", (4, 0))
-    assert ids(carriers.coord_live(rows, SPEC, update_batch=100)) == want
+    assert ids(carriers.coord_live(rows, SPEC, update_batch=28)) == want
     lost = SPEC.weigh(rows)
     assert ids(synopses.rank_final(lost.mapInArrow(carriers.live_cut(5, 10, ("127.0.0.1", 1), "x", 50, 0.2), lost.schema), SPEC)) == want
 

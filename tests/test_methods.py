@@ -54,7 +54,7 @@ def test_coordination_ships_less_than_local_sets(spark):
     table, splits = synopses.layout(df, F.pmod(F.xxhash64("id"), F.lit(16)))
     job = synopses.Coordinator(table, spec).run(synopses.waves_of(splits, 2, 2.0, 1))
     staged = job.survivors.count()
-    sent = synopses.threshold_filter(job.survivors, job.board).count()
+    sent = job.sent().count()
     assert 5 * 20 <= sent <= 1.6 * 5 * 20 and staged < 16 * 5 * 20
 
 

@@ -1,6 +1,6 @@
 import pytest
 
-from strataset.plans import extras, queries, variants  # noqa: F401 - extras and variants register more
+from strataset.plans import extras, queries, surrounding, variants  # noqa: F401 - they register more
 from tests.oracle import agree
 
 SF = "/root/testdata/sf0.001"
