@@ -25,10 +25,21 @@ from pyspark.sql import functions as F
 from strataset import runtime
 
 CELL = 4096
+#: Tasks that one component's fingerprints are dealt to.
+SALT = 64
 DISTANCE = 4
 FIELDS = np.uint64(0x5555555555555555)
 
 
+def bits_over_half(hashes: np.ndarray) -> int:
+    """The number whose bits are set in over half of the hashes; zero for none."""
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(hashes), 1 << 15):
+        part = hashes[at : at + (1 << 15)].astype("<u8").view(np.uint8).reshape(-1, 8)
+        ones += np.unpackbits(part, axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
+
+
 def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
     """64-bit SimHash over word shingles: a bit is 1 if set in over half the shingle hashes."""
     import xxhash
@@ -41,11 +52,7 @@ def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
     joined, n = b" ".join(tokens), min(words, len(tokens))
     h = xxhash.xxh64_intdigest
     hashes = np.fromiter((h(joined[a:b], seed) for a, b in zip(starts[: len(tokens) - n + 1].tolist(), ends[n - 1 :].tolist(), strict=True)), np.uint64, len(tokens) - n + 1)
-    ones = np.zeros(64, np.int64)
-    for at in range(0, len(hashes), 1 << 15):
-        part = hashes[at : at + (1 << 15)].astype("<u8").view(np.uint8).reshape(-1, 8)
-        ones += np.unpackbits(part, axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
+    return bits_over_half(hashes)
 
 
 def fingerprints(docs: DataFrame, words: int = 4, seed: int = 42) -> DataFrame:
@@ -78,17 +85,23 @@ def cells(batches):
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).view(np.int64)) for x in (keys, who)], names=["key", "fp"])
 
 
-def bands(batches):
-    """(key, fp) of crowded cells -> finer keys: within 4 bits one of five bands is equal."""
-    cuts = [0, 13, 26, 39, 52, 64]
-    for b in batches:
-        key, fp = (b.column(i).to_numpy().view(np.uint64) for i in (0, 1))
-        out = []
-        for i, (lo, hi) in enumerate(zip(cuts, cuts[1:], strict=False)):
-            band = (fp >> np.uint64(lo)) & np.uint64((1 << (hi - lo)) - 1)
-            mixed = (key * np.uint64(0x9E3779B97F4A7C15) + band) * np.uint64(0xD6E8FEB86659FD93) + np.uint64(i + 1)
-            out.append(mixed ^ (mixed >> np.uint64(31)))
-        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out).view(np.int64)), pa.array(np.tile(fp, 5).view(np.int64))], names=["key", "fp"])
+def bands(level: int):
+    """(key, fp) of crowded cells -> finer keys: within 4 bits one of five bands of the bits is equal; each level cuts other bands."""
+    bits = np.random.default_rng(level).permutation(64) if level else np.arange(64)
+    groups = np.array_split(bits, DISTANCE + 1)
+
+    def run(batches):
+        for b in batches:
+            key, fp = (b.column(i).to_numpy().view(np.uint64) for i in (0, 1))
+            out = []
+            for i, group in enumerate(groups):
+                mask = np.uint64(sum(1 << int(x) for x in group))
+                mixed = (key ^ ((fp & mask) * np.uint64(0x9E3779B97F4A7C15))) * np.uint64(0xD6E8FEB86659FD93) + np.uint64(i + 1)
+                mixed ^= mixed >> np.uint64(31)
+                out.append(mixed * np.uint64(0x9E3779B97F4A7C15))
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out).view(np.int64)), pa.array(np.tile(fp, len(groups)).view(np.int64))], names=["key", "fp"])
+
+    return run
 
 
 def forest(fp: np.ndarray, distance: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -170,17 +183,28 @@ def linker(distance: int, cell: int | None):
     return run
 
 
+#: Times that crowded cells are divided; each leaves a band of about 13 bits equal, so five bands at most 2**(64 - 13 * levels) values wide.
+LEVELS = 3
+
+
 def edges(distinct: DataFrame, distance: int = DISTANCE, cell: int = CELL) -> DataFrame:
-    """(a, b) for enough pairs of distinct fingerprints within distance to connect what is connected."""
+    """(a, b) for enough pairs of distinct fingerprints within distance to connect what is connected.
+
+    A cell over `cell` members is divided by bands, and divided again while parts are over it; what LEVELS
+    divisions leave (fingerprints that agree in most bits) is walked as it is, in time by its number of components.
+    """
     spark = distinct.sparkSession
     n = runtime.shuffle_width(spark)
-    met = distinct.mapInArrow(cells, "key long, fp long").repartition(n, "key").sortWithinPartitions("key")
-    out, _ = runtime.stage(met.mapInArrow(linker(distance, cell), "a long, b long, key long").distinct(), "links")
-    links = out.where("key IS NULL").select("a", "b")
-    crowd = out.where("key IS NOT NULL").select("key", F.col("b").alias("fp"))
-    if not crowd.isEmpty():
-        finer = crowd.mapInArrow(bands, "key long, fp long").repartition(n, "key").sortWithinPartitions("key")
-        links = links.unionByName(finer.mapInArrow(linker(distance, None), "a long, b long, key long").select("a", "b"))
+    met, links = distinct.mapInArrow(cells, "key long, fp long"), None
+    for level in range(LEVELS + 1):
+        rows = met.repartition(n, "key").sortWithinPartitions("key", "fp")
+        out, _ = runtime.stage(rows.mapInArrow(linker(distance, cell if level < LEVELS else None), "a long, b long, key long").distinct(), "links")
+        found = out.where("key IS NULL").select("a", "b")
+        links = found if links is None else links.unionByName(found)
+        crowd = out.where("key IS NOT NULL").select("key", F.col("b").alias("fp"))
+        if level == LEVELS or crowd.isEmpty():
+            break
+        met = crowd.mapInArrow(bands(level), "key long, fp long")
     return links.distinct()
 
 
@@ -213,8 +237,12 @@ def near_duplicates(docs: DataFrame, words: int = 4, seed: int = 42, distance: i
     prints, _ = runtime.stage(fingerprints(docs, words, seed), "prints")
     first, first_path = runtime.stage(prints.groupBy("fp").agg(F.min("doc_id").alias("first")), "first")
     labels = components(edges(first.select("fp"), distance, cell))
-    joined = first.join(labels, first.fp == labels.node, "left").select("fp", "first", F.coalesce("label", "fp").alias("label"))
-    least = joined.groupBy("label").agg(F.min("first").alias("component_id"))
-    named, _ = runtime.stage(joined.join(least, "label").select("fp", "component_id"), "named")
-    runtime.drop(docs.sparkSession, first_path)
+    # only linked fingerprints have a component to look up; a label is dealt to SALT tasks, as one component may hold most of them
+    linked, linked_path = runtime.stage(first.join(labels, first.fp == labels.node).select("fp", "first", "label", F.pmod(F.xxhash64("fp"), F.lit(SALT)).alias("salt")), "linked")
+    least = linked.groupBy("label", "salt").agg(F.min("first").alias("m")).groupBy("label").agg(F.min("m").alias("component_id"))
+    least = least.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+    joined = linked.join(least, ["label", "salt"]).select("fp", "component_id")
+    alone = first.join(labels, first.fp == labels.node, "left_anti").select("fp", F.col("first").alias("component_id"))
+    named, _ = runtime.stage(joined.unionByName(alone), "named")
+    runtime.drop(docs.sparkSession, first_path, linked_path)
     return prints.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
