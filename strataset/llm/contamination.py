@@ -1,20 +1,22 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 Benchmark items are cut into passages of at most WINDOW words. Over all documents:
-document frequencies of the benchmark's terms are counted in passages of that
-size; a window that lacks most of the rare words of every passage (see RARE, CUT) is
-passed over; the other windows and the benchmark passages form a TF-IDF matrix,
-whose leading right singular vectors come from one distributed pass of a randomised
-(Nystrom) sketch. Windows and passages meet by cosine in that space, and a pair
-counts only after a longest-common-subsequence check of the words and, where that is
-not near complete, a check that the item's answer (its last sentence) follows.
+document frequencies of the benchmark's terms are counted in windows of that size; all
+windows, with the benchmark's passages, form a TF-IDF matrix, whose leading right
+singular vectors come from one distributed pass of a randomised (Nystrom) sketch, summed
+in a tree. Then every window of every text, STRIDE words apart, meets every passage by
+cosine in that space; no window is passed over by its words. A pair counts only after a
+longest-common-subsequence check and, where that is not near complete, a check that the
+item's answer (its last sentence) is told nearby.
 
-A benchmark larger than BLOCK_BYTES is processed in blocks of items, so nothing
-sent to tasks grows with it.
+A benchmark larger than BLOCK_BYTES is processed in blocks of items, each by its own
+passes over the documents, so nothing sent to tasks grows with it.
 
 Defined cases: null and empty texts match nothing; items under MIN_WORDS words are
-matched only as whole runs of words; repeated rows and items report a pair once; rows
-with a null doc_id cannot be reported and are left out; an empty table gives an empty result; other columns are ignored.
+matched only as whole runs of words, by hash and exact check; repeated rows and items
+report a pair once; rows with a null doc_id cannot be reported and are left out; texts
+of any length are searched in slices; an empty table gives an empty result; other
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,15 +31,14 @@ from pyspark.sql import functions as F
 from strataset import runtime
 
 WINDOW, STRIDE, MARGIN = 32, 8, 64
+SLICE = 8192  # words of a text that are searched together
 MIN_WORDS = 8
+SALT = 64  # groups of tasks whose sketches are summed first
 RANK, OVER = 128, 8
 BLOCK_BYTES = 1 << 20
 TERMS_PER_ROW = 256
 HITS = "doc_id long, item_id long, cosine double, lcs_share double, answer_share double"
 MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~\u00a1\u00ab\u00bb\u00bf\u2013\u2014\u2018\u2019\u201c\u201d\u201e\u2026"
-#: A window must hold CUT of the idf mass of the RARE share of heaviest words of some passage.
-RARE, CUT = 0.25, 0.3
-
 
 def words_of(text: str | None) -> list[str]:
     return [b for w in (text or "").lower().split() if (b := w.strip(MARKS))]
@@ -56,17 +57,23 @@ def passages_of(words: list, width: int = WINDOW) -> list[list]:
     return [words[a:b] for a, b in zip(cuts, cuts[1:], strict=False)]
 
 
-def lcs(a: list[int], b: list[int]) -> int:
-    """Length of the longest common subsequence, by bit-parallel rows."""
+def masks_of(a: list[int]) -> dict[int, int]:
     masks: dict[int, int] = {}
     for i, x in enumerate(a):
         masks[x] = masks.get(x, 0) | 1 << i
+    return masks
+
+
+def lcs(a: list[int], b: list[int], masks: dict[int, int] | None = None) -> int:
+    """Length of the longest common subsequence, by bit-parallel rows."""
+    masks = masks_of(a) if masks is None else masks
     full = (1 << len(a)) - 1
     row = full
     for x in b:
-        hit = row & masks.get(x, 0)
-        row = (row + hit | row - hit) & full
-    return len(a) - bin(row).count("1")
+        if x in masks:
+            hit = row & masks[x]
+            row = (row + hit | row - hit) & full
+    return len(a) - row.bit_count()
 
 
 class Items:
@@ -75,13 +82,17 @@ class Items:
     def __init__(self, rows: list[tuple[int, str]]):
         self.terms: dict[str, int] = {}
         self.passages: list[tuple[int, list[int]]] = []
+        self.short: dict[tuple, list[int]] = {}  # whole items under MIN_WORDS words
         self.answers: dict[int, list[int]] = {}
         for item_id, text in rows:
             words = words_of(text)
             if not words:
                 continue
             ids = [self.terms.setdefault(w, len(self.terms)) for w in words]
-            self.passages += [(item_id, p) for p in passages_of(ids)]
+            if len(ids) < MIN_WORDS:
+                self.short.setdefault(tuple(ids), []).append(item_id)
+            else:
+                self.passages += [(item_id, p) for p in passages_of(ids)]
             sentences = [s for s in re.split(r"(?<=[.!?])\s+|\n+", text) if words_of(s)]
             self.answers[item_id] = [self.terms[w] for w in words_of(sentences[-1]) if w in self.terms] if sentences else []
 
@@ -102,27 +113,6 @@ def document_frequencies(terms: dict[str, int]):
     return run
 
 
-def find_windows(terms: dict[str, int], share: np.ndarray, least: float):
-    """Windows heavy enough to be a match: (doc_id, region ids as bytes, offset of the window in it)."""
-
-    def run(batches):
-        weight = np.append(share, 0.0)  # -1, a word that no item has, weighs nothing
-        for b in batches:
-            out: list[list] = [[], [], []]
-            for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                ids = numbers(text, terms)
-                mass = np.concatenate(([0.0], np.cumsum(weight[ids])))
-                start = np.arange(0, max(1, len(ids) - WINDOW + STRIDE), STRIDE)
-                heavy = start[mass[np.minimum(start + WINDOW, len(ids))] - mass[np.minimum(start, len(ids))] >= least]
-                for s in heavy.tolist():
-                    lo = max(0, s - MARGIN)
-                    for col, x in zip(out, (doc_id, ids[lo : s + WINDOW + MARGIN].astype("<i4").tobytes(), s - lo), strict=True):
-                        col.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.binary()), pa.array(out[2], pa.int32())], names=["doc_id", "region", "at"])
-
-    return run
-
-
 def rows_of(windows: list[np.ndarray], idf: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """TF-IDF rows of unit length as (row, term, value); terms may repeat within a row and add up."""
     sizes = [len(w) for w in windows]
@@ -155,35 +145,70 @@ def gram_times(coo, right: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
-def inner(region: bytes, at: int) -> np.ndarray:
-    w = np.frombuffer(region, "<i4")[at : at + WINDOW]
-    return w[w >= 0]
-
-
 def test_matrix(n_terms: int) -> np.ndarray:
     return np.random.default_rng(11).standard_normal((n_terms, min(n_terms, RANK + OVER)))
 
 
-def sketch(idf: np.ndarray):
-    """Partial sums of A'A times the test matrix, as rows of TERMS_PER_ROW terms."""
+def sketch(terms: dict[str, int], idf: np.ndarray, chunk: int = 1 << 16):
+    """(text) -> partial sums of A'A times the test matrix over all windows, as rows of TERMS_PER_ROW terms."""
 
     def run(batches):
+        from pyspark import TaskContext
+
         omega = test_matrix(len(idf))
-        z = np.zeros_like(omega)
+        weight, right, z = idf.astype(np.float32), omega.astype(np.float32), np.zeros_like(omega)
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        size = rows = 0
+
+        def flush():
+            nonlocal size, rows
+            if not size:
+                return
+            term, row = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
+            value = weight[term]
+            value = value / np.maximum(np.sqrt(np.bincount(row, value * value)), 1e-12)[row].astype(np.float32)
+            heads = np.concatenate(([0], np.flatnonzero(np.diff(row)) + 1))
+            y = np.add.reduceat(right[term] * value[:, None], heads, axis=0)
+            which = np.repeat(np.arange(len(heads)), np.diff(np.append(heads, len(row))))
+            order = np.argsort(term, kind="stable")
+            t = term[order]
+            heads = np.concatenate(([0], np.flatnonzero(np.diff(t)) + 1))
+            z[t[heads]] += np.add.reduceat(y[which[order]] * value[order][:, None], heads, axis=0)
+            held.clear()
+            size = rows = 0
+
         for b in batches:
-            for at in range(0, b.num_rows, 1024):
-                part = b.slice(at, 1024)
-                w = [inner(r, a) for r, a in zip(part.column(1).to_pylist(), part.column(2).to_pylist(), strict=True)]
-                z += gram_times(rows_of(w, idf), omega, len(w))
-        blocks = range(0, len(z), TERMS_PER_ROW)
-        yield pa.RecordBatch.from_arrays([pa.array(blocks, pa.int32()), pa.array([z[i : i + TERMS_PER_ROW].tobytes() for i in blocks], pa.binary())], names=["block", "z"])
+            for text in b.column(0).to_pylist():
+                ids = numbers(text, terms)
+                for at in range(0, len(ids), chunk):
+                    part = ids[at : at + chunk]
+                    known = np.flatnonzero(part >= 0)
+                    held.append((part[known], known // WINDOW + rows))
+                    size += len(known)
+                    rows += -(-len(part) // WINDOW)
+                    if size >= chunk:
+                        flush()
+        flush()
+        used = np.flatnonzero(np.add.reduceat(np.abs(z).sum(axis=1), np.arange(0, len(z), TERMS_PER_ROW)) > 0) * TERMS_PER_ROW
+        n = len(used)
+        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array(np.full(n, TaskContext.get().partitionId() % SALT, np.int32)), pa.array([z[i : i + TERMS_PER_ROW].astype(np.float32).tobytes() for i in used], pa.binary())], names=["block", "salt", "z"])
 
     return run
 
 
 def add_up(pdf):
-    total = sum(np.frombuffer(z, np.float64) for z in pdf["z"])
-    return pdf.head(1).assign(z=[total.tobytes()])
+    """Sums in place, in double precision, to one row."""
+    total = None
+    for z in pdf["z"]:
+        part = np.frombuffer(z, np.float32)
+        total = part.astype(np.float64) if total is None else np.add(total, part, out=total)
+    return pdf.head(1).assign(z=[total.astype(np.float32).tobytes()])
+
+
+def summed(parts: DataFrame) -> DataFrame:
+    """(block, z): tasks are summed in SALT groups first, so that no group of rows grows with the number of tasks alone."""
+    first = parts.groupBy("block", "salt").applyInPandas(add_up, "block int, salt int, z binary")
+    return first.groupBy("block").applyInPandas(add_up, "block int, salt int, z binary").select("block", "z")
 
 
 def singular_vectors(z: np.ndarray, omega: np.ndarray) -> np.ndarray:
@@ -192,43 +217,94 @@ def singular_vectors(z: np.ndarray, omega: np.ndarray) -> np.ndarray:
     z = z + shift * omega
     core = omega.T @ z
     values, vectors = np.linalg.eigh((core + core.T) / 2)
-    keep = values > max(values.max() * 1e-10, 0)
+    keep = values > max(values.max(initial=0.0) * 1e-10, 0)
     left, _, _ = np.linalg.svd(z @ (vectors[:, keep] / np.sqrt(values[keep])), full_matrices=False)
-    return left[:, :RANK]
+    return left[:, :RANK] if keep.any() else np.zeros((len(z), 1))
 
 
 def unit(x: np.ndarray) -> np.ndarray:
     return x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
 
 
-def verify(items: Items, idf: np.ndarray, basis: np.ndarray, cosine: float, share: float, sure: float):
+def projected(ids: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Windows of ids, STRIDE words apart, in the latent space; the last row of right is for words that no item has."""
+    m = max(1, -(-len(ids) // STRIDE))
+    x = right[np.append(ids, np.full(m * STRIDE - len(ids), -1, ids.dtype))].reshape(m, STRIDE, -1).sum(axis=1)
+    sums = np.concatenate((np.zeros((1, x.shape[1]), x.dtype), np.cumsum(x, axis=0, dtype=x.dtype)))
+    n = max(1, m - WINDOW // STRIDE + 1)
+    return sums[np.minimum(np.arange(n) + WINDOW // STRIDE, m)] - sums[np.arange(n)]
+
+
+class Runs:
+    """Whole short items in a text: rolling hashes of each length, checked exactly."""
+
+    def __init__(self, short: dict[tuple, list[int]]):
+        self.by_size: dict[int, dict[int, list[tuple]]] = {}
+        for run in short:
+            self.by_size.setdefault(len(run), {}).setdefault(int(self.hashes(np.array(run), len(run))[0]), []).append(run)
+        self.known = {size: np.array(sorted(table), np.uint64) for size, table in self.by_size.items()}
+
+    @staticmethod
+    def hashes(ids: np.ndarray, size: int) -> np.ndarray:
+        x = ids.astype(np.int64).view(np.uint64)
+        h = np.zeros(max(0, len(ids) - size + 1), np.uint64)
+        for i in range(size):
+            h = (h ^ (x[i : i + len(h)] + np.uint64(0x9E3779B97F4A7C15))) * np.uint64(0xD6E8FEB86659FD93)
+            h ^= h >> np.uint64(32)
+        return h
+
+    def found(self, ids: np.ndarray) -> set[tuple]:
+        out = set()
+        for size, table in self.by_size.items():
+            if len(ids) >= size:
+                h = self.hashes(ids, size)
+                for at in np.flatnonzero(np.isin(h, self.known[size])):
+                    here = tuple(ids[at : at + size].tolist())
+                    if here in table[int(h[at])]:
+                        out.add(here)
+        return out
+
+
+def matcher(items: Items, idf: np.ndarray, basis: np.ndarray, cosine: float, share: float, sure: float, told_least: float):
+    """(doc_id, text) -> HITS of a batch, each document's once an item."""
+
     def run(batches):
-        targets = unit(times(rows_of([np.array(p) for _, p in items.passages], idf), basis, len(items.passages)))
+        right = np.vstack((basis * idf[:, None], np.zeros((1, basis.shape[1])))).astype(np.float32)
+        targets = unit(times(rows_of([np.array(p) for _, p in items.passages], idf), basis, len(items.passages))).astype(np.float32).T
+        masks = [masks_of(p) for _, p in items.passages]
+        told_masks = {i: masks_of(a) for i, a in items.answers.items()}
+        runs = Runs(items.short)
         for b in batches:
             best: dict[tuple[int, int], tuple[float, float, float]] = {}
-            for at in range(0, b.num_rows, 1024):
-                part = b.slice(at, 1024)
-                ids, regions, offsets = (part.column(i).to_pylist() for i in range(3))
-                w = [inner(r, a) for r, a in zip(regions, offsets, strict=True)]
-                near = unit(times(rows_of(w, idf), basis, len(w))) @ targets.T
-                for i, j in zip(*np.nonzero(near >= cosine), strict=True):
-                    item, passage = items.passages[j]
-                    region = np.frombuffer(regions[i], "<i4").tolist()
-                    lo = max(0, offsets[i] - STRIDE)
-                    got = lcs(passage, region[lo : offsets[i] + WINDOW + STRIDE]) / len(passage)
-                    if got < (share if len(passage) >= MIN_WORDS else 1.0):
-                        continue
-                    answer = items.answers[item]
-                    told = lcs(answer, region) / len(answer) if answer else 1.0
-                    if got >= sure or told >= 0.5:
-                        best[ids[i], item] = max(best.get((ids[i], item), (0.0, 0.0, 0.0)), (got, told, float(near[i, j])))
+            for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                ids = numbers(text, items.terms)
+                for short in runs.found(ids):
+                    for item in items.short[short]:
+                        best[doc_id, item] = (1.0, 1.0, 1.0)
+                if not items.passages:
+                    continue
+                for at in range(0, max(1, len(ids) - WINDOW + STRIDE), SLICE):
+                    near = unit(projected(ids[at : at + SLICE + WINDOW - STRIDE], right)) @ targets
+                    for i, j in zip(*np.nonzero(near >= cosine), strict=True):
+                        item, passage = items.passages[j]
+                        was = best.get((doc_id, item), (0.0, 0.0, 0.0))
+                        if was[0] >= sure:
+                            continue
+                        start = at + int(i) * STRIDE
+                        got = lcs(passage, ids[max(0, start - STRIDE) : start + WINDOW + STRIDE].tolist(), masks[j]) / len(passage)
+                        if got < share or got <= was[0]:
+                            continue
+                        answer = items.answers[item]
+                        told = lcs(answer, ids[max(0, start - MARGIN) : start + WINDOW + MARGIN].tolist(), told_masks[item]) / len(answer) if answer else 1.0
+                        if got >= sure or told >= told_least:
+                            best[doc_id, item] = (got, told, float(near[i, j]))
             rows = [(d, i, c, s, a) for (d, i), (s, a, c) in best.items()]
             yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()))], names=["doc_id", "item_id", "cosine", "lcs_share", "answer_share"])
 
     return run
 
 
-def search(docs: DataFrame, items: Items, cosine: float, share: float, sure: float) -> DataFrame:
+def search(docs: DataFrame, items: Items, cosine: float, share: float, sure: float, told: float) -> DataFrame:
     spark = docs.sparkSession
     terms = items.terms
     counts = {r[0]: r[1] for r in docs.select("text").mapInArrow(document_frequencies(terms), "term int, df long").groupBy("term").agg(F.sum("df")).collect()}  # a row per benchmark term
@@ -237,33 +313,28 @@ def search(docs: DataFrame, items: Items, cosine: float, share: float, sure: flo
     for t, c in counts.items():
         df[t] = c
     idf = np.log((1 + n + len(items.passages)) / (1 + df)) + 0.01
-    rare = np.zeros(len(terms))
-    for _, p in items.passages:
-        p = np.array(p)
-        top = p[np.argsort(-idf[p], kind="stable")][: max(1, int(np.ceil(RARE * len(p))))]
-        np.maximum.at(rare, top, idf[top] / idf[top].sum())
-    windows, path = runtime.stage(docs.select(F.col("doc_id").cast("long"), "text").where("doc_id IS NOT NULL").mapInArrow(find_windows(terms, rare, CUT), "doc_id long, region binary, at int"), "windows")
-    parts = windows.mapInArrow(sketch(idf), "block int, z binary").groupBy("block").applyInPandas(add_up, "block int, z binary").collect()  # terms x rank
     omega = test_matrix(len(terms))
     z = np.zeros_like(omega)
-    for block, data in parts:
-        rows = np.frombuffer(data, np.float64).reshape(-1, omega.shape[1])
-        z[block : block + len(rows)] = rows
+    if items.passages:
+        for block, data in summed(docs.select("text").mapInArrow(sketch(terms, idf), "block int, salt int, z binary")).collect():  # terms x rank
+            rows = np.frombuffer(data, np.float32).reshape(-1, omega.shape[1])
+            z[block : block + len(rows)] = rows
     own = gram_times(rows_of([np.array(p) for _, p in items.passages], idf), omega, len(items.passages))
     z += own * max(1.0, np.linalg.norm(z) / max(1e-12, np.linalg.norm(own)))  # the benchmark's passages weigh as much as all windows
     shared = spark.sparkContext.broadcast((items, idf, singular_vectors(z, omega)))  # bounded by BLOCK_BYTES of items
 
     def run(batches):
-        yield from verify(*shared.value, cosine, share, sure)(batches)
+        yield from matcher(*shared.value, cosine, share, sure, told)(batches)
+
+    hits = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL").mapInArrow(run, HITS)
+    return runtime.stage(hits.groupBy("doc_id", "item_id").agg(F.max("cosine").alias("cosine"), F.max("lcs_share").alias("lcs_share"), F.max("answer_share").alias("answer_share")), "hits")[0]
 
-    hits = windows.mapInArrow(run, HITS).groupBy("doc_id", "item_id").agg(F.max("cosine").alias("cosine"), F.max("lcs_share").alias("lcs_share"), F.max("answer_share").alias("answer_share"))
-    out, _ = runtime.stage(hits, "hits")
-    runtime.drop(spark, path)
-    return out
 
+def contaminated(docs: DataFrame, benchmark: DataFrame, cosine: float = 0.5, share: float = 0.5, sure: float = 0.9, told: float = 0.4) -> DataFrame:
+    """doc_id, item_id, cosine, lcs_share, answer_share: a row for each document and item it holds.
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, cosine: float = 0.5, share: float = 0.6, sure: float = 0.9) -> DataFrame:
-    """doc_id, item_id, cosine, lcs_share, answer_share: a row for each document and item it holds."""
+    Of an item's words (for one passage) at least `share` must come in order; below `sure`, also `told` of its answer's.
+    """
     spark = docs.sparkSession
     items = benchmark.select(F.col("item_id").cast("long"), "text").where("item_id IS NOT NULL AND text IS NOT NULL").distinct()
     size = items.select(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
@@ -271,6 +342,6 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, cosine: float = 0.5, sha
     found = spark.createDataFrame([], HITS)
     for at in range(n_blocks):
         block = Items(items.where(F.pmod(F.xxhash64("item_id"), F.lit(n_blocks)) == at).orderBy("item_id", "text").collect())
-        if block.passages:
-            found = found.unionByName(search(docs, block, cosine, share, sure))
+        if block.terms:
+            found = found.unionByName(search(docs, block, cosine, share, sure, told))
     return found
