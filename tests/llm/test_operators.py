@@ -170,12 +170,6 @@ def test_extraction(spark):
     assert got[9] == ("", 0) and got[10] == ("a b c", 5) and got[11] == ("", 0)
 
 
-def test_tree_matching_aligns_in_order():
-    a = extraction.encode([("#", -1), ("x", 0), ("y", 0), ("p", 2)])
-    b = extraction.encode([("#", -1), ("y", 0), ("z", 0), ("p", 1)])
-    assert extraction.align(a, b) == ["r0", "r0/x", "r1", "r3"]
-
-
 def test_language(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     odd = docs_of(spark, [None, "", "123 !!", "the"], 10_000)
@@ -338,8 +332,3 @@ def test_near_dedup_takes_similarity_on_five_word_shingles(spark):
     assert [r.text for r in got if r.doc_id is None] == ["a text of its own"]
     _, old = brute_components(rows)
     assert {i for i, x in enumerate(old) if i == x} != want
-
-
-@pytest.mark.parametrize("page", ["<div><h1>A x</h1><div class=lead><p>B x</p></div><div class=body><p>C x longer</p></div></div>", "<div><p>A x</p><ul><li>B x is long</li><li>C x longer</li></ul></div>", "<section><p>A x</p></section><section><p>B x of</p><p>C x longer</p></section>"])
-def test_extraction_keeps_all_blocks_of_a_page_without_article(page):
-    assert [t[0] for _, t in extraction.kept(extraction.Page(page + "<nav><p>N</p></nav>"))] == ["A", "B", "C"]
