@@ -1,10 +1,13 @@
 """Exact top-k search by exhaustive term-at-a-time accumulation.
 
-Vectors become sparse integer rows. A candidate block keeps one posting list per
-dimension; each query row scatters its weighted postings into a dense score
-array of the block, k of which survive a partition selection; the survivors of
-all blocks are merged per query. Queries are processed in blocks of a fixed
-size, so nothing broadcast grows with the data.
+Vectors become sparse integer rows. A candidate batch keeps one posting list per
+dimension, of the rows whose weight is not zero; each query row scatters its weighted
+postings into a dense score array, k of which survive a partition selection. A task keeps
+a running best k of each query over all its batches, and tasks are merged per query.
+
+Queries go in blocks of a fixed number of rows; a block's hits are staged and its queries
+freed before the next, so neither the driver nor a plan holds more than one block,
+however many there are. Each block scans all rows: the work is queries times rows.
 
 Defined cases: vectors that are null or hold null, NaN or infinite components
 take no part; missing trailing dimensions count as zero; rows sharing a query's
@@ -40,29 +43,59 @@ def matrix(column: pa.Array, dims: int = 0) -> np.ndarray:
     return out
 
 
+def postings(rows: np.ndarray) -> list[tuple[np.ndarray | None, np.ndarray]]:
+    """Per dimension the rows with a weight (None: all) and their weights."""
+    out = []
+    for column in np.ascontiguousarray(rows.T):
+        at = np.flatnonzero(column)
+        out.append((None, column) if len(at) == len(column) else (at, column[at]))
+    return out
+
+
+def accumulate(row: np.ndarray, lists, n: int) -> np.ndarray:
+    scores = np.zeros(n, np.int64)
+    for t in np.flatnonzero(row[: len(lists)]):
+        at, w = lists[t]
+        if at is None:
+            scores += row[t] * w
+        else:
+            scores[at] += row[t] * w
+    return scores
+
+
+def best_of(ids: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:
+    """Places of the k highest scores, ties to the smaller id."""
+    at = np.arange(len(ids))
+    if len(at) > k:
+        floor = np.partition(scores, len(at) - k)[len(at) - k]
+        at = at[scores >= floor]
+    return at[np.lexsort((ids[at], -scores[at]))[:k]]
+
+
 def scan(query_ids: np.ndarray, query_rows: np.ndarray, k: int):
-    """A mapInArrow function: the k best rows of each candidate batch for each query."""
+    """A mapInArrow function: the task's k best rows for each query."""
 
     def run(batches):
+        best = [(np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(query_ids)
         for b in batches:
-            ids = b.column(0).to_numpy()
-            postings = np.ascontiguousarray(matrix(b.column(1)).T)  # one list of weights per dimension
-            dims = min(len(postings), query_rows.shape[1])
-            out_q, out_v, out_s = [], [], []
-            for q, row in zip(query_ids, query_rows, strict=True):
-                scores = np.zeros(len(ids), np.int64)
-                for t in np.flatnonzero(row[:dims]):
-                    scores += row[t] * postings[t]
-                mine = np.flatnonzero(ids != q)
-                if len(mine) > k:
-                    floor = np.partition(scores[mine], len(mine) - k)[len(mine) - k]
-                    mine = mine[scores[mine] >= floor]  # ties at the cut are settled by id
-                    mine = mine[np.lexsort((ids[mine], -scores[mine]))[:k]]
-                out_q.append(np.full(len(mine), q))
-                out_v.append(ids[mine])
-                out_s.append(scores[mine])
-            if out_q:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x), pa.int64()) for x in (out_q, out_v, out_s)], names=["query_id", "vec_id", "score"])
+            ids, rows = b.column(0).to_numpy(), matrix(b.column(1))
+            for at in range(0, len(ids), 8192):
+                part = ids[at : at + 8192]
+                lists = postings(rows[at : at + 8192])
+                for i, (q, row) in enumerate(zip(query_ids, query_rows, strict=True)):
+                    scores = accumulate(row, lists, len(part))
+                    mine = np.flatnonzero(part != q)
+                    if len(best[i][0]) >= k:  # only what beats or ties the k-th so far
+                        mine = mine[scores[mine] >= best[i][1][-1]]
+                    if len(mine):
+                        mine = mine[best_of(part[mine], scores[mine], k)]
+                        v, s = np.concatenate((best[i][0], part[mine])), np.concatenate((best[i][1], scores[mine]))
+                        top = best_of(v, s, k)
+                        best[i] = v[top], s[top]
+        sizes = [len(v) for v, _ in best]
+        if sum(sizes):
+            cols = (np.repeat(query_ids, sizes), np.concatenate([v for v, _ in best]), np.concatenate([s for _, s in best]))
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["query_id", "vec_id", "score"])
 
     return run
 
@@ -71,14 +104,22 @@ def top_k(df: DataFrame, is_query: Column, k: int = 10, scale: int = 1024, block
     """For each row of df that is_query selects: its k highest inner products among all other rows."""
     spark = df.sparkSession
     rows = quantised(df, scale)
-    queries, _ = runtime.stage(quantised(df.where(is_query), scale).distinct(), "queries")
+    queries, path = runtime.stage(quantised(df.where(is_query), scale).distinct(), "queries")
     n_blocks = max(1, -(-queries.count() // block))
+    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     found = None
-    for at in range(n_blocks):  # a block of queries is of fixed size; every pass scans all rows
-        part = queries.where(F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)) == at).toArrow()
+    for at in range(n_blocks):
+        part = queries.where(F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)) == at).toArrow()  # about `block` rows
         ids = part.column(0).to_numpy()
         q = matrix(part.column(1).combine_chunks() if part.num_rows else pa.array([], pa.list_(pa.int64())))
-        hits = rows.mapInArrow(scan(ids, q, k), HITS)
+        shared = spark.sparkContext.broadcast((ids, q))
+
+        def run(batches, shared=shared):
+            yield from scan(*shared.value, k)(batches)
+
+        ranked = rows.mapInArrow(run, HITS).withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)
+        hits, _ = runtime.stage(ranked.select("query_id", "rank", "vec_id", "score"), "hits")
+        shared.destroy()
         found = hits if found is None else found.unionByName(hits)
-    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    runtime.drop(spark, path)
+    return found
