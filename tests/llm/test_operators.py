@@ -149,11 +149,42 @@ def test_urls(spark):
     assert [got[i] for i in range(len(urls))] == list(urls.values())
 
 
-def test_bloom_has_no_false_negatives(spark):
-    keys = spark.range(2000).select(F.col("id").cast("string").alias("key"))
-    probes = spark.range(4000).select(F.col("id").cast("string").alias("key"))
-    found = {r.key for r in url_filter.might_contain(probes, url_filter.blocked_bloom(keys, 125), 125).collect()}
-    assert {str(i) for i in range(2000)} <= found and len(found) < 2400
+@pytest.mark.parametrize("limit", [url_filter.FILTER_LIMIT, 0])
+def test_bloom_has_no_false_negatives_and_few_false_positives(spark, monkeypatch, limit):
+    """A million listed keys; 100,000 others: well under one in a hundred passes."""
+    monkeypatch.setattr(url_filter, "FILTER_LIMIT", limit)
+    n = 10**6 if limit else 20_000
+    keys, blocks = spark.range(n).select(F.concat(F.lit("h"), "id").alias("key")), n // 16
+    bloom = url_filter.blocked_bloom(keys, blocks)
+    assert url_filter.might_contain(keys, bloom, blocks).count() == n
+    others = spark.range(100_000).select(F.concat(F.lit("x"), "id").alias("key"))
+    assert 0 < url_filter.might_contain(others, bloom, blocks).count() < 1000
+
+
+def test_urls_against_brute_force_on_a_long_listing(spark, monkeypatch):
+    """Listed hosts with hundreds of path lengths, nested hosts and paths, entries of two levels; both ways of the filter."""
+    r = random.Random(3)
+    hosts = [".".join(r.choices(["a", "b", "c"], k=r.randrange(1, 4))) for _ in range(20)]
+    path = lambda: "/" + "".join(r.choices("xy/", k=r.choice([0, 1, 2, 3, 5, r.randrange(400)])))
+    listed = [(r.choice(hosts), path(), None, r.choice(["allow", "block"]), r.randrange(2)) for _ in range(2000)]
+    listed = list({(h, p): (h, p, f"{h}{p}", v, lv) for h, p, _, v, lv in listed}.values())
+    urls = [f"http://{r.choice(['', 'w.', 'b.'])}{h}{p}{r.choice(['', 'x', '?q'])}" for h, p, *_ in r.choices(listed, k=400)] + ["http://else.where/"]
+
+    def verdict(url):
+        host, path = re.match(r"(?s)^.*?://([^/?#]*)([^?#]*)", url).groups()
+        fit = [e for e in listed if (host == e[0] or host.endswith("." + e[0])) and path.startswith(e[1])]
+        e = max(fit, key=lambda e: (e[4], len(e[0] + e[1])), default=None)
+        return (e[2], e[3]) if e else (None, "allow")
+
+    entries = url_filter.entries_of(spark.createDataFrame(listed, "host string, path string, rule string, verdict string, level int"))
+    df = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    assert len({len(e[1]) for e in listed}) > 150
+    for limit in (url_filter.FILTER_LIMIT, 0):
+        monkeypatch.setattr(url_filter, "FILTER_LIMIT", limit)
+        got = {x.page_id: (x.rule, x.verdict) for x in url_filter.judge(df, entries).collect()}
+        assert got == {i: verdict(u) for i, u in enumerate(urls)}
+    assert url_filter.judge(df.where("false"), entries).count() == 0
+    assert {x.verdict for x in url_filter.judge(df.unionByName(df), entries.where("false")).collect()} == {"allow"}
 
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style></head><body class="has-sidebar"><header><h1>Site</h1></header><nav><ul><li>Home</li></ul></nav>
