@@ -173,7 +173,7 @@ def test_urls_against_brute_force_on_a_long_listing(spark, monkeypatch):
     def verdict(url):
         host, path = re.match(r"(?s)^.*?://([^/?#]*)([^?#]*)", url).groups()
         fit = [e for e in listed if (host == e[0] or host.endswith("." + e[0])) and path.startswith(e[1])]
-        e = max(fit, key=lambda e: (e[4], len(e[0] + e[1])), default=None)
+        e = max(fit, key=lambda e: (e[4], len(e[0] + e[1]), e[2]), default=None)  # of equally long ones the later rule
         return (e[2], e[3]) if e else (None, "allow")
 
     entries = url_filter.entries_of(spark.createDataFrame(listed, "host string, path string, rule string, verdict string, level int"))
@@ -221,10 +221,34 @@ def test_quality(spark):
     assert [r.score for r in odd] == [.5] * 3
 
 
-def test_licenses(spark):
-    lines = ["license\nby\n\nx\nReleased under the MIT license!\ny", None, "", "MIT", "released under the mit", "Licensed under the Apache License, Version 2.0"]
-    got = {(r.doc_id, r.template_id, r.n_lines, r.best_dice) for r in licenses.scan(docs_of(spark, lines)).collect()}
-    assert got == {(0, "mit", 1, 1.0), (4, "mit", 1, .857143), (5, "apache-2.0", 1, 1.0)}
+def brute_licenses(texts):
+    """Every window of every text against every template."""
+    out = set()
+    for i, t in enumerate(texts):
+        w = licenses.words_of(t or "")
+        g = [f"{a} {b}" for a, b in zip(w, w[1:])]
+        for name, template in licenses.TEMPLATES.items():
+            grams, n = set(licenses.bigrams_of(template)), len(licenses.words_of(template))
+            dice = [(round(2 * len(set(g[s : s + n - 1]) & grams) / (len(g[s : s + n - 1]) + len(grams)), 6), -s) for s in range(len(g)) if g[s] in grams]
+            if dice and max(dice)[0] >= licenses.THRESHOLD:
+                out.add((i, name, max(dice)[0], -max(dice)[1]))
+    return out
+
+
+def test_licenses(spark, texts):
+    r = random.Random(2)
+    bsd, mit = licenses.TEMPLATES["bsd-3-clause"], licenses.TEMPLATES["mit-text"].split()
+    wrapped = "/* " + bsd.replace("binary forms,", "binary\n * forms,").replace("provided", "provided\n *") + " */"
+    lines = ["license\nby\n\nx\nReleased under the MIT license!\ny", None, "", "MIT", "released under the mit", "Licensed under the Apache License, Version 2.0", wrapped,
+             "Copyright 2020 X. Released under the MIT License. All rights reserved.", " ".join(w for w in mit if r.random() > 0.05), texts[3] + " " + " ".join(mit) + " " + texts[-1], "the license of the software " * 500, *texts]
+    docs = docs_of(spark, lines).withColumns({"gram": F.lit("clash"), "template_id": F.lit("clash")})
+    got = licenses.scan(docs.unionByName(docs.where("doc_id < 6"))).collect()
+    assert len(got) == len(set(got)) and {tuple(x) for x in got} == brute_licenses(lines)
+    found = {(x.doc_id, x.template_id) for x in got}
+    assert {(0, "mit"), (4, "mit"), (5, "apache-2.0"), (6, "bsd-3-clause"), (7, "mit"), (8, "mit-text"), (9, "mit-text")} <= found
+    assert licenses.scan(docs.where("false")).count() == 0
+    twins = {"a": "one two three", "b": "one two three"}  # a tie keeps both
+    assert {x.template_id for x in licenses.scan(docs_of(spark, ["say one two three"]), twins).collect()} == {"a", "b"}
 
 
 def test_contamination(spark):
