@@ -1,6 +1,6 @@
 """Language identification: sparse multinomial logistic regression on TF-IDF character n-grams.
 
-Features are byte n-grams (1 to 3) of the lower-cased UTF-8 text, hashed into
+Features are character n-grams (1 to 3 code points) of the lower-cased text, hashed into
 fixed tables; a value is the n-gram's share of the text times its inverse
 document frequency. Weights are trained by follow-the-regularised-leader with
 elastic-net penalties on a bounded sample per language (``per_class``
@@ -15,30 +15,33 @@ predictions are ``und``; repeated rows each get a row; other columns are ignored
 
 from __future__ import annotations
 
-import re
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-UNI, HASHED = 256, 1 << 16
-DIMS = UNI + 2 * HASHED
+HASHED = 1 << 16
+DIMS = 3 * HASHED
 SLICE = 1 << 20
 SCALE = 100.0
-LETTER = re.compile(r"[^\W\d_]")
 
 
-def grams(data: np.ndarray) -> list[np.ndarray]:
-    """Feature numbers of the 1-, 2- and 3-grams starting at each byte."""
-    b = data.astype(np.uint32)
-    two = (b[:-1] << np.uint32(8)) | b[1:]
-    three = ((two[:-1] << np.uint32(8)) | b[2:]) * np.uint32(2654435761)
-    return [b, two + np.uint32(UNI), (three >> np.uint32(16)) + np.uint32(UNI + HASHED)]
+def has_letter(text: str) -> bool:
+    """Unicode letters only: digits of any script, signs and number forms are none."""
+    return any(map(str.isalpha, text))
+
+
+def grams(c: np.ndarray) -> list[np.ndarray]:
+    """Feature numbers of the 1-, 2- and 3-grams starting at each code point; those up to 0xFFFF have a number each."""
+    one = (c ^ (c >> np.uint32(16))) & np.uint32(HASHED - 1)
+    two = c[:-1] * np.uint32(0x9E3779B1) + c[1:]
+    three = two[:-1] * np.uint32(0x85EBCA77) + c[2:]
+    fold = lambda x, base: ((x * np.uint32(2654435761)) >> np.uint32(16)) + np.uint32(base)
+    return [one, fold(two, HASHED), fold(three, 2 * HASHED)]
 
 
 def slices(text: str):
-    data = np.frombuffer(text.lower().encode(), np.uint8)
+    data = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), "<u4")
     for at in range(0, len(data), SLICE):
         yield data[at : at + SLICE + 2 if at + SLICE < len(data) else len(data)]
 
@@ -140,7 +143,7 @@ def scorer(model):
     def run(batches):
         for b in batches:
             texts = b.column(2).to_pylist()
-            known = [i for i, t in enumerate(texts) if t and classes and LETTER.search(t)]
+            known = [i for i, t in enumerate(texts) if t and classes and has_letter(t)]
             lang, score = ["und"] * len(texts), np.zeros(len(texts))
             if known:
                 p = softmax(logits([texts[i] for i in known]) / temperature)
