@@ -2,9 +2,11 @@
 
 Statistics of every whole text are made once and staged. Class sums and cross
 products over all labelled training rows come from a distributed sum of fixed size;
-each class covariance is shrunk towards the pooled diagonal, its Cholesky factor
-is kept, and the score is the posterior from the difference of the Mahalanobis
-log densities.
+each class covariance is shrunk towards the pooled diagonal, its Cholesky factor and the
+factor's inverse are kept, and the score is the posterior from the difference of the
+Mahalanobis log densities. As statistics overlap in what they measure, that difference is
+scaled by a temper: it is the one of TEMPERS with the least log loss on a fifth of the
+training rows, under densities of the other four fifths.
 
 Defined cases: null and empty texts have zero statistics and are scored like any
 other; repeated label rows count once each; with fewer than two labelled classes
@@ -25,6 +27,9 @@ NAMES = ["bytes", "upper", "digit", "stops", "marks", "signs", "bars", "blank",
 D = len(NAMES)
 STOPS, MARKS, BARS = b".,;:'\"()-", b"!?", b"|<>{}[]\\"
 SLICE = 1 << 22
+#: Tempers tried; training rows are dealt to FOLDS parts by a hash of doc_id, the first of which judges them.
+TEMPERS = tuple(round(0.05 * 1.25**i, 4) for i in range(14))
+FOLDS = 5
 
 
 def statistics(text: str | None) -> list[float]:
@@ -57,18 +62,35 @@ def features(batches):
 
 
 def moments(batches):
-    """One row per class and task: count, sums and cross products, flattened."""
-    total = {0: np.zeros((D + 1, D + 1)), 1: np.zeros((D + 1, D + 1))}
+    """(y, fold, statistics) -> one row per class, part of the training rows (the judging fold, or not) and task: count, sums and cross products, flattened."""
+    total = {(c, j): np.zeros((D + 1, D + 1)) for c in (0, 1) for j in (False, True)}
     for b in batches:
-        x = np.column_stack([np.ones(b.num_rows), *[b.column(i).to_numpy() for i in range(1, D + 1)]])
-        y = b.column(0).to_numpy()
-        for c in total:
-            total[c] += x[y == c].T @ x[y == c]
-    yield pa.RecordBatch.from_arrays([pa.array([0, 1], pa.int32()), pa.array([m.ravel().tolist() for m in total.values()])], names=["c", "m"])
+        x = np.column_stack([np.ones(b.num_rows), *[b.column(i).to_numpy() for i in range(2, D + 2)]])
+        y, judging = b.column(0).to_numpy(), b.column(1).to_numpy() == 0
+        for c, j in total:
+            part = x[(y == c) & (judging == j)]
+            total[c, j] += part.T @ part
+    yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in total], pa.int32()), pa.array([j for _, j in total]), pa.array([m.ravel().tolist() for m in total.values()])], names=["c", "judging", "m"])
+
+
+def losses(model: dict):
+    """(y, fold, statistics) -> the log loss of each temper, summed over the rows of a task."""
+
+    def run(batches):
+        total = np.zeros(len(TEMPERS))
+        for b in batches:
+            x = np.column_stack([b.column(i).to_numpy() for i in range(2, D + 2)]).reshape(-1, D)
+            y = b.column(0).to_numpy()
+            for i, temper in enumerate(TEMPERS):
+                p = np.clip(posterior({**model, "temper": temper}, x), 1e-15, 1 - 1e-15)
+                total[i] -= np.where(y == 1, np.log(p), np.log(1 - p)).sum()
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(TEMPERS)), pa.int32()), pa.array(total)], names=["i", "loss"])
+
+    return run
 
 
 def fit(totals: dict[int, np.ndarray], shrink: float = 0.1) -> dict:
-    """Prior, mean and Cholesky factor of each class's shrunk covariance."""
+    """Prior, and of each class the mean, the Cholesky factor of its shrunk covariance, and that factor's inverse."""
     n = {c: m[0, 0] for c, m in totals.items()}
     if min(n.get(0, 0), n.get(1, 0)) < 2:
         return {"prior": n.get(1, 0) / (n.get(0, 0) + n.get(1, 0)) if sum(n.values()) else 0.5}
@@ -77,30 +99,44 @@ def fit(totals: dict[int, np.ndarray], shrink: float = 0.1) -> dict:
     pooled = sum(n[c] * cov[c] for c in cov) / sum(n.values())
     target = np.diag(np.maximum(np.diag(pooled), 1e-6))
     chol = {c: np.linalg.cholesky((1 - shrink) * cov[c] + shrink * target + 1e-6 * np.eye(D)) for c in cov}
-    return {"prior": n[1] / sum(n.values()), "mean": mean, "chol": chol}
+    return {"prior": n[1] / sum(n.values()), "mean": mean, "chol": chol, "inverse": {c: np.linalg.inv(m) for c, m in chol.items()}, "temper": 1.0}
 
 
-def posterior(model: dict, x: np.ndarray, temper: float = 0.25) -> np.ndarray:
-    """P(class 1); temper scales the density difference, as statistics overlap in what they measure; chosen on training rows."""
+def posterior(model: dict, x: np.ndarray) -> np.ndarray:
+    """P(class 1); the model's temper scales the density difference."""
     if "chol" not in model:
         return np.full(len(x), model["prior"])
     log = {}
     for c, lower in model["chol"].items():
-        r = np.linalg.solve(lower, (x - model["mean"][c]).T)
+        r = model["inverse"][c] @ (x - model["mean"][c]).T
         log[c] = -0.5 * (r * r).sum(axis=0) - np.log(np.diag(lower)).sum()
-    odds = temper * (log[1] - log[0]) + np.log(model["prior"] / (1 - model["prior"]))
+    odds = model["temper"] * (log[1] - log[0]) + np.log(model["prior"] / (1 - model["prior"]))
     return 1 / (1 + np.exp(-np.clip(odds, -60, 60)))
 
 
+def train(known: DataFrame, shrink: float = 0.1) -> dict:
+    """The model of (y, fold, statistics): densities of all rows, the temper by rows that did not make its densities."""
+    parts = known.mapInArrow(moments, "c int, judging boolean, m array<double>")
+    summed = parts.groupBy("c", "judging").agg(*[F.sum(F.col("m")[i]).alias(f"s{i}") for i in range((D + 1) ** 2)]).collect()  # four rows
+    part = {(r[0], r[1]): np.array([v or 0.0 for v in r[2:]]).reshape(D + 1, D + 1) for r in summed}
+    zero = np.zeros((D + 1, D + 1))
+    model = fit({c: part.get((c, False), zero) + part.get((c, True), zero) for c in (0, 1)}, shrink)
+    other = fit({c: part.get((c, False), zero) for c in (0, 1)}, shrink)
+    if "chol" in model and "chol" in other:
+        judged = {r[0]: r[1] for r in known.where("fold = 0").mapInArrow(losses(other), "i int, loss double").groupBy("i").agg(F.sum("loss")).collect()}  # a row per temper
+        if judged:
+            model["temper"] = TEMPERS[min(judged, key=lambda i: (judged[i], i))]
+    return model
+
+
 def score(docs: DataFrame, labels: DataFrame, held_out: Column, cut: float = 0.3, shrink: float = 0.1) -> DataFrame:
     """doc_id, held_out, score, predicted for every row; labels (doc_id, quality) of rows that held_out leaves are learnt."""
     spark = docs.sparkSession
     staged, _ = runtime.stage(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(features, "doc_id long, " + ", ".join(f"`{c}` double" for c in NAMES)), "statistics")
     marks = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("y")).where("doc_id IS NOT NULL AND y IN (0, 1)").where(~F.coalesce(held_out, F.lit(True)))
-    known = staged.join(marks, "doc_id").select("y", *NAMES)
-    parts = known.mapInArrow(moments, "c int, m array<double>")
-    summed = parts.groupBy("c").agg(*[F.sum(F.col("m")[i]).alias(f"s{i}") for i in range((D + 1) ** 2)]).collect()  # two rows
-    model = fit({r[0]: np.array([v or 0.0 for v in r[1:]]).reshape(D + 1, D + 1) for r in summed}, shrink)
+    known, known_path = runtime.stage(staged.join(marks, "doc_id").select("y", F.pmod(F.xxhash64("doc_id", F.lit("fold")), F.lit(FOLDS)).alias("fold"), *NAMES), "known")
+    model = train(known, shrink)
+    runtime.drop(spark, known_path)
 
     def run(batches):
         for b in batches:
