@@ -4,7 +4,11 @@ The plan depends only on how many pieces have each length, so it is made from a
 histogram of at most ``capacity`` rows: single, pair and triple length sums that
 fill a gap exactly are looked up under availability counts and consumed with
 multiplicities; what is left goes best-fit, longest first. Every row is then
-placed by its rank within its length, without moving texts or tokens again.
+placed by its rank within its length, by a binary search in the sorted table of its
+length, without moving texts or tokens again.
+
+Words are encoded once and remembered only where the tokenizer is seen to lower-case,
+to drop white space and to end words by a mark; with any other, whole texts are encoded.
 
 Defined cases: a null or empty text is one piece holding only the end id; equal
 rows are separate pieces; an empty table gives an empty result; other columns
@@ -60,6 +64,27 @@ class Remembered:
 PLAIN = re.compile("([a-zA-Z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([!-&(-/:-@\\[-`{-~]*)")
 
 
+#: Texts by which a tokenizer is probed.
+PROBES = ("It's a TEST, isn't it? (No.)  Two  spaces\tand\nlines", "caf\u00e9 \u0130stanbul na\u00efve \u00dcBER stra\u00dfe x_y --foo-- 1234.5 e.g. a/b", "\u65e5\u672c\u8a9e \ud55c\uad6d\uc5b4 \u0440\u0443\u0441\u0441\u043a\u0438\u0439 \u05e2\u05d1\u05e8 \U0001f600\U0001f600", "a", "A b", " lead", "trail ")
+
+
+def by_words(tok) -> bool:
+    """Whether the ids of a text are those of its words between blanks, in lower case, each with a mark at its end."""
+    ids = lambda t: tok.encode(t, add_special_tokens=False).ids
+    names = {i: t for t, i in tok.get_vocab().items()}
+    for text in PROBES:
+        words = text.split()
+        if ids(text) != [i for w in words for i in ids(w)]:
+            return False
+        for w in words:
+            m = PLAIN.fullmatch(w)
+            if m and ids(w) != ids(m[1].lower()) + (ids(m[2]) if m[2] else []):
+                return False
+            if m and [names.get(i, "").endswith("</w>") for i in ids(m[1].lower())] != [False] * (len(ids(m[1].lower())) - 1) + [True]:
+                return False
+    return True
+
+
 def encoder(path: str):
     """text -> little-endian uint32 ids. Words between white space are encoded once and remembered:
     the tokenizer drops white space before merging, so no id spans two of them."""
@@ -70,6 +95,8 @@ def encoder(path: str):
     if ("tok", path) not in cache:
         cache["tok", path] = (Tokenizer.from_file(path), Remembered(MEMO_WORDS), Remembered(MEMO_WORDS))
     tok, words_seen, parts_seen = cache["tok", path]
+    if ("words", path) not in cache:
+        cache["words", path] = by_words(tok)
 
     ends_word = cache.get(("ends", path))
     if ends_word is None:
@@ -109,6 +136,10 @@ def encoder(path: str):
         words_seen.young.update(zip(rest, ids_of(rest), strict=True))
 
     def encode_all(texts: list[str]) -> Iterator[bytes]:
+        if not cache["words", path]:
+            for text in texts:
+                yield ids_of([text])[0]
+            return
         for text in texts:
             if "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text:
                 # str.split would cut at these, the tokenizer does not
@@ -227,14 +258,25 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id: int = 0)
     cut, _ = runtime.stage(pieces(docs, tokenizer, capacity, end_id), "pieces")
     counts = {r[0]: r[1] for r in cut.groupBy("length").count().collect()}  # at most `capacity` rows
     table = slots(plan(counts, capacity))
-    placed = spark.createDataFrame(table or [(0, 0, 0, 0, 0)], "length long, lo long, hi long, sequence long, offset long")
+    by_length: dict[int, list] = {}
+    for length, lo, _, sequence, offset in table:
+        by_length.setdefault(length, []).append((lo, sequence, offset))
+    places = spark.sparkContext.broadcast({n: np.array(sorted(rows), np.int64) for n, rows in by_length.items()})  # a row per pattern and part, bounded by the lengths
+
+    def place(batches):
+        """(doc_id, piece, start, length, ids_crc32, rank) -> the sequence of the last pattern of its length that begins at or below the rank."""
+        for b in batches:
+            length, rank = b.column(3).to_numpy(), b.column(5).to_numpy()
+            sequence, offset = np.zeros(len(rank), np.int64), np.zeros(len(rank), np.int64)
+            for n in np.unique(length).tolist():
+                at, t = np.flatnonzero(length == n), places.value[n]
+                row = t[np.searchsorted(t[:, 0], rank[at], side="right") - 1]
+                sequence[at], offset[at] = row[:, 1] + rank[at] - row[:, 0], row[:, 2]
+            yield pa.RecordBatch.from_arrays([*b.columns[:5], pa.array(sequence), pa.array(offset)], names=["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
+
     # Ranks within a length are made inside salted groups, then shifted by the groups before them.
     salted = cut.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(runtime.shuffle_width(spark))))
     before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
     shift = salted.groupBy("length", "salt").count().select("length", "salt", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("shift"))
     ranked = salted.withColumn("rank", F.row_number().over(Window.partitionBy("length", "salt").orderBy("doc_id", "piece"))).join(shift, ["length", "salt"]).withColumn("rank", F.col("rank") - 1 + F.col("shift"))
-    return (
-        ranked.join(F.broadcast(placed), "length")  # bounded by the number of lengths and patterns
-        .where((F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("hi")))
-        .select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("sequence") + F.col("rank") - F.col("lo")).alias("sequence_id"), "offset")
-    )
+    return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", F.col("rank").cast("long")).mapInArrow(place, PIECES + ", sequence_id long, offset long")
