@@ -36,6 +36,8 @@ GRAM = 20
 SLICE = 1 << 22
 UNITS = 20_000
 BLOCK = 1 << 20
+#: Files that laying out texts may write.
+FILES = 100_000
 ANCHORS = "key long, doc_id long, run long"  # run: (first window << 7 | number of windows), negative where the key is known to repeat
 UNIT = "key long, unit binary, doc_id long, lo long, n int"
 
@@ -395,9 +397,12 @@ def deduplicate(docs: DataFrame, length: int = 100, gram: int = GRAM, units: int
     if not again.isEmpty():  # repeated ids are rare; only their rows are grouped
         one = source.join(again, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
         source = source.join(again, "doc_id", "left_anti").unionByName(one)
-    # texts are laid out by doc_id once, so that neither of the two joins below moves them again
-    source.write.bucketBy(width, "doc_id").option("path", path).option("compression", "zstd").format("parquet").saveAsTable(table)
+    # Texts are laid out by doc_id once, so that neither of the two joins below moves them again. A task writes a file a
+    # bucket: where that would be too many files, rows are dealt by doc_id first, and a task has one bucket.
+    dealt = source.repartition(width, "doc_id") if width * source.rdd.getNumPartitions() > FILES else source
+    dealt.write.bucketBy(width, "doc_id").option("path", path).option("compression", "zstd").format("parquet").saveAsTable(table)
     texts = spark.table(table)
+    spark.sql(f"DROP TABLE {table}")  # the name only: its files stay, and the plan has them
     anchors = source.mapInArrow(find_anchors(length, gram), ANCHORS)
     deal = F.when(F.col("run") < 0, F.xxhash64("key", "doc_id", "run")).otherwise(F.col("key"))
     shared = anchors.repartition(width, deal).sortWithinPartitions("key").mapInArrow(repeated, "key long, doc_id long, lo long, n int")

@@ -52,8 +52,9 @@ def brute_substrings(texts, length=100):
     return out
 
 
-@pytest.mark.parametrize("units", [20_000, 2])
-def test_substrings(spark, texts, units):
+@pytest.mark.parametrize(("units", "files"), [(20_000, 100_000), (2, 1)])
+def test_substrings(spark, texts, units, files, monkeypatch):
+    monkeypatch.setattr(substrings, "FILES", files)
     got = substrings.deduplicate(docs_of(spark, texts), units=units).collect()
     assert {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, hashlib.sha256(r.kept).hexdigest()) for r in got} == brute_substrings(texts)
 
@@ -264,6 +265,12 @@ def test_contamination(spark):
     assert contamination.contaminated(docs_of(spark, texts), bench.where("false")).count() == 0
 
 
+def test_no_table_is_left_in_the_catalog(spark, texts):
+    before = {t.name for t in spark.catalog.listTables()}
+    assert substrings.deduplicate(docs_of(spark, texts)).count() == len(texts)
+    assert {t.name for t in spark.catalog.listTables()} == before
+
+
 def test_lcs():
     r = random.Random(4)
     for _ in range(200):
