@@ -85,7 +85,8 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, threshold: fl
     low = F.translate("text", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     known = F.array(*[F.lit(g) for g in sorted({r[1] for r in rows})])
     words = docs.select("doc_id", "text").where(found).select("doc_id", F.xxhash64("text").alias("copy"), F.split(F.trim(F.regexp_replace(low, "[^a-z0-9]+", " ")), " ").alias("w"))
-    grams = words.where(F.size("w") >= 2).select("doc_id", "copy", F.size("w").alias("size"), F.transform(F.slice("w", 2, F.size("w")), lambda x, i: F.concat(F.get("w", i), F.lit(" "), x)).alias("g"))
+    # pairs of neighbours by zip_with: the optimiser may copy the split into a lambda that reads w by place, once a word
+    grams = words.where(F.size("w") >= 2).select("doc_id", "copy", F.size("w").alias("size"), F.zip_with(F.slice("w", F.lit(1), F.size("w") - 1), F.slice("w", F.lit(2), F.size("w") - 1), lambda x, y: F.concat(x, F.lit(" "), y)).alias("g"))
     # templates' bigrams in a text are few, so the rest of it goes no further than this
     hits = grams.where(F.arrays_overlap("g", known)).select("doc_id", "copy", "size", F.posexplode("g").alias("pos", "gram")).distinct().join(table, "gram")
     by = ["doc_id", "copy", "template_id"]
