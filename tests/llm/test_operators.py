@@ -65,8 +65,24 @@ def test_substrings_of_repeated_rows(spark, texts):
     assert {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, hashlib.sha256(r.kept).hexdigest()) for r in got} == brute_substrings(texts) and len(got) == len(texts)
 
 
+def plain_fingerprint(text, n=4, seed=42):
+    """By the definition, in whole numbers."""
+    import xxhash
+
+    words = re.findall(rb"[^\x20\x09-\x0D]+", bytes(c + 32 if 65 <= c <= 90 else c for c in (text or "").encode()))
+    if not words:
+        return 0
+    grams = [b" ".join(words[i : i + n]) for i in range(max(1, len(words) - n + 1))]
+    counts = [0] * 64
+    for g in grams:
+        h = xxhash.xxh64_intdigest(g, seed)
+        for bit in range(64):
+            counts[bit] += h >> bit & 1
+    return sum(1 << bit for bit in range(64) if 2 * counts[bit] > len(grams))
+
+
 def brute_components(texts, distance=4):
-    fps = [simhash.fingerprint(t) for t in texts]
+    fps = [plain_fingerprint(t) for t in texts]
     label = list(range(len(fps)))
     moved = True
     while moved:
@@ -323,8 +339,74 @@ def brute_kept(texts, length=100):
     return out
 
 
+def plain_statistics(text):
+    data = (text or "").encode()
+    if not data:
+        return [0.0] * 15
+    n, words, lines = len(data), data.split(), data.split(b"\n")
+    m = max(1, len(words))
+    share = lambda test: sum(map(test, data)) / n
+    upper, letters = sum(65 <= c <= 90 for c in data), max(1, sum(65 <= c <= 90 or 97 <= c <= 122 for c in data))
+    stops, marks, bars = b".,;:'\"()-", b"!?", b"|<>{}[]\\"
+    sign = lambda c: 33 <= c < 127 and not chr(c).isalnum() and c not in stops + marks + bars
+    return [np.log1p(n), (upper / letters) ** .5, share(lambda c: 48 <= c < 58) ** .5, share(lambda c: c in stops) ** .5, share(lambda c: c in marks) ** .5, share(sign) ** .5, share(lambda c: c in bars) ** .5,
+            share(lambda c: c in b" \t\n\v\f\r") ** .5, (len(lines) / m) ** .5, share(lambda c: c >= 128) ** .5, np.log1p(n / m), (sum(len(w) <= 3 for w in words) / m) ** .5,
+            np.log((1 + len(set(words))) / (1 + m)), (1 - len(set(lines)) / len(lines)) ** .5, (sum(w[:1].isupper() for w in words) / m) ** .5]
+
+
+def plain_quality(spark, rows, marks):
+    """P(class 1) of each row by densities written out: covariances row by row, determinants and inverses of whole matrices."""
+    x = {i: np.array(plain_statistics(t)) for i, t in rows.items()}
+    fold = {r.doc_id: r.f for r in spark.createDataFrame([(i,) for i in marks], "doc_id long").select("doc_id", F.pmod(F.xxhash64("doc_id", F.lit("fold")), F.lit(5)).alias("f")).collect()}
+
+    def log_odds(ids, at):
+        by = {c: np.array([x[i] for i in ids if marks[i] == c]) for c in (0, 1)}
+        cov = {c: np.cov(v.T, bias=True) for c, v in by.items()}
+        pooled = sum(len(by[c]) * cov[c] for c in by) / sum(map(len, by.values()))
+        log = {}
+        for c, v in by.items():
+            s = 0.9 * cov[c] + 0.1 * np.diag(np.maximum(np.diag(pooled), 1e-6)) + 1e-6 * np.eye(15)
+            d = at - v.mean(axis=0)
+            log[c] = -0.5 * np.einsum("ij,jk,ik->i", d, np.linalg.inv(s), d) - 0.5 * np.linalg.slogdet(s)[1]
+        return log[1] - log[0], np.log(len(by[1]) / len(by[0]))
+
+    sigmoid = lambda z: 1 / (1 + np.exp(-np.clip(z, -60, 60)))
+    judging = [i for i in marks if fold[i] == 0]
+    y = np.array([marks[i] for i in judging])
+    gap, prior = log_odds([i for i in marks if fold[i]], np.array([x[i] for i in judging]))
+    loss = [-np.log(np.clip(np.where(y == 1, p, 1 - p), 1e-15, 1)).sum() for p in (sigmoid(t * gap + prior) for t in quality.TEMPERS)]
+    gap, prior = log_odds(list(marks), np.array(list(x.values())))
+    return sigmoid(quality.TEMPERS[int(np.argmin(loss))] * gap + prior)
+
+
+def test_quality_equals_densities_written_out(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
+    rows = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect()}
+    marks = {r.doc_id: r.quality for r in labels.collect() if r.doc_id in rows and zlib.crc32(str(r.doc_id).encode()) % 5}
+    got = {r.doc_id: r.score for r in quality.score(docs, labels, queries.held_out(5, 0)).collect()}
+    assert np.allclose([got[i] for i in rows], plain_quality(spark, rows, marks), atol=1e-6)
+
+
+def grams5(text):
+    w = (text or "").encode().lower().split()
+    return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+
+def brute_similar(texts):
+    """Least index of each component of texts with similarity 0.8, over all pairs."""
+    sets, label = [grams5(t) for t in texts], list(range(len(texts)))
+    links = [(i, j) for i, a in enumerate(sets) for j, b in enumerate(sets[:i]) if (len(a & b) >= 0.8 * len(a | b))]
+    moved = True
+    while moved:
+        moved = False
+        for i, j in links:
+            low = min(label[i], label[j])
+            moved, label[i], label[j] = moved or label[i] != low or label[j] != low, low, low
+    return label
+
+
 def test_pipeline_equals_brute_force_stage_by_stage(spark):
-    """Decontamination has no short exact statement: verbatim items must go, and what goes must hold half of an item in order."""
+    """Each stage on its own input against loops over all rows; decontamination by cosines in the whole space."""
     import corpus_pipeline
 
     words = lambda t: re.findall(r"\w+", t.lower())
@@ -340,14 +422,12 @@ def test_pipeline_equals_brute_force_stage_by_stage(spark):
     def docs_of_rows(rows):
         return spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows.items()], DOCS)
 
-    x = {i: quality.statistics(t) for i, t in rows.items()}
-    marks = [(r.doc_id, r.quality) for r in spark.read.parquet(f"{SF}/labels.parquet").collect() if r.doc_id in x]
-    totals = {c: sum(np.outer(v, v) for v in (np.array([1.0, *x[i]]) for i, y in marks if y == c)) for c in (0, 1)}
-    good = quality.posterior(quality.fit(totals), np.array(list(x.values()))) >= .3
+    marks = {r.doc_id: r.quality for r in spark.read.parquet(f"{SF}/labels.parquet").collect() if r.doc_id in rows}
+    good = plain_quality(spark, rows, marks) >= .3
     got = after("quality", rows)
     assert got == {i: t for (i, t), g in zip(rows.items(), good) if g} and len(got) < len(rows)
 
-    _, label = brute_components(list(got.values()))
+    label = brute_similar(list(got.values()))
     rows, got = got, after("near_dedup", got)
     assert got == {i: t for at, (i, t) in enumerate(rows.items()) if label[at] == at} and len(got) < len(rows)
 
@@ -355,7 +435,12 @@ def test_pipeline_equals_brute_force_stage_by_stage(spark):
     assert got == dict(zip(rows, brute_kept(rows.values())))
 
     rows, got = got, after("decontaminate", got)
-    items = [words(r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
+    from tests.llm.test_contamination import brute
+
+    bench = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
+    items = [words(t) for _, t in bench]
+    hit = {list(rows)[d] for d, _ in brute(list(rows.values()), bench)}
+    assert set(rows) - set(got) == hit
     holds = lambda t: any(f" {' '.join(w)} " in f" {' '.join(words(t))} " for w in items)
     assert not any(map(holds, got.values())) and all(rows[i] == t for i, t in got.items())
     assert all(max(contamination.lcs(w, words(rows[i])) / len(w) for w in items) >= .5 for i in set(rows) - set(got))
