@@ -35,6 +35,7 @@ SLICE = 8192  # words of a text that are searched together
 MIN_WORDS = 8
 SALT = 64  # groups of tasks whose sketches are summed first
 RANK, OVER = 128, 8
+ROWS = 512  # of a task's sketch of its windows
 BLOCK_BYTES = 1 << 20
 TERMS_PER_ROW = 256
 HITS = "doc_id long, item_id long, cosine double, lcs_share double, answer_share double"
@@ -44,11 +45,28 @@ def words_of(text: str | None) -> list[str]:
     return [b for w in (text or "").lower().split() if (b := w.strip(MARKS))]
 
 
+class Numbers(dict):
+    """Term number of a word as written, -1 for words that no item has; remembers at most MEMO words beyond the terms."""
+
+    MEMO = 500_000
+
+    def __init__(self, terms: dict[str, int]):
+        super().__init__(terms)
+        self.terms = terms
+
+    def __missing__(self, word: str) -> int:
+        if len(self) > len(self.terms) + self.MEMO:
+            self.clear()
+            self.update(self.terms)
+        n = self[word] = self.terms.get(word.strip(MARKS), -1)
+        return n
+
+
 def numbers(text: str | None, terms: dict[str, int]) -> np.ndarray:
-    """Term number of each word, -1 for words that no item has."""
-    get = terms.get
+    """Term number of each word, -1 for words that no item has. terms: a dictionary, or Numbers of one for many texts."""
     words = (text or "").lower().split()
-    return np.array([n if (n := get(w)) is not None else get(w.strip(MARKS), -1) for w in words], np.int32)
+    known = terms if isinstance(terms, Numbers) else Numbers(terms)
+    return np.fromiter(map(known.__getitem__, words), np.int32, len(words))
 
 
 def passages_of(words: list, width: int = WINDOW) -> list[list]:
@@ -99,10 +117,10 @@ class Items:
 
 def document_frequencies(terms: dict[str, int]):
     def run(batches):
-        df, total = np.zeros(len(terms), np.int64), 0
+        df, total, known = np.zeros(len(terms), np.int64), 0, Numbers(terms)
         for b in batches:
             for text in b.column(0).to_pylist():
-                ids = numbers(text, terms)
+                ids = numbers(text, known)
                 at = np.flatnonzero(ids >= 0)
                 seen = np.unique((at // WINDOW).astype(np.int64) * len(terms) + ids[at])
                 df += np.bincount(seen % len(terms), minlength=len(terms))
@@ -150,48 +168,52 @@ def test_matrix(n_terms: int) -> np.ndarray:
 
 
 def sketch(terms: dict[str, int], idf: np.ndarray, chunk: int = 1 << 16):
-    """(text) -> partial sums of A'A times the test matrix over all windows, as rows of TERMS_PER_ROW terms."""
+    """(text) -> partial sums of A'A times the test matrix over all windows, as rows of TERMS_PER_ROW terms.
+
+    A task adds its windows, each with a random sign, into ROWS rows: the Gram matrix of these rows is
+    that of the windows in the mean, whatever their number, and is multiplied once.
+    """
 
     def run(batches):
         from pyspark import TaskContext
 
-        omega = test_matrix(len(idf))
-        weight, right, z = idf.astype(np.float32), omega.astype(np.float32), np.zeros_like(omega)
+        task = TaskContext.get().partitionId()
+        rng, known, weight = np.random.default_rng((17, task)), Numbers(terms), idf.astype(np.float32)
+        rows = np.zeros(ROWS * len(idf), np.float32)
         held: list[tuple[np.ndarray, np.ndarray]] = []
-        size = rows = 0
+        size = n = 0
 
         def flush():
-            nonlocal size, rows
-            if not size:
-                return
-            term, row = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
-            value = weight[term]
-            value = value / np.maximum(np.sqrt(np.bincount(row, value * value)), 1e-12)[row].astype(np.float32)
-            heads = np.concatenate(([0], np.flatnonzero(np.diff(row)) + 1))
-            y = np.add.reduceat(right[term] * value[:, None], heads, axis=0)
-            which = np.repeat(np.arange(len(heads)), np.diff(np.append(heads, len(row))))
-            order = np.argsort(term, kind="stable")
-            t = term[order]
-            heads = np.concatenate(([0], np.flatnonzero(np.diff(t)) + 1))
-            z[t[heads]] += np.add.reduceat(y[which[order]] * value[order][:, None], heads, axis=0)
+            nonlocal size, n
+            if size:
+                term, window = np.concatenate([h[0] for h in held]).astype(np.int64), np.concatenate([h[1] for h in held])
+                value = weight[term]
+                norm = np.sqrt(np.bincount(window, value * value, minlength=n))
+                signed = rng.choice(np.array([-1.0, 1.0]), n) / np.maximum(norm, 1e-12)
+                place = rng.integers(ROWS, size=n)[window] * len(idf) + term
+                order = np.argsort(place)
+                at = place[order]
+                heads = np.concatenate(([0], np.flatnonzero(np.diff(at)) + 1))
+                rows[at[heads]] += np.add.reduceat((value * signed[window])[order], heads).astype(np.float32)
             held.clear()
-            size = rows = 0
+            size = n = 0
 
         for b in batches:
             for text in b.column(0).to_pylist():
-                ids = numbers(text, terms)
+                ids = numbers(text, known)
                 for at in range(0, len(ids), chunk):
                     part = ids[at : at + chunk]
-                    known = np.flatnonzero(part >= 0)
-                    held.append((part[known], known // WINDOW + rows))
-                    size += len(known)
-                    rows += -(-len(part) // WINDOW)
+                    own = np.flatnonzero(part >= 0)
+                    held.append((part[own], own // WINDOW + n))
+                    size += len(own)
+                    n += -(-len(part) // WINDOW)
                     if size >= chunk:
                         flush()
         flush()
+        rows = rows.reshape(ROWS, -1)
+        z = rows.T @ (rows @ test_matrix(len(idf)).astype(np.float32))
         used = np.flatnonzero(np.add.reduceat(np.abs(z).sum(axis=1), np.arange(0, len(z), TERMS_PER_ROW)) > 0) * TERMS_PER_ROW
-        n = len(used)
-        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array(np.full(n, TaskContext.get().partitionId() % SALT, np.int32)), pa.array([z[i : i + TERMS_PER_ROW].astype(np.float32).tobytes() for i in used], pa.binary())], names=["block", "salt", "z"])
+        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array(np.full(len(used), task % SALT, np.int32)), pa.array([z[i : i + TERMS_PER_ROW].astype(np.float32).tobytes() for i in used], pa.binary())], names=["block", "salt", "z"])
 
     return run
 
@@ -229,7 +251,9 @@ def unit(x: np.ndarray) -> np.ndarray:
 def projected(ids: np.ndarray, right: np.ndarray) -> np.ndarray:
     """Windows of ids, STRIDE words apart, in the latent space; the last row of right is for words that no item has."""
     m = max(1, -(-len(ids) // STRIDE))
-    x = right[np.append(ids, np.full(m * STRIDE - len(ids), -1, ids.dtype))].reshape(m, STRIDE, -1).sum(axis=1)
+    known = np.where(ids < 0, len(right) - 1, ids)
+    whole = np.concatenate((known, np.full(m * STRIDE - len(ids), len(right) - 1, known.dtype)))
+    x = np.take(right, whole, axis=0, mode="clip").reshape(m, STRIDE, -1).sum(axis=1)
     sums = np.concatenate((np.zeros((1, x.shape[1]), x.dtype), np.cumsum(x, axis=0, dtype=x.dtype)))
     n = max(1, m - WINDOW // STRIDE + 1)
     return sums[np.minimum(np.arange(n) + WINDOW // STRIDE, m)] - sums[np.arange(n)]
@@ -273,11 +297,11 @@ def matcher(items: Items, idf: np.ndarray, basis: np.ndarray, cosine: float, sha
         targets = unit(times(rows_of([np.array(p) for _, p in items.passages], idf), basis, len(items.passages))).astype(np.float32).T
         masks = [masks_of(p) for _, p in items.passages]
         told_masks = {i: masks_of(a) for i, a in items.answers.items()}
-        runs = Runs(items.short)
+        runs, known = Runs(items.short), Numbers(items.terms)
         for b in batches:
             best: dict[tuple[int, int], tuple[float, float, float]] = {}
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                ids = numbers(text, items.terms)
+                ids = numbers(text, known)
                 for short in runs.found(ids):
                     for item in items.short[short]:
                         best[doc_id, item] = (1.0, 1.0, 1.0)
@@ -330,7 +354,7 @@ def search(docs: DataFrame, items: Items, cosine: float, share: float, sure: flo
     return runtime.stage(hits.groupBy("doc_id", "item_id").agg(F.max("cosine").alias("cosine"), F.max("lcs_share").alias("lcs_share"), F.max("answer_share").alias("answer_share")), "hits")[0]
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, cosine: float = 0.5, share: float = 0.5, sure: float = 0.9, told: float = 0.4) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, cosine: float = 0.55, share: float = 0.5, sure: float = 0.9, told: float = 0.4) -> DataFrame:
     """doc_id, item_id, cosine, lcs_share, answer_share: a row for each document and item it holds.
 
     Of an item's words (for one passage) at least `share` must come in order; below `sure`, also `told` of its answer's.

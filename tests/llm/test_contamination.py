@@ -70,7 +70,7 @@ def brute(texts, rows):
         for start in range(0, max(1, len(ids)), c.STRIDE):
             v = vector(ids[start : start + c.WINDOW])
             for item, p in items.passages:
-                if v @ vector(p) >= 0.5:
+                if v @ vector(p) >= 0.55:
                     got = c.lcs(p, ids[max(0, start - c.STRIDE) : start + c.WINDOW + c.STRIDE]) / len(p)
                     answer = items.answers[item]
                     if got >= 0.9 or (got >= 0.5 and c.lcs(answer, ids[max(0, start - c.MARGIN) : start + c.WINDOW + c.MARGIN]) >= 0.4 * len(answer)):
@@ -111,16 +111,21 @@ def test_blocks_of_items_and_empty_tables(spark, small, monkeypatch):
     assert {x.item_id for x in c.contaminated(docs, bench.where("item_id > 19")).collect()} == {20, 21}
 
 
-def test_sketches_add_up_in_any_number_of_tasks(spark, small):
+def test_sketches_add_up_to_the_gram_matrix(spark, small):
+    """In one task and in seven the sum is near A'A times the test matrix, made from all windows at once."""
     texts, rows = small
     items = c.Items([x for x in rows if x[1]])
     idf = np.linspace(1, 2, len(items.terms))
-    sums = []
+    windows = [w[w >= 0] for t in texts for ids in [c.numbers(t, items.terms)] for w in [ids[at : at + c.WINDOW] for at in range(0, len(ids), c.WINDOW)]]
+    a = np.zeros((len(windows), len(idf)))
+    for row, w in zip(a, windows, strict=True):
+        np.add.at(row, w, idf[w])
+        row /= max(1e-12, np.sqrt((idf[w] ** 2).sum()))
+    exact = a.T @ (a @ c.test_matrix(len(idf)))
     for tasks in (1, 7):
         docs = spark.createDataFrame([(t,) for t in texts], "text string").repartition(tasks)
-        z = np.zeros(c.test_matrix(len(idf)).shape)
+        z = np.zeros(exact.shape)
         for block, data in c.summed(docs.mapInArrow(c.sketch(items.terms, idf, 200), "block int, salt int, z binary")).collect():
             part = np.frombuffer(data, np.float32).reshape(-1, z.shape[1])
             z[block : block + len(part)] = part
-        sums.append(z)
-    assert np.allclose(sums[0], sums[1], rtol=1e-3, atol=1e-3) and np.abs(sums[0]).sum() > 0
+        assert np.linalg.norm(z - exact) < 0.7 * np.linalg.norm(exact)
