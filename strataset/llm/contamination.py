@@ -3,8 +3,8 @@
 Benchmark items are cut into passages of at most WINDOW words. Over all documents:
 document frequencies of the benchmark's terms are counted in windows of that size; all
 windows, with the benchmark's passages, form a TF-IDF matrix, whose leading right
-singular vectors come from one distributed pass of a randomised (Nystrom) sketch, summed
-in a tree. Then every window of every text, STRIDE words apart, meets every passage by
+singular vectors come from a randomised (Nystrom) sketch, made in the pass that counts and
+summed in a tree. Then every window of every text, STRIDE words apart, meets every passage by
 cosine in that space; no window is passed over by its words. A pair counts only after a
 longest-common-subsequence check and, where that is not near complete, a check that the
 item's answer (its last sentence) is told nearby.
@@ -22,6 +22,7 @@ columns are ignored.
 from __future__ import annotations
 
 import re
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -45,28 +46,19 @@ def words_of(text: str | None) -> list[str]:
     return [b for w in (text or "").lower().split() if (b := w.strip(MARKS))]
 
 
-class Numbers(dict):
-    """Term number of a word as written, -1 for words that no item has; remembers at most MEMO words beyond the terms."""
-
-    MEMO = 500_000
-
-    def __init__(self, terms: dict[str, int]):
-        super().__init__(terms)
-        self.terms = terms
-
-    def __missing__(self, word: str) -> int:
-        if len(self) > len(self.terms) + self.MEMO:
-            self.clear()
-            self.update(self.terms)
-        n = self[word] = self.terms.get(word.strip(MARKS), -1)
-        return n
+ENDS = frozenset(MARKS)
 
 
 def numbers(text: str | None, terms: dict[str, int]) -> np.ndarray:
-    """Term number of each word, -1 for words that no item has. terms: a dictionary, or Numbers of one for many texts."""
+    """Term number of each word, -1 for words that no item has; marks at a word's ends are not its own."""
     words = (text or "").lower().split()
-    known = terms if isinstance(terms, Numbers) else Numbers(terms)
-    return np.fromiter(map(known.__getitem__, words), np.int32, len(words))
+    get = terms.get
+    ids = np.fromiter(map(get, words, repeat(-1)), np.int32, len(words))
+    for i in np.flatnonzero(ids < 0).tolist():
+        w = words[i]
+        if w[-1] in ENDS or w[0] in ENDS:
+            ids[i] = get(w.strip(MARKS), -1)
+    return ids
 
 
 def passages_of(words: list, width: int = WINDOW) -> list[list]:
@@ -115,22 +107,6 @@ class Items:
             self.answers[item_id] = [self.terms[w] for w in words_of(sentences[-1]) if w in self.terms] if sentences else []
 
 
-def document_frequencies(terms: dict[str, int]):
-    def run(batches):
-        df, total, known = np.zeros(len(terms), np.int64), 0, Numbers(terms)
-        for b in batches:
-            for text in b.column(0).to_pylist():
-                ids = numbers(text, known)
-                at = np.flatnonzero(ids >= 0)
-                seen = np.unique((at // WINDOW).astype(np.int64) * len(terms) + ids[at])
-                df += np.bincount(seen % len(terms), minlength=len(terms))
-                total += -(-len(ids) // WINDOW)
-        at = np.flatnonzero(df)
-        yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1).astype(np.int32)), pa.array(np.append(df[at], total))], names=["term", "df"])
-
-    return run
-
-
 def rows_of(windows: list[np.ndarray], idf: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """TF-IDF rows of unit length as (row, term, value); terms may repeat within a row and add up."""
     sizes = [len(w) for w in windows]
@@ -167,8 +143,12 @@ def test_matrix(n_terms: int) -> np.ndarray:
     return np.random.default_rng(11).standard_normal((n_terms, min(n_terms, RANK + OVER)))
 
 
-def sketch(terms: dict[str, int], idf: np.ndarray, chunk: int = 1 << 16):
-    """(text) -> partial sums of A'A times the test matrix over all windows, as rows of TERMS_PER_ROW terms.
+PARTS = "block int, salt int, z binary, df binary"
+
+
+def observe(terms: dict[str, int], chunk: int = 1 << 16):
+    """(text) -> PARTS, for each TERMS_PER_ROW terms: in how many windows they are, and partial sums of the windows' Gram
+    matrix of term counts times the test matrix; block -1 has the number of windows.
 
     A task adds its windows, each with a random sign, into ROWS rows: the Gram matrix of these rows is
     that of the windows in the mean, whatever their number, and is multiplied once.
@@ -177,30 +157,32 @@ def sketch(terms: dict[str, int], idf: np.ndarray, chunk: int = 1 << 16):
     def run(batches):
         from pyspark import TaskContext
 
-        task = TaskContext.get().partitionId()
-        rng, known, weight = np.random.default_rng((17, task)), Numbers(terms), idf.astype(np.float32)
-        rows = np.zeros(ROWS * len(idf), np.float32)
+        task, width = TaskContext.get().partitionId(), len(terms)
+        rng = np.random.default_rng((17, task))
+        rows, df, total = np.zeros(ROWS * width, np.float32), np.zeros(width, np.int64), 0
         held: list[tuple[np.ndarray, np.ndarray]] = []
         size = n = 0
 
         def flush():
-            nonlocal size, n
+            nonlocal size, n, total, df
             if size:
                 term, window = np.concatenate([h[0] for h in held]).astype(np.int64), np.concatenate([h[1] for h in held])
-                value = weight[term]
-                norm = np.sqrt(np.bincount(window, value * value, minlength=n))
-                signed = rng.choice(np.array([-1.0, 1.0]), n) / np.maximum(norm, 1e-12)
-                place = rng.integers(ROWS, size=n)[window] * len(idf) + term
-                order = np.argsort(place)
-                at = place[order]
+                cell, count = np.unique(window * width + term, return_counts=True)
+                term, window = cell % width, cell // width
+                df += np.bincount(term, minlength=width)
+                signed = rng.choice(np.array([-1.0, 1.0]), n)[window] * count
+                at = rng.integers(ROWS, size=n)[window] * width + term
+                order = np.argsort(at)
+                at = at[order]
                 heads = np.concatenate(([0], np.flatnonzero(np.diff(at)) + 1))
-                rows[at[heads]] += np.add.reduceat((value * signed[window])[order], heads).astype(np.float32)
+                rows[at[heads]] += np.add.reduceat(signed[order], heads).astype(np.float32)
+            total += n
             held.clear()
             size = n = 0
 
         for b in batches:
             for text in b.column(0).to_pylist():
-                ids = numbers(text, known)
+                ids = numbers(text, terms)
                 for at in range(0, len(ids), chunk):
                     part = ids[at : at + chunk]
                     own = np.flatnonzero(part >= 0)
@@ -211,26 +193,44 @@ def sketch(terms: dict[str, int], idf: np.ndarray, chunk: int = 1 << 16):
                         flush()
         flush()
         rows = rows.reshape(ROWS, -1)
-        z = rows.T @ (rows @ test_matrix(len(idf)).astype(np.float32))
-        used = np.flatnonzero(np.add.reduceat(np.abs(z).sum(axis=1), np.arange(0, len(z), TERMS_PER_ROW)) > 0) * TERMS_PER_ROW
-        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array(np.full(len(used), task % SALT, np.int32)), pa.array([z[i : i + TERMS_PER_ROW].astype(np.float32).tobytes() for i in used], pa.binary())], names=["block", "salt", "z"])
+        z = (rows.T @ (rows @ test_matrix(width).astype(np.float32))).astype(np.float32)
+        used = [i for i in range(0, width, TERMS_PER_ROW) if df[i : i + TERMS_PER_ROW].any()]
+        blocks = [-1, *used]
+        counts = [np.array([total], np.int64).tobytes(), *[df[i : i + TERMS_PER_ROW].tobytes() for i in used]]
+        yield pa.RecordBatch.from_arrays([pa.array(blocks, pa.int32()), pa.array(np.full(len(blocks), task % SALT, np.int32)), pa.array([b"", *[z[i : i + TERMS_PER_ROW].tobytes() for i in used]], pa.binary()), pa.array(counts, pa.binary())], names=["block", "salt", "z", "df"])
 
     return run
 
 
 def add_up(pdf):
     """Sums in place, in double precision, to one row."""
-    total = None
-    for z in pdf["z"]:
-        part = np.frombuffer(z, np.float32)
-        total = part.astype(np.float64) if total is None else np.add(total, part, out=total)
-    return pdf.head(1).assign(z=[total.astype(np.float32).tobytes()])
+    out = {}
+    for name, kind, wide in (("z", np.float32, np.float64), ("df", np.int64, np.int64)):
+        total = None
+        for data in pdf[name]:
+            part = np.frombuffer(data, kind)
+            total = part.astype(wide) if total is None else np.add(total, part, out=total)
+        out[name] = [total.astype(kind).tobytes()]
+    return pdf.head(1).assign(**out)
 
 
 def summed(parts: DataFrame) -> DataFrame:
-    """(block, z): tasks are summed in SALT groups first, so that no group of rows grows with the number of tasks alone."""
-    first = parts.groupBy("block", "salt").applyInPandas(add_up, "block int, salt int, z binary")
-    return first.groupBy("block").applyInPandas(add_up, "block int, salt int, z binary").select("block", "z")
+    """PARTS by block: tasks are summed in SALT groups first, so that no group of rows grows with the number of tasks alone."""
+    return parts.groupBy("block", "salt").applyInPandas(add_up, PARTS).groupBy("block").applyInPandas(add_up, PARTS)
+
+
+def totals(docs: DataFrame, terms: dict[str, int]) -> tuple[np.ndarray, np.ndarray, int]:
+    """(Gram matrix of counts times the test matrix, windows of each term, windows) over all texts."""
+    omega = test_matrix(len(terms))
+    z, df, n = np.zeros_like(omega), np.zeros(len(terms)), 0
+    for block, _, data, counts in summed(docs.select("text").mapInArrow(observe(terms), PARTS)).collect():  # terms x rank
+        counts = np.frombuffer(counts, np.int64)
+        if block < 0:
+            n = int(counts[0])
+        else:
+            df[block : block + len(counts)] = counts
+            z[block : block + len(counts)] = np.frombuffer(data, np.float32).reshape(-1, omega.shape[1])
+    return z, df, n
 
 
 def singular_vectors(z: np.ndarray, omega: np.ndarray) -> np.ndarray:
@@ -249,14 +249,21 @@ def unit(x: np.ndarray) -> np.ndarray:
 
 
 def projected(ids: np.ndarray, right: np.ndarray) -> np.ndarray:
-    """Windows of ids, STRIDE words apart, in the latent space; the last row of right is for words that no item has."""
+    """Windows of ids, STRIDE words apart, in the latent space; right has a row for each term."""
     m = max(1, -(-len(ids) // STRIDE))
-    known = np.where(ids < 0, len(right) - 1, ids)
-    whole = np.concatenate((known, np.full(m * STRIDE - len(ids), len(right) - 1, known.dtype)))
-    x = np.take(right, whole, axis=0, mode="clip").reshape(m, STRIDE, -1).sum(axis=1)
-    sums = np.concatenate((np.zeros((1, x.shape[1]), x.dtype), np.cumsum(x, axis=0, dtype=x.dtype)))
-    n = max(1, m - WINDOW // STRIDE + 1)
-    return sums[np.minimum(np.arange(n) + WINDOW // STRIDE, m)] - sums[np.arange(n)]
+    x = np.zeros((m, right.shape[1]), right.dtype)
+    known = np.flatnonzero(ids >= 0)
+    if len(known):
+        block = known // STRIDE
+        heads = np.concatenate(([0], np.flatnonzero(np.diff(block)) + 1))
+        x[block[heads]] = np.add.reduceat(np.take(right, ids[known], axis=0), heads, axis=0)
+    n, out = max(1, m - WINDOW // STRIDE + 1), None
+    for i in range(WINDOW // STRIDE):
+        part = x[i : i + n]
+        out = part.copy() if out is None else out
+        if i:
+            out[: len(part)] += part
+    return out
 
 
 class Runs:
@@ -293,23 +300,25 @@ def matcher(items: Items, idf: np.ndarray, basis: np.ndarray, cosine: float, sha
     """(doc_id, text) -> HITS of a batch, each document's once an item."""
 
     def run(batches):
-        right = np.vstack((basis * idf[:, None], np.zeros((1, basis.shape[1])))).astype(np.float32)
+        right = (basis * idf[:, None]).astype(np.float32)
         targets = unit(times(rows_of([np.array(p) for _, p in items.passages], idf), basis, len(items.passages))).astype(np.float32).T
         masks = [masks_of(p) for _, p in items.passages]
         told_masks = {i: masks_of(a) for i, a in items.answers.items()}
-        runs, known = Runs(items.short), Numbers(items.terms)
+        runs = Runs(items.short)
         for b in batches:
             best: dict[tuple[int, int], tuple[float, float, float]] = {}
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                ids = numbers(text, known)
+                ids = numbers(text, items.terms)
                 for short in runs.found(ids):
                     for item in items.short[short]:
                         best[doc_id, item] = (1.0, 1.0, 1.0)
                 if not items.passages:
                     continue
                 for at in range(0, max(1, len(ids) - WINDOW + STRIDE), SLICE):
-                    near = unit(projected(ids[at : at + SLICE + WINDOW - STRIDE], right)) @ targets
-                    for i, j in zip(*np.nonzero(near >= cosine), strict=True):
+                    x = projected(ids[at : at + SLICE + WINDOW - STRIDE], right)
+                    norm = np.maximum(np.sqrt(np.einsum("ij,ij->i", x, x)), 1e-12)
+                    near = x @ targets
+                    for i, j in zip(*np.nonzero(near >= (cosine * norm)[:, None]), strict=True):
                         item, passage = items.passages[j]
                         was = best.get((doc_id, item), (0.0, 0.0, 0.0))
                         if was[0] >= sure:
@@ -321,7 +330,7 @@ def matcher(items: Items, idf: np.ndarray, basis: np.ndarray, cosine: float, sha
                         answer = items.answers[item]
                         told = lcs(answer, ids[max(0, start - MARGIN) : start + WINDOW + MARGIN].tolist(), told_masks[item]) / len(answer) if answer else 1.0
                         if got >= sure or told >= told_least:
-                            best[doc_id, item] = (got, told, float(near[i, j]))
+                            best[doc_id, item] = (got, told, float(near[i, j] / norm[i]))
             rows = [(d, i, c, s, a) for (d, i), (s, a, c) in best.items()]
             yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()))], names=["doc_id", "item_id", "cosine", "lcs_share", "answer_share"])
 
@@ -330,19 +339,10 @@ def matcher(items: Items, idf: np.ndarray, basis: np.ndarray, cosine: float, sha
 
 def search(docs: DataFrame, items: Items, cosine: float, share: float, sure: float, told: float) -> DataFrame:
     spark = docs.sparkSession
-    terms = items.terms
-    counts = {r[0]: r[1] for r in docs.select("text").mapInArrow(document_frequencies(terms), "term int, df long").groupBy("term").agg(F.sum("df")).collect()}  # a row per benchmark term
-    n = counts.pop(-1, 0)
-    df = np.zeros(len(terms))
-    for t, c in counts.items():
-        df[t] = c
+    z, df, n = totals(docs, items.terms)
     idf = np.log((1 + n + len(items.passages)) / (1 + df)) + 0.01
-    omega = test_matrix(len(terms))
-    z = np.zeros_like(omega)
-    if items.passages:
-        for block, data in summed(docs.select("text").mapInArrow(sketch(terms, idf), "block int, salt int, z binary")).collect():  # terms x rank
-            rows = np.frombuffer(data, np.float32).reshape(-1, omega.shape[1])
-            z[block : block + len(rows)] = rows
+    # G is the Gram matrix of counts and D has the idf: D G D is that of TF-IDF rows, and D G times the test matrix is its product with the test matrix over D
+    z, omega = z * idf[:, None], test_matrix(len(items.terms)) / idf[:, None]
     own = gram_times(rows_of([np.array(p) for _, p in items.passages], idf), omega, len(items.passages))
     z += own * max(1.0, np.linalg.norm(z) / max(1e-12, np.linalg.norm(own)))  # the benchmark's passages weigh as much as all windows
     shared = spark.sparkContext.broadcast((items, idf, singular_vectors(z, omega)))  # bounded by BLOCK_BYTES of items

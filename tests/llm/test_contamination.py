@@ -112,20 +112,15 @@ def test_blocks_of_items_and_empty_tables(spark, small, monkeypatch):
 
 
 def test_sketches_add_up_to_the_gram_matrix(spark, small):
-    """In one task and in seven the sum is near A'A times the test matrix, made from all windows at once."""
+    """In one task and in seven: counts are exact, and the sum is near A'A times the test matrix, made from all windows at once."""
     texts, rows = small
     items = c.Items([x for x in rows if x[1]])
-    idf = np.linspace(1, 2, len(items.terms))
     windows = [w[w >= 0] for t in texts for ids in [c.numbers(t, items.terms)] for w in [ids[at : at + c.WINDOW] for at in range(0, len(ids), c.WINDOW)]]
-    a = np.zeros((len(windows), len(idf)))
+    a = np.zeros((len(windows), len(items.terms)))
     for row, w in zip(a, windows, strict=True):
-        np.add.at(row, w, idf[w])
-        row /= max(1e-12, np.sqrt((idf[w] ** 2).sum()))
-    exact = a.T @ (a @ c.test_matrix(len(idf)))
+        np.add.at(row, w, 1)
+    exact = a.T @ (a @ c.test_matrix(len(items.terms)))
     for tasks in (1, 7):
-        docs = spark.createDataFrame([(t,) for t in texts], "text string").repartition(tasks)
-        z = np.zeros(exact.shape)
-        for block, data in c.summed(docs.mapInArrow(c.sketch(items.terms, idf, 200), "block int, salt int, z binary")).collect():
-            part = np.frombuffer(data, np.float32).reshape(-1, z.shape[1])
-            z[block : block + len(part)] = part
+        z, df, n = c.totals(spark.createDataFrame([(t,) for t in texts], "text string").repartition(tasks), items.terms)
+        assert n == len(windows) and np.array_equal(df, (a > 0).sum(axis=0))
         assert np.linalg.norm(z - exact) < 0.7 * np.linalg.norm(exact)
