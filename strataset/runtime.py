@@ -85,5 +85,30 @@ def measure(df: DataFrame) -> tuple[int, int]:
     return tuple(x or 0 for x in df.select(F.count(F.lit(1)), F.sum(width)).first())
 
 
+def release() -> None:
+    """Give a Python worker's unused memory back: workers are kept, and so would be the most that any of their tasks took."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def trimmed(run):
+    """A mapInArrow function that releases its worker's unused memory when a task ends."""
+
+    def whole(batches):
+        yield from run(batches)
+        release()
+
+    return whole
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
