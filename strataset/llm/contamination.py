@@ -223,7 +223,7 @@ def totals(docs: DataFrame, terms: dict[str, int]) -> tuple[np.ndarray, np.ndarr
     """(Gram matrix of counts times the test matrix, windows of each term, windows) over all texts."""
     omega = test_matrix(len(terms))
     z, df, n = np.zeros_like(omega), np.zeros(len(terms)), 0
-    for block, _, data, counts in summed(docs.select("text").mapInArrow(observe(terms), PARTS)).collect():  # terms x rank
+    for block, _, data, counts in summed(docs.select("text").mapInArrow(runtime.trimmed(observe(terms)), PARTS)).collect():  # terms x rank
         counts = np.frombuffer(counts, np.int64)
         if block < 0:
             n = int(counts[0])
@@ -350,7 +350,7 @@ def search(docs: DataFrame, items: Items, cosine: float, share: float, sure: flo
     def run(batches):
         yield from matcher(*shared.value, cosine, share, sure, told)(batches)
 
-    hits = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL").mapInArrow(run, HITS)
+    hits = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL").mapInArrow(runtime.trimmed(run), HITS)
     return runtime.stage(hits.groupBy("doc_id", "item_id").agg(F.max("cosine").alias("cosine"), F.max("lcs_share").alias("lcs_share"), F.max("answer_share").alias("answer_share")), "hits")[0]
 
 

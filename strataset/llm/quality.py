@@ -116,14 +116,14 @@ def posterior(model: dict, x: np.ndarray) -> np.ndarray:
 
 def train(known: DataFrame, shrink: float = 0.1) -> dict:
     """The model of (y, fold, statistics): densities of all rows, the temper by rows that did not make its densities."""
-    parts = known.mapInArrow(moments, "c int, judging boolean, m array<double>")
+    parts = known.mapInArrow(runtime.trimmed(moments), "c int, judging boolean, m array<double>")
     summed = parts.groupBy("c", "judging").agg(*[F.sum(F.col("m")[i]).alias(f"s{i}") for i in range((D + 1) ** 2)]).collect()  # four rows
     part = {(r[0], r[1]): np.array([v or 0.0 for v in r[2:]]).reshape(D + 1, D + 1) for r in summed}
     zero = np.zeros((D + 1, D + 1))
     model = fit({c: part.get((c, False), zero) + part.get((c, True), zero) for c in (0, 1)}, shrink)
     other = fit({c: part.get((c, False), zero) for c in (0, 1)}, shrink)
     if "chol" in model and "chol" in other:
-        judged = {r[0]: r[1] for r in known.where("fold = 0").mapInArrow(losses(other), "i int, loss double").groupBy("i").agg(F.sum("loss")).collect()}  # a row per temper
+        judged = {r[0]: r[1] for r in known.where("fold = 0").mapInArrow(runtime.trimmed(losses(other)), "i int, loss double").groupBy("i").agg(F.sum("loss")).collect()}  # a row per temper
         if judged:
             model["temper"] = TEMPERS[min(judged, key=lambda i: (judged[i], i))]
     return model
@@ -132,7 +132,7 @@ def train(known: DataFrame, shrink: float = 0.1) -> dict:
 def score(docs: DataFrame, labels: DataFrame, held_out: Column, cut: float = 0.3, shrink: float = 0.1) -> DataFrame:
     """doc_id, held_out, score, predicted for every row; labels (doc_id, quality) of rows that held_out leaves are learnt."""
     spark = docs.sparkSession
-    staged, _ = runtime.stage(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(features, "doc_id long, " + ", ".join(f"`{c}` double" for c in NAMES)), "statistics")
+    staged, _ = runtime.stage(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(runtime.trimmed(features), "doc_id long, " + ", ".join(f"`{c}` double" for c in NAMES)), "statistics")
     marks = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("y")).where("doc_id IS NOT NULL AND y IN (0, 1)").where(~F.coalesce(held_out, F.lit(True)))
     known, known_path = runtime.stage(staged.join(marks, "doc_id").select("y", F.pmod(F.xxhash64("doc_id", F.lit("fold")), F.lit(FOLDS)).alias("fold"), *NAMES), "known")
     model = train(known, shrink)
@@ -143,4 +143,4 @@ def score(docs: DataFrame, labels: DataFrame, held_out: Column, cut: float = 0.3
             p = posterior(model, np.column_stack([b.column(i).to_numpy() for i in range(2, D + 2)]).reshape(-1, D))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(p), pa.array((p >= cut).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
 
-    return staged.select("doc_id", held_out.alias("held_out"), *NAMES).mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
+    return staged.select("doc_id", held_out.alias("held_out"), *NAMES).mapInArrow(runtime.trimmed(run), "doc_id long, held_out boolean, score double, predicted int")

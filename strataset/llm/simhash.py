@@ -63,7 +63,7 @@ def fingerprints(docs: DataFrame, words: int = 4, seed: int = 42) -> DataFrame:
             fps = np.array([fingerprint(t, words, seed) for t in b.column(1).to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps.view(np.int64))], names=["doc_id", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, fp long")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(runtime.trimmed(run), "doc_id long, fp long")
 
 
 def cells(batches):
@@ -195,16 +195,16 @@ def edges(distinct: DataFrame, distance: int = DISTANCE, cell: int = CELL) -> Da
     """
     spark = distinct.sparkSession
     n = runtime.shuffle_width(spark)
-    met, links = distinct.mapInArrow(cells, "key long, fp long"), None
+    met, links = distinct.mapInArrow(runtime.trimmed(cells), "key long, fp long"), None
     for level in range(LEVELS + 1):
         rows = met.repartition(n, "key").sortWithinPartitions("key", "fp")
-        out, _ = runtime.stage(rows.mapInArrow(linker(distance, cell if level < LEVELS else None), "a long, b long, key long").distinct(), "links")
+        out, _ = runtime.stage(rows.mapInArrow(runtime.trimmed(linker(distance, cell if level < LEVELS else None)), "a long, b long, key long").distinct(), "links")
         found = out.where("key IS NULL").select("a", "b")
         links = found if links is None else links.unionByName(found)
         crowd = out.where("key IS NOT NULL").select("key", F.col("b").alias("fp"))
         if level == LEVELS or crowd.isEmpty():
             break
-        met = crowd.mapInArrow(bands(level), "key long, fp long")
+        met = crowd.mapInArrow(runtime.trimmed(bands(level)), "key long, fp long")
     return links.distinct()
 
 

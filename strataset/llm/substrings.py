@@ -403,17 +403,17 @@ def deduplicate(docs: DataFrame, length: int = 100, gram: int = GRAM, units: int
     dealt.write.bucketBy(width, "doc_id").option("path", path).option("compression", "zstd").format("parquet").saveAsTable(table)
     texts = spark.table(table)
     spark.sql(f"DROP TABLE {table}")  # the name only: its files stay, and the plan has them
-    anchors = source.mapInArrow(find_anchors(length, gram), ANCHORS)
+    anchors = source.mapInArrow(runtime.trimmed(find_anchors(length, gram)), ANCHORS)
     deal = F.when(F.col("run") < 0, F.xxhash64("key", "doc_id", "run")).otherwise(F.col("key"))
-    shared = anchors.repartition(width, deal).sortWithinPartitions("key").mapInArrow(repeated, "key long, doc_id long, lo long, n int")
+    shared = anchors.repartition(width, deal).sortWithinPartitions("key").mapInArrow(runtime.trimmed(repeated), "key long, doc_id long, lo long, n int")
     runs = shared.groupBy("doc_id").agg(F.collect_list(F.struct("key", "lo", "n")).alias("runs"))  # at most one document's runs
-    parts = texts.join(runs.hint("shuffle_hash"), "doc_id").select("doc_id", "text", "runs").mapInArrow(cut_units(length), UNIT)
+    parts = texts.join(runs.hint("shuffle_hash"), "doc_id").select("doc_id", "text", "runs").mapInArrow(runtime.trimmed(cut_units(length)), UNIT)
     order = ["key", "unit", "doc_id", "lo"]
-    got, got_path = runtime.stage(parts.repartition(width, "key").sortWithinPartitions(*order).mapInArrow(expand(length, units), "doc_id long, a long, b long, unit binary"), "spans")
+    got, got_path = runtime.stage(parts.repartition(width, "key").sortWithinPartitions(*order).mapInArrow(runtime.trimmed(expand(length, units)), "doc_id long, a long, b long, unit binary"), "spans")
     spans = got.where("b IS NOT NULL").select("doc_id", "a", "b")
     crowd = got.where("b IS NULL").select("unit", "doc_id", F.col("a").alias("lo"))
     if not crowd.isEmpty():
-        windows = crowd.mapInArrow(single_windows(length), UNIT).repartition(width, "key").sortWithinPartitions(*order)
-        spans = spans.unionByName(windows.mapInArrow(expand(length, None), "doc_id long, a long, b long, unit binary").where("b IS NOT NULL").select("doc_id", "a", "b"))
+        windows = crowd.mapInArrow(runtime.trimmed(single_windows(length)), UNIT).repartition(width, "key").sortWithinPartitions(*order)
+        spans = spans.unionByName(windows.mapInArrow(runtime.trimmed(expand(length, None)), "doc_id long, a long, b long, unit binary").where("b IS NOT NULL").select("doc_id", "a", "b"))
     marks = spans.groupBy("doc_id").agg(F.collect_list(F.struct("a", "b")).alias("spans"))
-    return texts.join(marks.hint("shuffle_hash"), "doc_id", "left").select("doc_id", "text", "spans").mapInArrow(remove, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
+    return texts.join(marks.hint("shuffle_hash"), "doc_id", "left").select("doc_id", "text", "spans").mapInArrow(runtime.trimmed(remove), "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
