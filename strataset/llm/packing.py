@@ -33,7 +33,7 @@ from strataset import runtime
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 #: Word memo entries kept by one Python worker.
-MEMO_WORDS = 400_000
+MEMO_WORDS = 200_000
 
 
 def worker_cache() -> dict:
