@@ -158,8 +158,7 @@ on(lineitem)("fn_decimal", lambda x: x.select("l_orderkey", "l_linenumber", (ops
 # query forms
 register("equal_k_accuracy", lambda s, d: online.accuracy(synopses.localk(li(s, d, stratum=queries.strata(362, True)), SynopsisSpec(["stratum"], None, LI, 30, "sample", 7)), synopses.sizes(li(s, d, stratum=queries.strata(362, True)), SynopsisSpec(["stratum"], None, LI, 30, "sample", 7)), "l_quantity").select(F.col("gkey").cast("long").alias("stratum"), "got", F.round("se", 4).alias("se")),
          f"WITH b AS (SELECT *, {queries.strata_sql(362, True)} AS stratum, {H} AS h FROM lineitem), s AS (SELECT *, row_number() OVER (PARTITION BY stratum ORDER BY h, {', '.join(LI)}) AS r, count(*) OVER (PARTITION BY stratum) AS n FROM b) SELECT stratum, count(*) AS got, round(coalesce(stddev_samp(l_quantity), 0) / sqrt(count(*)) * sqrt(greatest(0.0, 1 - count(*) / any_value(n))), 4) AS se FROM s WHERE r <= 30 GROUP BY 1")
-OVERLAP = SynopsisSpec([F.array("lang", "source")], None, ["doc_id"], 10, "sample", 7, overlap=True)
-register("overlap_lang_source", lambda s, d: synopses.localk(table(s, d, "documents", ["doc_id", "lang", "source"]), OVERLAP).select("gkey", "doc_id", "rank"),
+register("overlap_lang_source", lambda s, d: synopses.localk(table(s, d, "documents", ["doc_id", "lang", "source"]), SynopsisSpec([F.array("lang", "source")], None, ["doc_id"], 10, "sample", 7, overlap=True)).select("gkey", "doc_id", "rank"),
          f"SELECT gkey, doc_id, cast(rank AS INTEGER) AS rank FROM (SELECT gkey, doc_id, row_number() OVER (PARTITION BY gkey ORDER BY h, doc_id) AS rank FROM (SELECT DISTINCT coalesce(unnest([lang, source]), chr(0)) AS gkey, doc_id, {weights.hash48_sql(['doc_id'], '7')} AS h FROM documents)) WHERE rank <= 10")
 
 
