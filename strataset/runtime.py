@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import sys
 import tempfile
+import types
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -100,10 +102,20 @@ def release() -> None:
         pass
 
 
-def trimmed(run):
-    """A mapInArrow function that releases its worker's unused memory when a task ends."""
+def worker_cache() -> dict:
+    """A dictionary that outlives a task in a reused Python worker."""
+    held = sys.modules.setdefault("_strataset_worker_cache", types.ModuleType("_strataset_worker_cache"))
+    return held.__dict__.setdefault("cache", {})
+
+
+def trimmed(run, keep: bool = False):
+    """A mapInArrow function that releases its worker's unused memory when a task ends. A worker's cache lives on only
+    while its tasks keep it, so a stage does not bear what earlier ones remembered."""
 
     def whole(batches):
+        if not keep and worker_cache():
+            worker_cache().clear()
+            release()
         yield from run(batches)
         release()
 
