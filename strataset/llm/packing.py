@@ -19,10 +19,9 @@ from __future__ import annotations
 
 import os
 import re
-import sys
-import types
 import zlib
 from collections.abc import Iterator
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -32,32 +31,42 @@ from pyspark.sql import functions as F
 from strataset import runtime
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
-#: Word memo entries kept by one Python worker.
-MEMO_WORDS = 400_000
-
-
-def worker_cache() -> dict:
-    """A dictionary that outlives a task in a reused Python worker."""
-    return sys.modules.setdefault("_strataset_worker_cache", types.ModuleType("_strataset_worker_cache")).__dict__
+#: Words kept by one Python worker.
+MEMO_WORDS = 600_000
+#: Characters of text, and words of a long text, that are looked up together.
+SLICE, SLICE_WORDS = 1 << 21, 1 << 18
+#: Rows of a batch that are taken out of it together.
+ROWS = 1024
 
 
 class Remembered:
-    """A bounded memo of two generations: what is met again moves to the young one, the old one is dropped when that is full."""
-
-    def __init__(self, most: int):
-        self.most, self.young, self.old = most, {}, {}
-
-    def missing(self, keys: set) -> list:
-        if len(self.young) > self.most:
-            self.young, self.old = {}, self.young
-        out = []
-        for k in keys.difference(self.young):
-            v = self.old.get(k)
-            if v is None:
-                out.append(k)
-            else:
-                self.young[k] = v
-        return out
+    """Words met and their ids, as rows of one table. When it holds more than `most` words it forgets them all."""
+
+    def __init__(self, most: int, learn):
+        self.most, self.learn = most, learn
+        self.forget()
+
+    def forget(self) -> None:
+        self.rows: dict[str, int] = {}
+        self.ids, self.starts = np.zeros(0, "<u4"), np.zeros(1, np.int64)
+
+    def ids_of(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all words in order, and where each word's end."""
+        if len(self.rows) > self.most:
+            self.forget()
+        at = np.fromiter(map(self.rows.get, words, repeat(-1)), np.int64, len(words))
+        unknown = np.flatnonzero(at < 0).tolist()
+        if unknown:
+            new = list({words[i] for i in unknown})
+            data = self.learn(new)
+            self.rows.update(zip(new, range(len(self.starts) - 1, len(self.starts) - 1 + len(new)), strict=True))
+            self.starts = np.concatenate((self.starts, self.starts[-1] + np.cumsum(np.fromiter(map(len, data), np.int64, len(data)) // 4)))
+            self.ids = np.concatenate((self.ids, np.frombuffer(b"".join(data), "<u4")))
+            at[unknown] = [self.rows[words[i]] for i in unknown]
+        first = self.starts[at]
+        sizes = self.starts[at + 1] - first
+        ends = np.cumsum(sizes)
+        return self.ids[np.arange(ends[-1] if len(ends) else 0) + np.repeat(first - ends + sizes, sizes)], ends
 
 
 #: A word of plain Latin letters with a run of marks behind it is encoded as those two parts.
@@ -86,34 +95,32 @@ def by_words(tok) -> bool:
 
 
 def encoder(path: str):
-    """text -> little-endian uint32 ids. Words between white space are encoded once and remembered:
+    """texts -> little-endian uint32 ids of each. Words between white space are encoded once and remembered:
     the tokenizer drops white space before merging, so no id spans two of them."""
     from tokenizers import Tokenizer
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    cache = worker_cache()
-    if ("tok", path) not in cache:
-        cache["tok", path] = (Tokenizer.from_file(path), Remembered(MEMO_WORDS), Remembered(MEMO_WORDS))
-    tok, words_seen, parts_seen = cache["tok", path]
-    if ("words", path) not in cache:
-        cache["words", path] = by_words(tok)
-
-    ends_word = cache.get(("ends", path))
-    if ends_word is None:
-        names = {i: t for t, i in tok.get_vocab().items()}
-        ends_word = cache["ends", path] = np.array([names.get(i, "").endswith("</w>") for i in range(max(names) + 1)])
+    cache = runtime.worker_cache()
+    if ("encoder", path) not in cache:
+        cache["encoder", path] = made_encoder(Tokenizer.from_file(path))
+    return cache["encoder", path]
+
+
+def made_encoder(tok):
+    names = {i: t for t, i in tok.get_vocab().items()}
+    ends_word = np.array([names.get(i, "").endswith("</w>") for i in range(max(names) + 1)])
 
     def ids_of(texts: list[str]) -> list[bytes]:
         out = []
-        for at in range(0, len(texts), 20_000):
-            out += [np.array(e.ids, "<u4").tobytes() for e in tok.encode_batch_fast(texts[at : at + 20_000], add_special_tokens=False)]
+        for at in range(0, len(texts), 5_000):
+            out += [np.array(e.ids, "<u4").tobytes() for e in tok.encode_batch_fast(texts[at : at + 5_000], add_special_tokens=False)]
         return out
 
     def ids_of_parts(parts: list[str]) -> list[bytes]:
         """Each part is one word to the tokenizer, so its ids are those up to the next id that ends a word."""
         out = []
-        for at in range(0, len(parts), 50_000):
-            some = parts[at : at + 50_000]
+        for at in range(0, len(parts), 10_000):
+            some = parts[at : at + 10_000]
             ids = np.array(tok.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
             ends = (4 * np.flatnonzero(ends_word[ids]) + 4).tolist()
             if len(ends) != len(some):
@@ -123,33 +130,62 @@ def encoder(path: str):
             out += [data[a:b] for a, b in zip([0, *ends], ends, strict=False)]
         return out
 
-    def learn(words: list[str]) -> None:
-        split = {w: (m[1].lower(), m[2]) for w in words if (m := PLAIN.fullmatch(w))}
-        new = parts_seen.missing({x for pair in split.values() for x in pair})
-        marks = [x for x in new if not x or not x.isalpha()]
-        letters = [x for x in new if x and x.isalpha()]
-        parts_seen.young.update(zip(marks, ids_of(marks), strict=True))
-        parts_seen.young.update(zip(letters, ids_of_parts(letters), strict=True))
-        parts = parts_seen.young
-        words_seen.young.update((w, parts[a] + parts[b]) for w, (a, b) in split.items())
-        rest = [w for w in words if w not in split]
-        words_seen.young.update(zip(rest, ids_of(rest), strict=True))
+    def learn(words: list[str]) -> list[bytes]:
+        heads, tails = [], []  # of each word its letters and the marks behind them; None where it is not so
+        for w in words:
+            if w.isascii() and w.isalpha():
+                heads.append(w.lower())
+                tails.append("")
+            elif m := PLAIN.fullmatch(w):
+                heads.append(m[1].lower())
+                tails.append(m[2])
+            else:
+                heads.append(None)
+                tails.append(w)
+        letters, marks = list(set(heads) - {None}), list(set(tails))
+        known = dict(zip(letters, ids_of_parts(letters), strict=True))
+        known[None] = b""
+        ends = dict(zip(marks, ids_of(marks), strict=True))
+        return [known[h] + ends[t] for h, t in zip(heads, tails, strict=True)]
+
+    memo = Remembered(MEMO_WORDS, learn) if by_words(tok) else None
+
+    def slices(texts: list[str]) -> Iterator[list[str]]:
+        some, size = [], 0
+        for text in texts:
+            if some and size + len(text) > SLICE:
+                yield some
+                some, size = [], 0
+            some.append(text)
+            size += len(text)
+        yield some
+
+    def ids_of_long(text: str) -> bytes:
+        out, rest = [], [text]
+        while rest:
+            words = rest[0].split(None, SLICE_WORDS)
+            rest = [words.pop()] if len(words) > SLICE_WORDS else []
+            out.append(memo.ids_of(words)[0].tobytes())
+        return b"".join(out)
 
     def encode_all(texts: list[str]) -> Iterator[bytes]:
-        if not cache["words", path]:
-            for text in texts:
-                yield ids_of([text])[0]
-            return
-        for text in texts:
-            if "\x1c" in text or "\x1d" in text or "\x1e" in text or "\x1f" in text:
-                # str.split would cut at these, the tokenizer does not
-                yield ids_of([text])[0]
+        for some in slices(texts):
+            # str.split would cut at these marks, the tokenizer does not
+            apart = [memo is None or "\x1c" in t or "\x1d" in t or "\x1e" in t or "\x1f" in t for t in some]
+            if len(some) == 1 and not apart[0] and len(some[0]) > SLICE:
+                yield ids_of_long(some[0])
                 continue
-            words = text.split()
-            new = words_seen.missing(set(words))
-            if new:
-                learn(new)
-            yield b"".join(map(words_seen.young.__getitem__, words))
+            words = [[] if a else t.split() for t, a in zip(some, apart, strict=True)]
+            ids, ends = memo.ids_of([w for ws in words for w in ws]) if memo else (None, None)
+            upto = np.cumsum([len(ws) for ws in words])
+            lo = 0
+            for text, a, n in zip(some, apart, upto.tolist(), strict=True):
+                if a:
+                    yield ids_of([text])[0]
+                else:
+                    hi = int(ends[n - 1]) if n else 0
+                    yield ids[lo:hi].tobytes()
+                    lo = hi
 
     return encode_all
 
@@ -163,15 +199,17 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id: int =
         encode_all = encoder(tokenizer)
         for b in batches:
             out: list[list] = [[], [], [], [], []]
-            for doc_id, ids in zip(b.column(0).to_pylist(), encode_all([t or "" for t in b.column(1).to_pylist()]), strict=True):
-                ids += end
-                for piece, at in enumerate(range(0, len(ids), step)):
-                    part = ids[at : at + step]
-                    for col, v in zip(out, (doc_id, piece, at // 4, len(part) // 4, zlib.crc32(part)), strict=True):
-                        col.append(v)
+            for first in range(0, b.num_rows, ROWS):
+                ids_and_texts = b.slice(first, ROWS)
+                for doc_id, ids in zip(ids_and_texts.column(0).to_pylist(), encode_all([t or "" for t in ids_and_texts.column(1).to_pylist()]), strict=True):
+                    ids += end
+                    for piece, at in enumerate(range(0, len(ids), step)):
+                        part = ids[at : at + step]
+                        for col, v in zip(out, (doc_id, piece, at // 4, len(part) // 4, zlib.crc32(part)), strict=True):
+                            col.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(runtime.trimmed(cut), PIECES)
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(runtime.trimmed(cut, keep=True), PIECES)
 
 
 def plan(counts: dict[int, int], capacity: int) -> list[tuple[tuple[int, ...], int]]:
