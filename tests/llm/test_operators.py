@@ -479,3 +479,54 @@ def test_near_dedup_takes_similarity_on_five_word_shingles(spark):
     assert [r.text for r in got if r.doc_id is None] == ["a text of its own"]
     _, old = brute_components(rows)
     assert {i for i, x in enumerate(old) if i == x} != want
+
+
+def test_first_shingles_and_parities_rule_out_no_similar_pair():
+    """Any order of shingles: similar sets share a key, and the bound by parities never exceeds what two sets have apart."""
+    from strataset.llm import resemblance
+
+    r, met = random.Random(12), 0
+    for _ in range(2000):
+        n = r.choice([1, 2, 4, 5, 9, 10, 33, 100, 400])
+        a = [r.getrandbits(64) for _ in range(n)]
+        b = r.sample(a, r.randrange(n * 3 // 4, n + 1)) + [r.getrandbits(64) for _ in range(r.randrange(n // 5 + 1))]
+        frequent = np.array(sorted(r.sample(a, n // 2)), np.uint64)
+        rank = np.array(r.sample(range(1, n + 1), n // 2), np.int64)
+        a, b = (np.array(sorted(x, key=lambda _: r.random()), np.uint64) for x in (a, b))
+        x, y = resemblance.parities(a), resemblance.parities(b)
+        size = min(len(x), len(y))
+        least = (resemblance.folded(x, size) ^ resemblance.folded(y, size)).bit_count()
+        assert least <= len(set(a.tolist()) ^ set(b.tolist()))
+        if len(b) and resemblance.similarity(a, b) >= 0.8:
+            met += 1
+            assert least <= resemblance.most_apart(0.8) * (len(a) + len(b))
+            assert set(resemblance.keys_of(a, frequent, rank)) & set(resemblance.keys_of(b, frequent, rank))
+    assert met > 300
+
+
+@pytest.mark.parametrize("block", [2048, 40])
+def test_near_dedup_joins_pairs_in_crowds_of_texts_below_the_similarity(spark, monkeypatch, block):
+    """400 pairs of similarity 0.8 or more, each text of which also meets 798 others at about 0.7: no hub stands for all of them."""
+    import corpus_pipeline
+    from strataset.llm import resemblance
+
+    monkeypatch.setattr(resemblance, "BLOCK", block)
+    r = random.Random(21)
+    base = [f"w{i}" for i in range(220)]
+    changed = lambda words, ats: [f"v{r.randrange(10**9)}" if at in ats else w for at, w in enumerate(words)]
+    rows = []
+    for i in range(400):
+        one = changed(base, {at + r.randrange(40) for at in range(0, 200, 50)})
+        rows += [" ".join(one), " ".join(changed(one, {r.randrange(20, 180) for _ in range(4)}))]
+    sets = [resemblance.shingles(t) for t in rows]
+    assert all(resemblance.similarity(sets[i], sets[i + 1]) >= 0.8 for i in range(0, 800, 2))
+    label = list(range(800))
+    plain = [set(x.tolist()) for x in sets]
+    for i in range(800):
+        for j in range(i):
+            if label[i] != label[j] and len(plain[i] & plain[j]) >= 0.8 * len(plain[i] | plain[j]):
+                low, high = sorted((label[i], label[j]))
+                label = [low if x == high else x for x in label]
+    want = {i for i, x in enumerate(label) if i == x}
+    assert len(want) > 300
+    assert {r.doc_id for r in corpus_pipeline.near_dedup(spark, docs_of(spark, rows), SF).collect()} == want
