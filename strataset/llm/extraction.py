@@ -22,11 +22,13 @@ rows each get a row; other columns are ignored; an empty table gives an empty re
 from __future__ import annotations
 
 import html as entities
+import math
 import re
 import zlib
 from collections import Counter
 from hashlib import blake2b
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -49,8 +51,6 @@ REPEATED = frozenset("p li dt dd tr td th option blockquote pre h2 h3 h4 h5 h6".
 NOISE = re.compile(r"(?:^|[\s_-])(?:ads?|advert\w*|sponsor\w*|nav\w*|menu\w*|sidebar|footer|header|masthead|cookies?|notices?|consent|popup|modal|comments?|disqus|repl(?:y|ies)|breadcrumbs?|newsletter)(?=$|[\s_-])", re.I)
 #: Words that content may carry too: the host's pages decide.
 WEAK = re.compile(r"(?:^|[\s_-])(?:banner|promo\w*|side|social|share|sharing|related|subscribe|login|search|widgets?)(?=$|[\s_-])", re.I)
-#: Children beyond this many pairs are matched label by label in their order, as a table of all pairs would be quadratic.
-WIDE = 40_000
 FLAG_NOISE, FLAG_ARTICLE, FLAG_MAIN, FLAG_WEAK = 1, 2, 4, 8
 #: A weak word counts where a slot's mean text is shorter than this, or half of it is links.
 SHORT = 80
@@ -188,78 +188,171 @@ def decode(tree: str) -> list[tuple[str, int, int]]:
     return [(label, int(p), int(code)) for p, code, label in (x.split("\x1f", 2) for x in tree.split("\x1e"))]
 
 
-def in_order(u: list[int], v: list[int], a, b) -> list[tuple[int, int]]:
-    """Children of wide nodes: each label's n-th with its n-th, where that keeps the order."""
-    places: dict[str, list[int]] = {}
-    for at, d in enumerate(v):
-        places.setdefault(b[d][0], []).append(at)
-    used, last, out = Counter(), -1, []
-    for c in u:
-        label = a[c][0]
-        rest = places.get(label, ())
-        n = used[label]
-        while n < len(rest) and rest[n] <= last:
-            n += 1
-        if n < len(rest):
-            last = rest[n]
-            out.append((c, v[last]))
-            used[label] = n + 1
+def classes(nodes, numbers: dict, common: set) -> list[int]:
+    """A number for each node's subtree: equal where labels, own codes that both trees have, and children are equal."""
+    kids: list[list[int]] = [[] for _ in nodes]
+    out = [0] * len(nodes)
+    for i in range(len(nodes) - 1, -1, -1):  # children come after their parents
+        label, p, code = nodes[i]
+        out[i] = numbers.setdefault((label, code if code in common else 0, tuple(reversed(kids[i]))), len(numbers))
+        if i:
+            kids[p].append(out[i])
     return out
 
 
+def row_after(above, g):
+    """A row of the table of best weights from that above it and the gains of one child with all others."""
+    if isinstance(above, np.ndarray):
+        return np.maximum.accumulate(np.concatenate(([0], np.maximum(above[1:], above[:-1] + g))))
+    row = [0]
+    for j, x in enumerate(g):
+        row.append(max(above[j + 1], row[j], above[j] + x))
+    return row
+
+
+def pairing(u: list[int], v: list[int], gains) -> tuple[list[tuple[int, int]], int]:
+    """Places of the pairs that match most weight in order, and that weight; gains(c) has c's gain with each of v.
+
+    Equal last and first children are each other's partner, which no other choice exceeds. Of the table between them every
+    step-th row is kept and the rows between are made again on the way back, so that memory grows less than the table.
+    """
+    found, low, m, n = [], 0, len(u), len(v)
+    while m and n and u[m - 1] == v[n - 1]:
+        m, n = m - 1, n - 1
+        found.append((m, n))
+    while low < min(m, n) and u[low] == v[low]:
+        found.append((low, low))
+        low += 1
+    weight = sum(int(gains(u[i])[j]) for i, j in found)
+    if low == min(m, n):
+        return found, weight
+    rows = m - low
+    step = math.isqrt(rows) + 1
+    # lists for short rows, arrays for long ones: the same numbers, in less time
+    row = [0] * (n - low + 1) if n - low < 64 else np.zeros(n - low + 1, np.int64)
+    kept = [row]
+    for i in range(rows):
+        row = row_after(row, gains(u[low + i])[low:n])
+        if (i + 1) % step == 0:
+            kept.append(row)
+    weight += int(row[-1])
+    i, j = rows, n - low
+    for block in range((rows - 1) // step, -1, -1):
+        start = block * step
+        if i <= start or not j:
+            continue
+        made = [kept[block]]
+        for at in range(start, i):
+            made.append(row_after(made[-1], gains(u[low + at])[low:n]))
+        while i > start and j:
+            g = gains(u[low + i - 1])[low + j - 1]
+            now, above = made[i - start], made[i - start - 1]
+            if g and now[j] == above[j - 1] + g:
+                found.append((low + i - 1, low + j - 1))
+                i, j = i - 1, j - 1
+            elif now[j] == above[j]:
+                i -= 1
+            else:
+                j -= 1
+    return found, weight
+
+
 def match(a, b) -> dict[int, int]:
     """Simple tree matching without recursion: which node of b each matched node of a has.
 
     Matched are nodes of equal label, in order, below matched parents, so that most weight is matched; a node weighs one,
-    and two where its own text is that of its partner.
+    and two where its own text is that of its partner. Equal subtrees are weighed once, and subtrees that have no text in
+    common as the same ones without texts, so a wide node costs the pairs of its different children.
     """
+    numbers: dict[tuple, int] = {}
+    common = {x[2] for x in a} & {x[2] for x in b} - {0}
+    class_a, class_b = classes(a, numbers, common), classes(b, numbers, common)
+    plain_of = dict(zip(class_a + class_b, classes(a, numbers, set()) + classes(b, numbers, set()), strict=True))
+    shapes = list(numbers)
+    held: list[frozenset] = []
+    for _, code, kids in shapes:  # children have lower numbers
+        held.append(frozenset({code} if code else ()).union(*[held[k] for k in kids]))
+    gain: dict[tuple[int, int], int] = {}
+
+    def plain(x):
+        return plain_of.get(x, x)
+
+    def key(x, y):
+        return (x, y) if not held[x].isdisjoint(held[y]) else (plain(x), plain(y))
+
+    def by_code(different):
+        places: dict[int, list[int]] = {}
+        for i, d in enumerate(different):
+            for code in held[d]:
+                places.setdefault(code, []).append(i)
+        return places
+
+    def alike(c, different, places):
+        """Places of those that have a text in common with c, and its label."""
+        return {i for code in held[c] for i in places.get(code, ()) if shapes[c][0] == shapes[different[i]][0]}
+
+    def needed(u, v):
+        """Pairs of classes whose gains the children u and v are matched by."""
+        different = sorted(set(v))
+        places, out = by_code(different), set()
+        for p in {plain(c) for c in u}:
+            out.update((p, q) for q in {plain(d) for d in different} if shapes[p][0] == shapes[q][0])
+        for c in set(u):
+            out.update((c, different[i]) for i in alike(c, different, places))
+        return [p for p in out if p not in gain]
+
+    def gains_with(v):
+        """For a child's class its gains with each of v."""
+        different = sorted(set(v))
+        places, plains = by_code(different), [plain(d) for d in different]
+        place = {d: i for i, d in enumerate(different)}
+        where, bases = [place[d] for d in v], {}
+        wide = np.array(where, np.int64) if len(v) >= 64 else None
+
+        def of(c):
+            p = plain(c)
+            base = bases.get(p)
+            if base is None:
+                with_plain = {q: gain[p, q] if shapes[p][0] == shapes[q][0] else 0 for q in set(plains)}
+                base = [with_plain[q] for q in plains]
+                base = bases[p] = base if wide is None else np.array(base, np.int64)
+            few = base.copy()
+            for i in alike(c, different, places):
+                few[i] = gain[c, different[i]]
+            return [few[i] for i in where] if wide is None else few[wide]
+
+        return of
+
+    def weigh(x, y):
+        stack = [key(x, y)]
+        while stack:
+            x, y = stack[-1]
+            if (x, y) in gain:
+                stack.pop()
+                continue
+            u, v = shapes[x][2], shapes[y][2]
+            own = 1 + (shapes[x][1] == shapes[y][1] != 0)
+            todo = needed(u, v) if u and v else ()
+            if todo:
+                stack.extend(todo)
+                continue
+            stack.pop()
+            gain[x, y] = own + (pairing(u, v, gains_with(v))[1] if u and v else 0)
+
     kids_a: list[list[int]] = [[] for _ in a]
     kids_b: list[list[int]] = [[] for _ in b]
     for kids, nodes in ((kids_a, a), (kids_b, b)):
         for i, node in enumerate(nodes[1:], 1):
             kids[node[1]].append(i)
-    gain: dict[tuple[int, int], int] = {}
-    pairs: dict[tuple[int, int], list[tuple[int, int]]] = {}
-    stack = [(0, 0)]
-    while stack:
-        x, y = stack[-1]
-        if (x, y) in gain:
-            stack.pop()
-            continue
-        u, v = kids_a[x], kids_b[y]
-        wide = len(u) * len(v) > WIDE
-        possible = in_order(u, v, a, b) if wide else [(c, d) for c in u for d in v if a[c][0] == b[d][0]]
-        todo = [p for p in possible if p not in gain]
-        if todo:
-            stack.extend(todo)
-            continue
-        stack.pop()
-        own = 1 + (a[x][2] == b[y][2] != 0)
-        if wide or len(u) == len(v) == 1:
-            pairs[x, y] = possible
-            gain[x, y] = own + sum(gain[p] for p in possible)
-            continue
-        best = [[0] * (len(v) + 1)]
-        for c in u:
-            above, row = best[-1], [0]
-            for j, d in enumerate(v):
-                row.append(max(above[j + 1], row[j], above[j] + gain.get((c, d), 0)))
-            best.append(row)
-        found, i, j = [], len(u), len(v)
-        while i and j:
-            g = gain.get((u[i - 1], v[j - 1]), 0)
-            if g and best[i][j] == best[i - 1][j - 1] + g:
-                found.append((u[i - 1], v[j - 1]))
-                i, j = i - 1, j - 1
-            elif best[i][j] == best[i - 1][j]:
-                i -= 1
-            else:
-                j -= 1
-        pairs[x, y], gain[x, y] = found, own + best[-1][-1]
+    weigh(class_a[0], class_b[0])
     out, queue = {}, [(0, 0)]
     for x, y in queue:
         out[x] = y
-        queue += pairs[x, y]
+        if kids_a[x] and kids_b[y]:
+            u, v = [class_a[c] for c in kids_a[x]], [class_b[d] for d in kids_b[y]]
+            for pair in needed(u, v):
+                weigh(*pair)
+            queue += sorted((kids_a[x][i], kids_b[y][j]) for i, j in pairing(u, v, gains_with(v))[0])
     return out
 
 

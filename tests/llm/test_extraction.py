@@ -61,6 +61,16 @@ def test_matching_weighs_as_much_as_brute_force():
         assert all(met[a[i][1]] == b[j][1] for i, j in met.items() if i)
 
 
+@pytest.mark.parametrize("n", [5, 70, 260])
+def test_wide_nodes_are_matched_like_narrow_ones(n):
+    """Children by turns of two labels, one of them put first on one side: all others still find theirs, at any width."""
+    kids = [("div" if i % 3 else "section", 0, 100 + i) for i in range(n)]
+    a, b = [("#", -1, 0), ("section", 0, 7), *kids], [("#", -1, 0), *kids, ("div", 0, 9)]
+    met = x.match(a, b)
+    assert sum(1 + (a[i][2] == b[j][2] != 0) for i, j in met.items()) >= 1 + 2 * n
+    assert all(met[i + 2] == i + 1 for i in range(n))
+
+
 PLAIN = "<html><body><div><p>The Daily Page</p><p>Est. 1900</p></div><div><h1>Head {0}</h1><p>First {0} here.</p>{1}<p>Last of {0}.</p></div><div><p>All rights kept by us</p></div></body></html>"
 
 
