@@ -36,11 +36,19 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     docs = docs.select(COLUMNS)
     keyed = docs.withColumn("node", resemblance.node(F.col("text")))
     labels = resemblance.near_copies(docs)
-    named = keyed.groupBy("node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "node")).alias("m"))
+    rows, _ = runtime.stage(keyed.groupBy("doc_id", "node").agg(F.count(F.lit(1)).alias("many")), "rows")
+    named = rows.groupBy("node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "node")).alias("m"))
     named, _ = runtime.stage(named.join(labels, "node", "left").select("m", F.coalesce("label", "node").alias("label")), "named")
     stay, _ = runtime.stage(named.groupBy("label").agg(F.min("m").alias("m")).select(F.col("m.doc_id").alias("stay_id"), F.col("m.node").alias("stay_node")), "stay")
-    kept = keyed.join(stay, F.col("doc_id").eqNullSafe(F.col("stay_id")) & (F.col("node") == F.col("stay_node")), "left_semi")
-    return kept.dropDuplicates(["doc_id", "node"]).select(COLUMNS)
+    # what goes and what comes twice is less than what stays: texts move only where these tables are large
+    stays = F.col("doc_id").eqNullSafe(F.col("stay_id")) & (F.col("node") == F.col("stay_node"))
+    gone, _ = runtime.sized_broadcast(rows.join(stay, stays, "left_anti").select(F.col("doc_id").alias("gone_id"), F.col("node").alias("gone_node")), "gone")
+    again, _ = runtime.sized_broadcast(rows.where("many > 1").join(stay, stays, "left_semi").select(F.col("doc_id").alias("again_id"), F.col("node").alias("again_node")), "again")
+    kept = keyed.join(gone, F.col("doc_id").eqNullSafe(F.col("gone_id")) & (F.col("node") == F.col("gone_node")), "left_anti")
+    if again.isEmpty():
+        return kept.select(COLUMNS)
+    repeated = F.col("doc_id").eqNullSafe(F.col("again_id")) & (F.col("node") == F.col("again_node"))
+    return kept.join(again, repeated, "left_anti").unionByName(kept.join(again, repeated, "left_semi").dropDuplicates(["doc_id", "node"])).select(COLUMNS)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
