@@ -288,6 +288,9 @@ def near_copies(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
     def labelled(rows: DataFrame) -> DataFrame:
         return rows.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
 
+    def joined(found: DataFrame) -> DataFrame:  # a known component is one link a text, however many were found in it
+        return labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b")).unionByName(found)
+
     texts = staged(docs.select(node(F.col("text")).alias("node"), "text").dropDuplicates(["node"]), "texts")
     sketches = staged(texts.mapInArrow(runtime.trimmed(sketcher(*order_of(texts), least)), "node long, size long, fp long, bits binary, keys array<long>"), "sketches")
     sizes = sketches.select("node", "size", "bits")
@@ -297,8 +300,7 @@ def near_copies(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
     crossed = edges(prints.select("fp")).join(left, F.col("a") == F.col("fp_a")).join(right, F.col("b") == F.col("fp_b")).where(bound(F.col("size_a"), F.col("size_b"))).select(*pair("node_a", "node_b"))
     same = sketches.select("fp", F.col("node").alias("own"), F.col("size").alias("n")).join(prints, "fp").where((F.col("own") != F.col("node")) & bound(F.col("n"), F.col("size"))).select(*pair("own", "node"))
     tried = staged(crossed.unionByName(same).distinct(), "pairs")
-    links = compared(tried)
-    labels = components(links)
+    labels = components(compared(tried))
     # first shingles: keys that more than one component shares
     keyed = labelled(sketches.select("node", "keys")).select(F.explode("keys").alias("key"), "node", "label")
     met = staged(keyed.repartition(n, "key").sortWithinPartitions("key").mapInArrow(runtime.trimmed(mixed), "key long, node long"), "met")
@@ -312,8 +314,8 @@ def near_copies(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
         found = compared(staged(possible(fresh), "pairs"))
         if found.isEmpty():
             break
-        tried, links = tried.unionByName(fresh), links.unionByName(found)
-        labels = components(links)
+        tried = tried.unionByName(fresh)
+        labels = components(joined(found))
     # the rest: every pair of a key that is in two components yet
     now = labelled(met)
     many = now.groupBy("key").agg(F.count(F.lit(1)).alias("many"), F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key", F.ceil(F.col("many") / BLOCK).alias("parts"))
@@ -323,6 +325,6 @@ def near_copies(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
     fresh = staged(rest.mapInArrow(runtime.trimmed(crosser(least)), "a long, b long").distinct().join(tried, ["a", "b"], "left_anti"), "fresh")
     found = compared(fresh)
     if not found.isEmpty():
-        labels = components(links.unionByName(found))
+        labels = components(joined(found))
     runtime.drop(spark, *gone)
     return labels

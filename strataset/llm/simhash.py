@@ -8,7 +8,7 @@ distance 1. The range join is therefore an equi-join: each distinct fingerprint
 visits the grid cells within 1 of either half. Meeting fingerprints are verified
 exactly. A cell's fingerprints give a spanning forest, never all pairs; a cell
 with more than CELL members is divided again by exact bands of the bits.
-Components come from label propagation with pointer jumping over staged tables.
+Components come from links that are contracted round by round over staged tables.
 
 Defined cases: null and empty texts have fingerprint zero and link like any
 other; equal texts share a fingerprint and are joined once; repeated rows each
@@ -209,21 +209,39 @@ def edges(distinct: DataFrame, distance: int = DISTANCE, cell: int = CELL) -> Da
 
 
 def components(links: DataFrame) -> DataFrame:
-    """(node, label): label is the least node of the component, for every node on a link."""
+    """(node, label): label is the least node of the component, for every node on a link.
+
+    In each round a node points at the least of itself and its neighbours, pointers are followed to their ends, and what
+    goes on is the links between different ends, each once. At most half of the nodes are ends, and the links inside a
+    dense group are walked in the first round only.
+    """
     spark = links.sparkSession
-    both, both_path = runtime.stage(links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "both")
-    labels, path = runtime.stage(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("a"), F.min("b")).alias("label")), "labels")
+    rest, rest_path = runtime.stage(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "rest")
+    labels, path = None, None
     while True:
-        near = both.join(labels, both.b == labels.node).groupBy("a").agg(F.min("label").alias("near"))
-        step = labels.join(near, labels.node == near.a).select("node", F.least("label", "near").alias("mid"), F.col("label").alias("was"))
-        jump = labels.select(F.col("node").alias("mid"), F.col("label").alias("far"))
-        step = step.join(jump, "mid").select("node", F.least("mid", "far").alias("label"), (F.least("mid", "far") < F.col("was")).alias("moved"))
-        new, new_path = runtime.stage(step, "labels")
-        moved = not new.where("moved").isEmpty()
-        runtime.drop(spark, path)
-        labels, path = new.select("node", "label"), new_path
-        if not moved:
-            runtime.drop(spark, both_path)
+        both = rest.unionByName(rest.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        up, up_path = runtime.stage(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("a"), F.min("b")).alias("label")), "up")
+        moved = True
+        while moved:
+            step = up.select("node", F.col("label").alias("mid")).join(up.select(F.col("node").alias("mid"), "label"), "mid")
+            new, new_path = runtime.stage(step.select("node", "label", (F.col("label") < F.col("mid")).alias("moved")), "up")
+            moved = not new.where("moved").isEmpty()
+            runtime.drop(spark, up_path)
+            up, up_path = new.select("node", "label"), new_path
+        left, right = (up.select(F.col("node").alias(x), F.col("label").alias(f"end_{x}")) for x in "ab")
+        across = rest.join(left, "a").join(right, "b").where("end_a <> end_b").select(F.least("end_a", "end_b").alias("a"), F.greatest("end_a", "end_b").alias("b"))
+        new, new_path = runtime.stage(across.distinct(), "rest")
+        runtime.drop(spark, rest_path)
+        rest, rest_path = new, new_path
+        if labels is None:
+            labels, path = up, up_path
+        else:
+            far = up.select(F.col("node").alias("label"), F.col("label").alias("far"))
+            new, new_path = runtime.stage(labels.join(far, "label", "left").select("node", F.coalesce("far", "label").alias("label")), "labels")
+            runtime.drop(spark, path, up_path)
+            labels, path = new, new_path
+        if rest.isEmpty():
+            runtime.drop(spark, rest_path)
             return labels
 
 

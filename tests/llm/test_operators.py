@@ -530,3 +530,70 @@ def test_near_dedup_joins_pairs_in_crowds_of_texts_below_the_similarity(spark, m
     want = {i for i, x in enumerate(label) if i == x}
     assert len(want) > 300
     assert {r.doc_id for r in corpus_pipeline.near_dedup(spark, docs_of(spark, rows), SF).collect()} == want
+
+
+def rows_joined(spark, job):
+    """The job's result, and the rows that all joins run by it made."""
+    store = spark._jsparkSession.sharedState().statusStore()
+    before = store.executionsCount()
+    out, rows = job(), 0
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    ran = store.executionsList(before, 10_000)
+    for i in range(ran.size()):
+        at = ran.apply(i).executionId()
+        nodes, metrics = store.planGraph(at).allNodes(), store.executionMetrics(at)
+        for node in (nodes.apply(j) for j in range(nodes.size())):
+            if "Join" in node.name():
+                for m in (node.metrics().apply(j) for j in range(node.metrics().size())):
+                    if m.name() == "number of output rows" and metrics.contains(m.accumulatorId()):
+                        rows += int(metrics.apply(m.accumulatorId()).replace(",", ""))
+    return out, rows
+
+
+def test_components_walk_the_links_of_dense_groups_once(spark):
+    """Eight groups of 40 nodes with all their pairs, hung on a path whose ids rise and fall; every link both ways and twice."""
+    r = random.Random(4)
+    ids = r.sample(range(-10**9, 10**9), 8 * 40 + 100)
+    dense = [(ids[40 * g + i], ids[40 * g + j]) for g in range(8) for i in range(40) for j in range(i)]
+    path = list(zip(ids[320:], ids[321:])) + [(ids[40 * g], ids[320 + 12 * g]) for g in range(7)]
+    ups = list(zip(range(2 * 10**9, 2 * 10**9 + 70), range(2 * 10**9 + 1, 2 * 10**9 + 71)))
+    rows = [x for a, b in dense + path + ups for x in ((a, b), (b, a), (a, b))]
+    links = spark.createDataFrame(rows, "a long, b long")
+    (got, made), first = rows_joined(spark, lambda: {x.node: x.label for x in simhash.components(links).collect()}), len(dense + path + ups)
+    low = min(ids[:280] + ids[320:])
+    assert got == {**{i: low for i in ids[:280] + ids[320:]}, **{i: min(ids[280:320]) for i in ids[280:320]}, **{i: 2 * 10**9 for i in range(2 * 10**9, 2 * 10**9 + 71)}}
+    assert made < 4 * first
+    assert simhash.components(links.limit(0)).count() == 0
+
+
+def test_near_dedup_goes_on_with_a_link_a_text(spark, monkeypatch):
+    """Groups of close copies give many links by fingerprints; later turns, that add a few texts, do not walk them again."""
+    from strataset.llm import resemblance
+
+    r = random.Random(6)
+    change = lambda words, ats: [f"v{r.randrange(10**9)}" if at in ats else w for at, w in enumerate(words)]
+    rows, group = [], []
+    for g in range(4):
+        base = [f"g{g}w{r.randrange(10**6)}" for _ in range(300)]
+        close = [" ".join(change(base, {r.randrange(300)})) for _ in range(80)]
+        rows += close + [" ".join(change(base, set(r.sample(range(300), 8)))) for _ in range(5)]
+        group += [g] * 85
+    sets, label = [set(resemblance.shingles(t).tolist()) for t in rows], list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if label[i] != label[j] and group[i] == group[j] and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                low, high = sorted((label[i], label[j]))
+                label = [low if x == high else x for x in label]
+    walked = []
+
+    def components(links):
+        walked.append(links.count())
+        return simhash.components(links)
+
+    monkeypatch.setattr(resemblance, "components", components)
+    docs = docs_of(spark, rows)
+    node = {x.doc_id: x.node for x in docs.select("doc_id", resemblance.node(F.col("text")).alias("node")).collect()}
+    got = {x.node: x.label for x in resemblance.near_copies(docs).collect()}
+    assert {frozenset(i for i in node if got.get(node[i], node[i]) == x) for x in {got.get(n, n) for n in node.values()}} == {frozenset(i for i in node if label[i] == x) for x in set(label)}
+    assert walked[0] > 2 * len(rows)
+    assert len(walked) > 1 and max(walked[1:]) < 2 * len(rows)
