@@ -1,6 +1,8 @@
 """Carriers, buffers, monitors: one answer whatever is late, full or lost."""
 
 import random
+import time
+from collections import Counter
 
 import pyarrow as pa
 import pytest
@@ -103,6 +105,18 @@ def test_monitor_has_the_largest_at_every_step():
     assert watch.messages < 3000  # a message for each record would be 3000
 
 
+def test_monitor_costs_the_groups_seen_since_the_last_exchange():
+    rng = random.Random(7)
+    records = [(rng.randrange(8), f"g{rng.randrange(1000)}") for _ in range(2000)]
+    begun = time.process_time()
+    watch = monitor.replay(records, 8, 5, 4)
+    assert time.process_time() - begun < 3  # 0.04 s; 15 s where an exchange walks all groups at all sites
+    total = Counter(g for _, g in records)
+    least = min(total[m] for m in watch.members)
+    assert len(watch.members) == 5 and all(n <= least for g, n in total.items() if g not in watch.members)
+    assert watch.resolved == 1983 and watch.messages == 16 * 1983  # as before
+
+
 def test_histograms_and_prunes_of_nothing():
     none = pa.table({"gkey": pa.array([], pa.string()), "w": pa.array([], pa.float64())})
     assert kernels.prune(none, 3).num_rows == 0 and kernels.prune_pct(none, 3).num_rows == 0 and kernels.summaries(none, 3) == {}
