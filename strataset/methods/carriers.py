@@ -236,7 +236,10 @@ def coord_varying_k(df: DataFrame, spec: SynopsisSpec, split, ks: DataFrame, bin
 
 
 class WithinPct(synopses.Coordinator):
-    """The board holds the least weight plus p per cent of its size; it falls with the minimum (for p up to 100 where weights may be negative)."""
+    """The board holds the least weight plus p per cent of its size; it falls with the minimum (for p up to 100 where weights may be negative).
+
+    No rank follows, so the answer is cut by the state, which has every group; a wave's board may lack some, and is only looser then.
+    """
 
     def __init__(self, table, spec, p: float):
         super().__init__(table, spec)
@@ -256,7 +259,8 @@ class WithinPct(synopses.Coordinator):
         self.adopt(*runtime.stage(new, "board", "none"))
 
     def answer(self, leftover: str = "localk") -> DataFrame:
-        return synopses.threshold_filter(self.scanned, self.board)
+        whole = self.state.select("gkey", "thr")
+        return synopses.threshold_filter(self.scanned, F.broadcast(whole) if runtime.measure(whole)[1] <= self.LIMIT else whole)
 
 
 def coord_within_pct(df: DataFrame, spec: SynopsisSpec, split, p: float) -> DataFrame:

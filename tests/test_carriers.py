@@ -66,6 +66,13 @@ def test_within_pct_and_varying_k_by_waves(rows):
     assert got == {str(g): g % 4 + 1 for g in range(5)}
 
 
+def test_within_pct_where_the_board_lacks_groups(rows, monkeypatch):
+    monkeypatch.setattr(synopses.Coordinator, "LIMIT", 1)  # boards of one group
+    spec = SynopsisSpec(["g"], F.col("x") + 300, ["id"], 5)
+    want = ids(synopses.within_pct_of_min(rows, spec, 10.0))
+    assert ids(carriers.coord_within_pct(rows, spec, F.pmod("id", F.lit(7)), 10.0)) == want
+
+
 @pytest.mark.parametrize("keep", [True, False])
 def test_tiny_buffers_change_no_answer(keep):
     rng = random.Random(3)
