@@ -238,16 +238,23 @@ def coord_varying_k(df: DataFrame, spec: SynopsisSpec, split, ks: DataFrame, bin
 class WithinPct(synopses.Coordinator):
     """The board holds the least weight plus p per cent of its size; it falls with the minimum (for p up to 100 where weights may be negative).
 
-    No rank follows, so the answer is cut by the state, which has every group; a wave's board may lack some, and is only looser then.
+    No rank follows, so the answer is cut by the state, which has every group. Where a wave's board is too large for a broadcast
+    and lacks groups, what its tasks keep meets the whole state in a join, so that no group goes on without its cut.
     """
 
     def __init__(self, table, spec, p: float):
         super().__init__(table, spec)
-        self.p = p
+        self.p, self.rest = p, None
+
+    def cuts(self, board: DataFrame, where: str) -> DataFrame:
+        whole = board.select("gkey", "thr")
+        self.rest = None if runtime.measure(whole)[1] <= self.LIMIT else whole
+        return F.broadcast(whole) if self.rest is None else super().cuts(board, where)
 
     def scan(self, splits: list, board: DataFrame | None) -> str:
         rows = synopses.threshold_filter(self.rows_of(splits), board)
-        return self.staged(rows.mapInArrow(kernels.local_pct(self.p), rows.schema))
+        kept = rows.mapInArrow(kernels.local_pct(self.p), rows.schema)
+        return self.staged(synopses.threshold_filter(kept, self.rest))
 
     def publish(self, path: str, splits: list) -> None:
         kept = self.read(path)
@@ -259,8 +266,7 @@ class WithinPct(synopses.Coordinator):
         self.adopt(*runtime.stage(new, "board", "none"))
 
     def answer(self, leftover: str = "localk") -> DataFrame:
-        whole = self.state.select("gkey", "thr")
-        return synopses.threshold_filter(self.scanned, F.broadcast(whole) if runtime.measure(whole)[1] <= self.LIMIT else whole)
+        return synopses.threshold_filter(self.scanned, self.board if self.rest is None else self.rest)
 
 
 def coord_within_pct(df: DataFrame, spec: SynopsisSpec, split, p: float) -> DataFrame:

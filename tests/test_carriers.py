@@ -73,6 +73,16 @@ def test_within_pct_where_the_board_lacks_groups(rows, monkeypatch):
     assert ids(carriers.coord_within_pct(rows, spec, F.pmod("id", F.lit(7)), 10.0)) == want
 
 
+def test_within_pct_waves_cut_the_groups_their_board_lacks(rows, monkeypatch):
+    monkeypatch.setattr(synopses.Coordinator, "LIMIT", 1)
+    job = carriers.WithinPct(synopses.split_table(rows, F.pmod("id", F.lit(7)))[0], SynopsisSpec(["g"], F.col("x") + 300, ["id"], 5), 10.0)
+    job.wave([0, 1, 2])
+    known = {r.gkey: r.thr for r in job.state.collect()}
+    job.wave([3, 4, 5, 6])
+    kept = job.read(job.paths[1]).select("gkey", "w").collect()
+    assert len(known) > 5 and kept and all(r.w <= known.get(r.gkey, r.w) for r in kept)
+
+
 @pytest.mark.parametrize("keep", [True, False])
 def test_tiny_buffers_change_no_answer(keep):
     rng = random.Random(3)
